@@ -314,5 +314,15 @@ def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False) -> DataFra
     return resolve(blocks, flags, window, parts, texts)
 
 
+def dedup_rows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+    """``docs`` with repeated passages taken out of ``text``; rows that lose nothing are unchanged."""
+    changed = dedup(docs, window, texts=True).where("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("n_words").alias("_n"), F.col("text").alias("_text"))
+    changed = scratch.store(changed, "changed")
+    # Rows of one doc_id may differ in text: the word count and the words before the cut tell them apart.
+    one = changed.groupBy("_id").agg(F.min(F.struct("_n", "_text")).alias("_one"), F.count("*").alias("_c"))
+    return docs.join(one, docs["doc_id"] == one["_id"], "left").select(
+        *[F.when(F.col("_id").isNotNull(), F.col("_one._text")).otherwise(docs[c]).alias(c) if c == "text" else docs[c] for c in docs.columns])
+
+
 def contract(docs: DataFrame) -> DataFrame:
     return dedup(docs).select("doc_id", "n_words", "n_removed", "kept_sha256")

@@ -45,8 +45,9 @@ def chunked(docs: DataFrame, digest: str = "md5") -> DataFrame:
 
 def _places(digest: str, docs: DataFrame) -> DataFrame:
     """(_id, _key, no, d) of every chunk that may be removed."""
+    # Outer explode: the inner one infers a filter that would inline every projection below it.
     slim = chunked(docs, digest).select("_id", "_key", F.transform("_chunks", lambda c: F.struct(c["d"].alias("d"), c["n"].alias("n"))).alias("_chunks"))
-    return slim.select("_id", "_key", F.posexplode("_chunks").alias("no", "c")).where("c.n >= 2").select("_id", "_key", "no", F.col("c.d").alias("d"))
+    return slim.select("_id", "_key", F.posexplode_outer("_chunks").alias("no", "c")).where("c.n >= 2").select("_id", "_key", "no", F.col("c.d").alias("d"))
 
 
 def marked(docs: DataFrame, digest: str = "md5") -> DataFrame:
@@ -62,7 +63,7 @@ def marked(docs: DataFrame, digest: str = "md5") -> DataFrame:
     both = scratch.store(both, "found")
     out = chunked(both, digest)
     # Byte comparison of all chunks with equal digests.
-    texts = out.where("_found is not null").select(F.explode(F.transform("_found", lambda f: F.get("_chunks", f["no"]))).alias("c"))
+    texts = out.where("_found is not null").select(F.explode_outer(F.transform("_found", lambda f: F.get("_chunks", f["no"]))).alias("c"))
     unequal = texts.select("c.d", "c.t").groupBy("d").agg(F.min("t").alias("a"), F.max("t").alias("b")).where("a <> b")
     if digest == "md5" and not unequal.isEmpty():
         return marked(docs, "sha512")

@@ -17,6 +17,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import scratch
+
 WINDOW = 8
 BLANKS = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
@@ -130,8 +132,8 @@ def judge(docs: DataFrame, rules=RULES, keep: list[str] | None = None) -> DataFr
 def filter_documents(docs: DataFrame, rules=RULES) -> DataFrame:
     """The rows of ``docs`` that pass, with all their columns unchanged."""
     whole = docs.select(docs["text"].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
-    judged = judge(whole, rules, keep=["_row"])
-    return judged.where("kept").select("_row.*")
+    # Stored first: a filter pushed through the projections would evaluate the word array once per element.
+    return scratch.store(judge(whole, rules, keep=["_row"]).select("kept", "_row"), "judged").where("kept").select("_row.*")
 
 
 def contract(docs: DataFrame) -> DataFrame:

@@ -79,14 +79,14 @@ def planes(fps: np.ndarray) -> np.ndarray:
     return np.packbits(np.ascontiguousarray(bits.T), axis=1, bitorder="little").view("<u8")
 
 
-def _count(planes_of, shape, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Carry-save counters over 64 difference planes; returns (live query rows, lanes that exceed)."""
+def _count(planes_of, shape, radius: int, bits: int = 64) -> tuple[np.ndarray, np.ndarray]:
+    """Carry-save counters over all difference planes; returns (live query rows, lanes that exceed)."""
     width = max(1, int(radius + 1).bit_length())
     start = (1 << width) - (radius + 1)  # a counter that starts here overflows at radius + 1
     rows = np.arange(shape[0])
     count = [np.full(shape, ONES if start >> b & 1 else 0, np.uint64) for b in range(width)]
     over = np.zeros(shape, np.uint64)
-    for p in range(64):
+    for p in range(bits):
         carry = planes_of(p, rows)
         for b in range(width):
             count[b], carry = count[b] ^ carry, count[b] & carry
@@ -302,3 +302,166 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 3) -> DataF
     least = scratch.store(joined.groupBy("root").agg(F.min("low").alias("component_id")), "least")
     table = scratch.store(joined.join(least, "root").select("fp", "component_id"), "named")
     return marked.join(table, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+# ---- near copies by shingle similarity -------------------------------------
+
+WIDE = 4  # 64-bit words of a wide fingerprint
+LOOSE = 62  # of 256 bits: similarity 0.8 differs in about 39, sd 6
+TIGHT = 18
+SEED = 20_240_607
+
+
+def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
+    """(doc_id, fp): 256-bit SimHash of the distinct shingles as 32 bytes."""
+    from .blocks import mix
+
+    def run(batches):
+        for ids, texts in _slices(batches, 1 << 20):
+            h = [np.unique(shingle_hashes(t, shingle)) for t in texts]
+            words = [majority([mix(x + np.uint64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) for x in h]) for k in range(WIDE)]
+            fp = np.ascontiguousarray(np.stack(words, 1)).astype("<u8")
+            yield pa.RecordBatch.from_arrays([ids, pa.array([r.tobytes() for r in fp], pa.binary())], ["doc_id", "fp"])
+
+    return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, "doc_id long, fp binary")
+
+
+def table_plan(n: int, miss: float = 0.03, differ: float = 0.1515) -> tuple[int, int]:
+    """(bits a key, tables): keys widen with the corpus; tables follow so that a
+    pair at similarity 0.8 (each bit differs with chance 0.1515) is missed rarely."""
+    width = max(12, int(n).bit_length() - 2)
+    return width, int(np.ceil(np.log(miss) / np.log1p(-(1 - differ) ** width)))
+
+
+def _keys(width: int, tables: int):
+    r = np.random.default_rng(SEED)
+    columns = [r.choice(64 * WIDE, width, replace=False) for _ in range(tables)]
+    weight = (1 << np.arange(width)).astype(np.int64)
+
+    def run(batches):
+        for batch in batches:
+            fp = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint8).reshape(-1, 8 * WIDE)
+            bits = np.unpackbits(fp, axis=1, bitorder="little").astype(np.int64)
+            for t, c in enumerate(columns):
+                key = bits[:, c] @ weight
+                yield pa.RecordBatch.from_arrays([pa.array(np.int64(t) << 40 | key), batch.column(0), batch.column(1)], ["key", "id", "fp"])
+
+    return run
+
+
+def _distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return np.bitwise_count(a ^ b).sum(-1)
+
+
+def _wide_pairs(batches):
+    """Candidate pairs of each bucket: every document with its first tight leader, and all leaders within the loose radius."""
+    tail = None
+
+    def flush(ids, fp):
+        out = []
+        leaders: list[int] = []
+        left = np.arange(len(ids))
+        while len(left):
+            d = _distance(fp[left], fp[left[0]])
+            near = d <= TIGHT
+            out += [(ids[left[0]], ids[k]) for k in left[near][1:]]
+            leaders.append(left[0])
+            left = left[~near]
+        lead = np.array(leaders)
+        for k in range(len(lead)):
+            d = _distance(fp[lead[k + 1:]], fp[lead[k]])
+            out += [(ids[lead[k]], ids[j]) for j in lead[k + 1:][d <= LOOSE]]
+        return out
+
+    for batch in [*batches, None]:
+        if batch is not None:
+            key, ids = np.asarray(batch.column(0)), np.asarray(batch.column(1))
+            fp = np.frombuffer(b"".join(batch.column(2).to_pylist()), "<u8").reshape(-1, WIDE)
+            if tail is not None:
+                key, ids, fp = (np.concatenate(x) for x in zip(tail, (key, ids, fp)))
+        elif tail is not None:
+            key, ids, fp = tail
+        else:
+            return
+        group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
+        keep = len(key) if batch is None else int(np.searchsorted(group, group[-1]))
+        size = np.bincount(group)
+        pairs = []
+        small = size[group] <= 16
+        for d in range(1, 16):
+            i = np.flatnonzero((group[d:] == group[:-d]) & small[d:])
+            i = i[i + d < keep]
+            if not len(i):
+                break
+            near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
+            pairs += zip(ids[near].tolist(), ids[near + d].tolist())
+        for g in np.flatnonzero(size > 16):
+            s = int(np.searchsorted(group, g))
+            if s + size[g] <= keep:
+                pairs += flush(ids[s:s + size[g]], fp[s:s + size[g]])
+        tail = (key[keep:], ids[keep:], fp[keep:])
+        if pairs:
+            a, b = (np.array(x, np.int64) for x in zip(*pairs))
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+
+def _wide_lanes(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
+    """Bit-sliced over WIDE words: carry-save counters across all planes, blocks abandoned once beyond the radius."""
+    if not len(a):
+        return np.zeros(0, bool)
+    out = []
+    for s in range(0, len(a), 1 << 15):
+        x = a[s:s + (1 << 15)] ^ b[s:s + (1 << 15)]
+        table = np.concatenate([planes(np.ascontiguousarray(x[:, k])) for k in range(x.shape[1])])
+        blocks = np.pad(table, ((0, 0), (0, -table.shape[1] % 4))).reshape(len(table), -1, 4)
+        rows, over = _count(lambda p, r: blocks[p][r], blocks.shape[1:], radius, len(table))
+        full = np.full(blocks.shape[1:], ONES)
+        full[rows] = over
+        out.append(~np.unpackbits(full.astype("<u8").view(np.uint8).ravel(), bitorder="little")[:len(x)].astype(bool))
+    return np.concatenate(out)
+
+
+def similar_pairs(docs: DataFrame, pairs: DataFrame, shingle: int, least: float) -> DataFrame:
+    """Of candidate (a, b) those whose shingle sets have Jaccard similarity ``least`` or more."""
+    wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    texts = docs.select(docs["doc_id"].cast("long").alias("id"), docs["text"].alias("text")).join(wanted, "id", "left_semi")
+
+    def sets(batches):
+        for ids, texts in _slices(batches, 1 << 20):
+            yield pa.RecordBatch.from_arrays([ids, pa.array([np.unique(shingle_hashes(t, shingle)).tobytes() for t in texts], pa.binary())], ["id", "set"])
+
+    held = scratch.store(texts.mapInArrow(sets, "id long, set binary"), "shingles")
+
+    def judge(batches):
+        for batch in batches:
+            ok = []
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
+                x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                ok.append(both >= least * (len(x) + len(y) - both))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok, pa.bool_()))
+
+    joined = pairs.join(held.select(F.col("id").alias("a"), F.col("set").alias("x")), "a").join(held.select(F.col("id").alias("b"), F.col("set").alias("y")), "b")
+    return joined.select("a", "b", "x", "y").mapInArrow(judge, "a long, b long")
+
+
+def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFrame:
+    """(doc_id, root) of every document of a group but the smallest: texts linked
+    by Jaccard similarity ``least`` or more over word shingles, candidates by
+    bit-sliced comparison of wide fingerprints.  Null ``doc_id`` rows take no part."""
+    marked = scratch.store(wide_fingerprints(docs.where(docs["doc_id"].isNotNull()), shingle), "wide")
+    distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "wides")
+    width, tables = table_plan(distinct.count())
+    keyed = distinct.select("low", "fp").mapInArrow(_keys(width, tables), "key long, id long, fp binary")
+    pairs = scratch.store(keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long").distinct(), "pairs")
+    links = scratch.store(similar_pairs(docs, pairs, shingle, least), "similar")
+    tree = components(links)
+    joined = marked.join(distinct, "fp").select("doc_id", "low")
+    roots = joined.join(tree, joined["low"] == tree["node"], "left").select("doc_id", F.coalesce("root", "low").alias("root"))
+    return roots.where("doc_id <> root").distinct()
+
+
+def one_of_each(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFrame:
+    """``docs`` without the documents that a smaller one of their group stands for."""
+    gone = scratch.store(near_copies(docs, shingle, least), "gone")
+    return docs.join(gone.select(F.col("doc_id").alias("_gone")), docs["doc_id"] == F.col("_gone"), "left_anti")
