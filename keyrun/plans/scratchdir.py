@@ -1,0 +1,22 @@
+"""Folders for round trips and two-pass runs: shared where the session names one."""
+
+from __future__ import annotations
+
+import atexit
+import shutil
+import tempfile
+import uuid
+
+from pyspark.sql import SparkSession
+
+_OWN: list[str] = []
+
+
+def folder(spark: SparkSession, name: str) -> str:
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        if not _OWN:
+            _OWN.append(tempfile.mkdtemp(prefix="keyrun-work-"))
+            atexit.register(shutil.rmtree, _OWN[0], ignore_errors=True)
+        named = _OWN[0]
+    return f"{named.rstrip('/')}/{name}-{uuid.uuid4().hex}"
