@@ -10,6 +10,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -58,8 +60,6 @@ def long_hex(c: Column) -> Column:
 
 def double_bits():
     """Vectorised: the order-preserving long of a double (NaN last, -0.0 = 0.0)."""
-    import numpy as np
-    import pandas as pd
 
     @F.pandas_udf("long")
     def bits(v: pd.Series) -> pd.Series:

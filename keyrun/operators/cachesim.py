@@ -18,7 +18,7 @@ def cluster_line(node: Column) -> Column:
     level = F.floor(F.log2(node.cast("double"))).cast("int")
     parent = F.when(level % 2 == 0, node).otherwise(F.shiftright(node, 1))
     up = level - level % 2
-    first = F.shiftleft(F.lit(1).cast("long"), up)
+    first = F.pow(F.lit(2.0), up).cast("long")
     # Even levels above ``up`` hold (4^(up/2) - 1) / 3 parents.
     return (first - 1) / 3 + (parent - first)
 
@@ -30,14 +30,14 @@ def flat_line(node: Column, node_bytes: int = 8, line: int = LINE) -> Column:
 def tree_paths(spark: SparkSession, depth: int, walks: int) -> DataFrame:
     """(walk, step, node): leaf-to-root paths of pseudo-random leaves in a tree of ``depth`` levels."""
     base = spark.range(walks).select(F.col("id").alias("walk"), (F.pmod(F.col("id") * 2654435761 + 12345, F.lit(1 << (depth - 1))) + (1 << (depth - 1))).alias("leaf"))
-    return base.select("walk", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(depth - 1)), lambda k: F.expr("1") * F.floor(F.col("leaf") / F.pow(F.lit(2), k)).cast("long"))).alias("level", "node")).withColumn(
+    return base.select("walk", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(depth - 1)), lambda k: F.floor(F.col("leaf") / F.pow(F.lit(2), k)).cast("long"))).alias("level", "node")).withColumn(
         "step", F.col("walk") * depth + F.col("level"))
 
 
 def path_lines(spark: SparkSession, depths: list[int]) -> DataFrame:
     """Distinct lines on one leaf-to-root path, flat and clustered, for trees of each depth (deepest leftmost leaf)."""
     d = spark.createDataFrame([(x,) for x in depths], "depth long")
-    node = d.select("depth", F.explode(F.sequence(F.lit(0), F.col("depth").cast("int") - 1)).alias("k")).select("depth", F.shiftleft(F.lit(1).cast("long"), F.col("k")).alias("node"))
+    node = d.select("depth", F.explode(F.sequence(F.lit(0), F.col("depth").cast("int") - 1)).alias("k")).select("depth", F.pow(F.lit(2.0), F.col("k")).cast("long").alias("node"))
     return node.groupBy("depth").agg(F.count_distinct(flat_line(F.col("node"))).alias("flat_lines"), F.count_distinct(cluster_line(F.col("node"))).alias("clustered_lines"))
 
 

@@ -21,7 +21,7 @@ def shuffle_hash_join(left: DataFrame, right: DataFrame, on, how: str = "inner")
 
 def estimated_bytes(df: DataFrame) -> int:
     """The optimizer's size estimate."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
 def broadcast_join(left: DataFrame, right: DataFrame, on, how: str = "inner", limit: int = BROADCAST_LIMIT) -> DataFrame:

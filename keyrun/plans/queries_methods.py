@@ -106,9 +106,6 @@ def q9_validate_sort(spark, d):
 
 # ---- keys ------------------------------------------------------------------
 
-FLIP = "lpad(upper(to_hex(case when {0} >= 0 then ({0})::hugeint + 9223372036854775808 else ({0})::hugeint + 9223372036854775808 end)), 16, '0')"
-
-
 def _flip(e: str) -> str:
     return f"lpad(printf('%X', (({e})::hugeint + 9223372036854775808)::ubigint), 16, '0')"
 
@@ -386,8 +383,8 @@ def i4_stripe_roundtrip(spark, d):
 alias("w8_stripe_roundtrip", "i4_stripe_roundtrip")
 
 
-@query("""with o as (select user_id, event_id, row_number() over (partition by user_id order by event_id) - 1 as at from events),
-          l as (select user_id, (at // 7 + 1)::bigint as line_no, count(*) as fill, min(event_id) as first_item, max(event_id) as last_item from o group by 1, 2)
+@query("""with o as (select user_id, event_id, row_number() over (partition by user_id order by event_id) - 1 as pos from events),
+          l as (select user_id, (pos // 7 + 1)::bigint as line_no, count(*) as fill, min(event_id) as first_item, max(event_id) as last_item from o group by 1, 2)
           select *, lead(line_no) over (partition by user_id order by line_no) as next_line from l""")
 def a4_line_list(spark, d):
     lines = lists.build(load(spark, d, "events"), "user_id", "event_id", "event_id")
@@ -443,8 +440,7 @@ def a3_path_lines(spark, d):
 alias("w4_tree_path_lines", "a3_path_lines")
 
 
-@query("""with b as (select ascii(substr(x, i, 1)) as b from (select hex(encode(c_name)) as x, unnest(range(1, len(c_name) * 2, 2)) as j, j as i from customer)),
-          c as (select substr(x, i, 2) as b, count(*) as n from (select hex(encode(c_name)) as x, unnest(range(1, 2 * len(c_name), 2)) as i from customer) group by 1)
+@query("""with c as (select substr(x, i, 2) as b, count(*) as n from (select hex(encode(c_name)) as x, unnest(range(1, 2 * len(c_name), 2)) as i from customer) group by 1)
           select round(-sum(n / t * log2(n / t)), 6) as entropy from c, (select sum(n)::double as t from c)""")
 def q10_byte_entropy(spark, d):
     return validate.byte_entropy(load(spark, d, "customer"), "c_name")

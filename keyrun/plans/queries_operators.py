@@ -316,7 +316,7 @@ def agg_grouping_sets(spark, d):
 
 @query("select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view from events group by 1")
 def agg_pivot(spark, d):
-    p = load(spark, d, "events").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*"))
+    p = load(spark, d, "events").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1)))
     return p.select("user_id", F.coalesce("click", F.lit(0)).cast("long").alias("click"), F.coalesce("view", F.lit(0)).cast("long").alias("view"))
 
 
