@@ -233,11 +233,13 @@ def resolve(blocks: DataFrame, flags: DataFrame, window: int, parts: int, texts:
             gone = b.removed(np.concatenate([get_sorted(x) for x in blobs]).astype(np.int64)) if blobs else np.zeros(len(b.start), bool)
             raw, words = b.raw.tobytes(), np.bincount(b.doc, minlength=len(b.ids))
             last = np.cumsum(words)
-            out = []
+            out, was = [], []
             for k, e in enumerate(last.tolist()):
                 s = e - int(words[k])
                 g = gone[s:e]
                 a, z = b.start[s:e], b.stop[s:e]
+                if texts:
+                    was.append(hashlib.md5(raw[b.begins[k]:b.ends[k]]).hexdigest())
                 if not texts:
                     kept = b" ".join([raw[x:y] for x, y in zip(a[~g].tolist(), z[~g].tolist())])
                     out.append(hashlib.sha256(kept).hexdigest())
@@ -250,10 +252,10 @@ def resolve(blocks: DataFrame, flags: DataFrame, window: int, parts: int, texts:
                     out.append((body + raw[z[-1]:b.ends[k]]).decode())
             removed = np.bincount(b.doc, gone, len(b.ids)).astype(np.int64)
             yield pa.RecordBatch.from_pydict({"doc_id": pa.array(r["ids"], pa.int64()), "n_words": pa.array(words.astype(np.int64)),
-                                              "n_removed": pa.array(removed), "text" if texts else "kept_sha256": pa.array(out)})
+                                              "n_removed": pa.array(removed), **({"text": out, "was": was} if texts else {"kept_sha256": out})})
 
-    name = "text" if texts else "kept_sha256"
-    return _with_blocks(blocks, flags, parts).mapInArrow(run, f"doc_id long, n_words long, n_removed long, {name} string")
+    names = "text string, was string" if texts else "kept_sha256 string"
+    return _with_blocks(blocks, flags, parts).mapInArrow(run, f"doc_id long, n_words long, n_removed long, {names}")
 
 
 class FingerprintIndex:
@@ -315,13 +317,15 @@ def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False) -> DataFra
 
 
 def dedup_rows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """``docs`` with repeated passages taken out of ``text``; rows that lose nothing are unchanged."""
-    changed = dedup(docs, window, texts=True).where("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("n_words").alias("_n"), F.col("text").alias("_text"))
-    changed = scratch.store(changed, "changed")
-    # Rows of one doc_id may differ in text: the word count and the words before the cut tell them apart.
-    one = changed.groupBy("_id").agg(F.min(F.struct("_n", "_text")).alias("_one"), F.count("*").alias("_c"))
-    return docs.join(one, docs["doc_id"] == one["_id"], "left").select(
-        *[F.when(F.col("_id").isNotNull(), F.col("_one._text")).otherwise(docs[c]).alias(c) if c == "text" else docs[c] for c in docs.columns])
+    """``docs`` with repeated passages taken out of ``text``; rows that lose nothing are unchanged.
+
+    A result finds its row by ``doc_id`` and the digest of the text it came from.
+    """
+    changed = dedup(docs, window, texts=True).where("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("was").alias("_was"), F.col("text").alias("_text"))
+    changed = scratch.store(changed, "changed").dropDuplicates(["_id", "_was"])
+    at = (docs["doc_id"] == F.col("_id")) & (F.md5(docs["text"]) == F.col("_was"))
+    return docs.join(changed, at, "left").select(
+        *[F.coalesce("_text", docs[c]).alias(c) if c == "text" else docs[c] for c in docs.columns])
 
 
 def contract(docs: DataFrame) -> DataFrame:

@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import scratch
-from .quality import BLANKS
+from .quality import BLANKS, pinned
 
 
 def _digest(name: str):
@@ -39,7 +39,7 @@ def chunked(docs: DataFrame, digest: str = "md5") -> DataFrame:
     out = out.withColumn("_parts", F.transform("_starts", part))
     worded = lambda a: F.size(F.filter(a, lambda x: F.translate(x, BLANKS, "") != ""))
     out = out.withColumn("_parts", F.transform("_parts", lambda a: F.struct(F.array_join(a, "\n").alias("t"), worded(a).alias("n"), F.size(a).alias("lines"))))
-    return out.withColumn("_chunks", F.transform("_parts", lambda p: F.struct(p["t"].alias("t"), p["n"].alias("n"), p["lines"].alias("lines"), d(p["t"]).alias("d")))
+    return out.withColumn("_chunks", pinned(F.transform("_parts", lambda p: F.struct(p["t"].alias("t"), p["n"].alias("n"), p["lines"].alias("lines"), d(p["t"]).alias("d"))))
                           ).drop("_lines", "_hash", "_roll", "_starts", "_parts")
 
 

@@ -17,8 +17,6 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import scratch
-
 WINDOW = 8
 BLANKS = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
@@ -57,6 +55,15 @@ def let(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def pinned(value: Column) -> Column:
+    """``value``, in a projection that filters stay above.
+
+    A filter pushed through these projections would evaluate the word array
+    once per element instead of once per row.
+    """
+    return F.when(F.monotonically_increasing_id() >= 0, value)
+
+
 def word_array(text: Column) -> Column:
     """Maximal runs of characters other than the six ASCII blanks."""
     return F.filter(F.split(text, r"[\x20\x09-\x0D]+"), lambda w: w != "")
@@ -98,7 +105,7 @@ def features(docs: DataFrame, text: str = "text", keep: list[str] | None = None)
     count_of = lambda chars: F.length("_t") - F.length(F.translate("_t", chars, ""))
     return base.select(
         *[c for c in base.columns if c not in ("_t", "_w", "_l", "_h")],
-        long(n).alias("n_words"),
+        pinned(long(n)).alias("n_words"),
         long(F.length(F.translate("_t", BLANKS, ""))).alias("word_chars"),
         long(count_of(SYMBOLS)).alias("n_symbols"),
         long(count_of("!")).alias("n_bangs"),
@@ -132,8 +139,7 @@ def judge(docs: DataFrame, rules=RULES, keep: list[str] | None = None) -> DataFr
 def filter_documents(docs: DataFrame, rules=RULES) -> DataFrame:
     """The rows of ``docs`` that pass, with all their columns unchanged."""
     whole = docs.select(docs["text"].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
-    # Stored first: a filter pushed through the projections would evaluate the word array once per element.
-    return scratch.store(judge(whole, rules, keep=["_row"]).select("kept", "_row"), "judged").where("kept").select("_row.*")
+    return judge(whole, rules, keep=["_row"]).where("kept").select("_row.*")
 
 
 def contract(docs: DataFrame) -> DataFrame:
