@@ -36,26 +36,31 @@ PLAIN = re.compile("[^\t\n\r -~¡-¬®-ɏ–—‘-„…€]").search
 @functools.lru_cache(maxsize=1)
 def _tokenizer(path: str):
     """A function from texts to lists of ids equal to the tokenizer file's own encoding."""
-    import tiktoken
-    from tokenizers import Tokenizer
-    from tokenizers.pre_tokenizers import ByteLevel
-
+    import gc
     import json
 
-    whole = Tokenizer.from_file(path)
-    spec = json.load(open(path, encoding="utf-8"))
+    import tiktoken
+    from keyrun._tokenizer_assets import PATTERN
+
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
     special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-    letters = sorted(ByteLevel.alphabet())
     shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
     back = {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(b for b in range(256) if b not in shown)}
-    assert set(letters) == set(back)
     ranks = {bytes(back[c] for c in w): i for w, i in spec["model"]["vocab"].items() if w not in special}
-    from keyrun._tokenizer_assets import PATTERN
-
     quick = tiktoken.Encoding("file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
+    del spec, ranks
+    gc.collect()
+
+    @functools.lru_cache(maxsize=1)
+    def whole():  # loaded only where a text needs it
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(path)
+
     def encode(texts: list[str]) -> list[list[int]]:
-        return [whole.encode(t, add_special_tokens=False).ids if PLAIN(t) else quick.encode(t, allowed_special="all") for t in texts]
+        return [whole().encode(t, add_special_tokens=False).ids if PLAIN(t) else quick.encode(t, allowed_special="all") for t in texts]
 
     return encode
 
