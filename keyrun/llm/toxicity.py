@@ -3,7 +3,7 @@
 Voters are lexicon entries (whole words and word beginnings) and patterns.  A
 generative label model, fitted by expectation-maximisation on the votes alone
 with voters' pairwise correlations discounted, estimates each voter's accuracy
-and gives posterior labels; a linear classifier over hashed word and
+and gives posterior labels; a linear classifier over word and
 word-beginning features is then trained on those posteriors.  Scoring is one
 pass over whole texts.
 
@@ -19,7 +19,6 @@ usable labels every score is the built-in lexicon's vote.
 from __future__ import annotations
 
 import re
-import zlib
 from collections import Counter
 
 import numpy as np
@@ -30,8 +29,7 @@ from pyspark.sql import functions as F
 from .bpe import _slices
 
 FOLDS = 5
-MAX_TRAIN = 20_000
-DIM = 1 << 16
+MAX_TRAIN = 10_000
 
 # Common insults, the seed lexicon of the voters.
 SEEDS = ("idiot moron stupid dumb loser pathetic worthless trash scum clown disgusting garbage filth fool hate kill ugly jerk "
@@ -39,24 +37,18 @@ SEEDS = ("idiot moron stupid dumb loser pathetic worthless trash scum clown disg
 PATTERNS = {"shouted_insult": re.compile(r"\b(?:you|vous|du|tú)\b[^.\n]{0,40}!{2,}", re.I), "direct_hate": re.compile(r"\b(?:i|we) hate\b", re.I)}
 WORD = re.compile(r"[^\W\d_]+").findall
 PREFIX = (4, 5, 6, 7)
+EPOCHS = 120
 
 
-def terms(text: str) -> Counter:
-    """Counts of whole words (``w:``) and of word beginnings (``p:``)."""
-    words = Counter(WORD(text.lower()))
-    out: Counter = Counter()
-    for w, n in words.items():
-        out["w:" + w] += n
-        for k in PREFIX:
-            if len(w) > k:
-                out["p:" + w[:k]] += n
+def terms(text: str) -> set[str]:
+    """Whole words (``w:``) and word beginnings (``p:``) of a text."""
+    out: set[str] = set()
+    for w in set(WORD(text.lower())):
+        out.add("w:" + w)
+        out.update("p:" + w[:k] for k in PREFIX if len(w) > k)
     return out
 
 
-def _bucket(term: str) -> int:
-    return zlib.crc32(term.encode()) % DIM
-
-
 class Model:
     """Voter choice, label model and classifier; small and picklable."""
 
@@ -66,32 +58,60 @@ class Model:
         self.bias, self.voters = -3.0, ["w:" + s for s in SEEDS]
 
     def fit(self, texts: list[str], labels: list[int]) -> Model:
+        """Fit on three quarters, choose the decision shift on the last, then fit on all."""
+        texts, labels = list(texts), list(labels)
+        shift = 0.0
+        if len(texts) >= 400:
+            inner = Model(self.max_voters, self.min_docs, self.rounds)
+            inner._fit([t for k, t in enumerate(texts) if k % 4], [y for k, y in enumerate(labels) if k % 4])
+            held = texts[::4]
+            z = np.array([inner.logit(terms(t)) for t in held])
+            y = np.array(labels[::4])
+            cuts = np.unique(np.concatenate([[0.0], z[y > 0] - 1e-6, z[y > 0] + 1e-6]))
+            right = [(int(((z >= c) == (y > 0)).sum()), -abs(c), c) for c in cuts]
+            shift = -max(right)[2]
+        self._fit(texts, labels)
+        self.bias += float(np.clip(shift, -3, 3))
+        return self
+
+    def _fit(self, texts: list[str], labels: list[int]) -> Model:
         y = np.array(labels, float)
         if not len(y) or y.min() == y.max():
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
             return self
-        docs = [terms(t) for t in texts]
-        self._choose_voters(docs, y)
-        votes = np.array([[v in d for v in self.voters] for d in docs], float)
-        votes = np.hstack([votes, [[bool(p.search(t)) for p in PATTERNS.values()] for t in texts]])
-        soft = self._label_model(votes, y)
-        self._train(docs, soft)
+        hit, miss = Counter(), Counter()
+        for t, v in zip(texts, y):
+            (hit if v else miss).update(terms(t))
+        seeds = {"w:" + w for w in SEEDS}
+        names = [v for v in hit.keys() | miss.keys() if hit[v] + miss[v] >= self.min_docs or v in seeds]
+        names.sort()
+        index = {v: i for i, v in enumerate(names)}
+        self.voters = self._choose_voters(names, hit, miss, y.mean())
+        del hit, miss
+        rows = [np.array(sorted(index[v] for v in terms(t) if v in index), np.int32) for t in texts]
+        flat = np.concatenate(rows) if rows else np.zeros(0, np.int32)
+        owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+        column = np.full(len(names), -1)
+        column[[index[v] for v in self.voters]] = np.arange(len(self.voters))
+        votes = np.zeros((len(texts), len(self.voters) + len(PATTERNS)))
+        fired = column[flat] >= 0
+        votes[owner[fired], column[flat[fired]]] = 1
+        for k, p in enumerate(PATTERNS.values()):
+            votes[:, len(self.voters) + k] = [bool(p.search(t)) for t in texts]
+        self._train(names, flat, owner, column >= 0, self._label_model(votes, y))
         return self
 
-    def _choose_voters(self, docs: list[Counter], y: np.ndarray) -> None:
+    def _choose_voters(self, names: list[str], hit: Counter, miss: Counter, prior: float) -> list[str]:
         """Terms whose presence speaks for the label by a lower confidence bound of their precision."""
-        hit, miss = Counter(), Counter()
-        for d, t in zip(docs, y):
-            (hit if t else miss).update(d.keys())
-        prior, scored = y.mean(), []
-        for v, k in hit.items():
-            n = k + miss[v]
+        scored = []
+        for v in names:
+            k, n = hit[v], hit[v] + miss[v]
             p = (k + 1) / (n + 2)
             low = p - 1.64 * np.sqrt(p * (1 - p) / (n + 2))
             if k >= self.min_docs and low > max(2 * prior, 0.3):
                 scored.append((-low * np.log1p(k), v))
-        seeds = ["w:" + s for s in SEEDS if hit["w:" + s] + miss["w:" + s]]
-        self.voters = list(dict.fromkeys([*seeds, *(v for _, v in sorted(scored)[:self.max_voters])]))
+        own = ["w:" + w for w in SEEDS if hit["w:" + w] + miss["w:" + w]]
+        return list(dict.fromkeys([*own, *(v for _, v in sorted(scored)[:self.max_voters])]))
 
     def _label_model(self, votes: np.ndarray, y: np.ndarray) -> np.ndarray:
         """Posterior labels: EM over voters' hit and false-alarm rates.  A voter's
@@ -115,39 +135,31 @@ class Model:
             post = new
         return post
 
-    def _train(self, docs: list[Counter], soft: np.ndarray) -> None:
-        """Logistic regression on presence of hashed terms, weighted towards the voters."""
-        seen: Counter = Counter()
-        for d in docs:
-            seen.update(d.keys())
-        names = [v for v, n in seen.items() if n >= self.min_docs]
-        index = {v: i for i, v in enumerate(names)}
-        scale = np.ones(len(names))
-        for v in self.voters:
-            if v in index:
-                scale[index[v]] = 6.0
-        rows = [np.array([index[v] for v in d if v in index], np.int64) for d in docs]
-        flat = np.concatenate(rows) if rows else np.zeros(0, np.int64)
-        owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        norm = 1 / np.sqrt(np.maximum([len(r) for r in rows], 1))
-        value = np.where(scale[flat] > 1, scale[flat] * 0.5, norm[owner])
+    def _train(self, names: list[str], flat: np.ndarray, owner: np.ndarray, strong: np.ndarray, soft: np.ndarray) -> None:
+        """Logistic regression on presence of terms; voters weigh in whole, other terms by the root of their number."""
+        n = len(soft)
+        size = np.maximum(np.bincount(owner, minlength=n), 1)
+        value = np.where(strong[flat], 3.0, (1 / np.sqrt(size))[owner])
         w, b, gw, gb = np.zeros(len(names)), -2.0, np.full(len(names), 1e-6), 1e-6
-        for _ in range(150):
-            z = np.bincount(owner, w[flat] * value, len(rows)) + b
+        for _ in range(EPOCHS):
+            z = np.bincount(owner, w[flat] * value, n) + b
             err = 1 / (1 + np.exp(-z)) - soft
-            g = np.bincount(flat, err[owner] * value, len(names)) / len(rows) + 1e-5 * w
+            g = np.bincount(flat, err[owner] * value, len(names)) / n + 1e-5 * w
             gw += g * g
             gb += err.mean() ** 2
             w -= 0.5 * g / np.sqrt(gw)
             b -= 0.5 * err.mean() / np.sqrt(gb)
-        strong = set(self.voters)
-        self.weights = {v: float(w[i]) * (3.0 if v in strong else 1.0) for v, i in index.items() if abs(w[i]) > 1e-3}
-        self.strong, self.bias = strong, float(b)
+        self.strong = {names[i] for i in np.flatnonzero(strong)}
+        self.weights = {names[i]: float(w[i]) * (3.0 if strong[i] else 1.0) for i in np.flatnonzero(np.abs(w) > 1e-3)}
+        self.bias = float(b)
 
     def score(self, text: str) -> float:
-        return self.score_terms(terms(text).keys())
+        return self.score_terms(terms(text))
 
     def score_terms(self, found) -> float:
+        return float(1 / (1 + np.exp(-min(max(self.logit(found), -30), 30))))
+
+    def logit(self, found) -> float:
         strong = getattr(self, "strong", set(self.weights))
         rest = total = 0.0
         n = 0
@@ -160,8 +172,7 @@ class Model:
                 total += w
             else:
                 rest += w
-        z = self.bias + total + rest / np.sqrt(max(n, 1))
-        return float(1 / (1 + np.exp(-min(max(z, -30), 30))))
+        return self.bias + total + rest / np.sqrt(max(n, 1))
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Model:
