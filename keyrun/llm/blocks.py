@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-BLOCK_BYTES = 4 << 20
+BLOCK_BYTES = 3 << 20
 MULT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -92,7 +92,7 @@ SCHEMA = "block long, ids array<long>, lens array<long>, n_bytes long, data bina
 
 
 def pack_blocks(docs: DataFrame) -> DataFrame:
-    """Whole documents in blocks of about 4 MB; (doc_id long, text) in, ``SCHEMA`` out."""
+    """Whole documents in blocks of about 3 MB; (doc_id long, text) in, ``SCHEMA`` out."""
 
     def run(batches):
         import zstandard

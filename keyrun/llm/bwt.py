@@ -5,9 +5,9 @@ anchor), so equal windows have equal anchors and can only meet in the partition
 of that anchor.  Texts pass as packed blocks; sorted runs of anchor hashes are
 joined first and only windows whose anchor occurs in two documents go on.  Per
 partition their surrounding strings are cut into shards.  Each shard gets its
-transform, over pairs of bytes, from a suffix sort of that shard alone.  Two
-transforms are merged by refining their interleave: each round sorts one pair of
-bytes deeper by a stable distribution of the merged transform, and block borders
+transform, over grams of four (or two) bytes, from a suffix sort of that shard alone.  Two
+transforms are merged by refining their interleave: each round sorts one gram
+deeper by a stable distribution of the merged transform, and block borders
 that appear give the common prefixes.  Once the depth reaches a window, blocks
 are the repeated intervals, and each block's smallest document decides.
 
@@ -62,34 +62,38 @@ class Block:
         self.skip = skip
 
     def anchors(self) -> None:
-        """``window``: starts of whole windows; ``owner``: their anchors' places; ``gram``: hash by place."""
+        """``window``: starts of whole windows; ``place``: anchors' places; ``at``: each
+        window's index into ``place``; ``gram``: hash of the gram at each place."""
         n = len(self.raw)
-        self.window = self.owner = np.zeros(0, np.int64)
+        self.window = self.place = self.at = np.zeros(0, np.int64)
         self.gram = np.zeros(0, np.uint64)
         if n < WINDOW:
             return
         s = prefix_hash(self.raw)
-        self.gram = mix((s[GRAM:] - s[:-GRAM]) * power_table(INVERSE, n + 1)[:n - GRAM + 1])
-        order = (self.gram >> np.uint64(32)).astype(np.uint32)
+        gram = mix((s[GRAM:] - s[:-GRAM]) * power_table(INVERSE, n + 1)[:n - GRAM + 1])
+        del s
+        order = (gram >> np.uint64(32)).astype(np.uint32)
         low = _slide(order, SPAN, np.minimum)
         valid = np.zeros(n - WINDOW + 1, bool)
         for k, (a, e) in enumerate(zip(self.begins.tolist(), self.ends.tolist())):
             if e - a >= WINDOW and k not in self.skip:
                 valid[a:e - WINDOW + 1] = True
-        # The leftmost place of the minimum: a place is the owner until a smaller or a later window's one takes over.
-        low = np.where(valid, low, np.uint32(0))
-        reach = _slide(np.concatenate([np.zeros(SPAN - 1, np.uint32), low, np.zeros(SPAN - 1, np.uint32)]), SPAN, np.maximum)
-        place = np.flatnonzero((reach == order) & (order > 0))
-        self.window = np.flatnonzero(valid & (low > 0))
-        # Of the marked places from the window's start on, the first that holds its minimum.
-        at = np.searchsorted(place, self.window)
-        wanted = low[self.window]
-        for _ in range(SPAN):
-            wrong = np.flatnonzero(order[place[at]] != wanted)
-            if not len(wrong):
-                break
+        low[~valid] = 0
+        # A place is an anchor if some window that holds it has no smaller order.
+        edge = np.zeros(SPAN - 1, np.uint32)
+        mark = (_slide(np.concatenate([edge, low, edge]), SPAN, np.maximum) == order) & (order > 0)
+        self.place = np.flatnonzero(mark)
+        self.gram = gram[self.place]
+        self.window = np.flatnonzero(low)
+        # Of the anchors from the window's start on, the first that holds its minimum.
+        before = np.cumsum(mark, dtype=np.int32)
+        at = before[self.window] - mark[self.window]
+        wanted, held = low[self.window], order[self.place]
+        wrong = np.flatnonzero(held[at] != wanted)
+        while len(wrong):
             at[wrong] += 1
-        self.owner = place[at]
+            wrong = wrong[held[at[wrong]] != wanted[wrong]]
+        self.at = at
 
     def doc_of(self, place: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.ends, place, "right")
@@ -102,9 +106,10 @@ def build_runs(blocks: DataFrame, bits: int, parts: int) -> DataFrame:
         for r in _rows(batches):
             b = Block(r["ids"], r["lens"], r["data"], set(r["skip"] or ()))
             b.anchors()
-            place = np.unique(b.owner)
-            h = b.gram[place] >> np.uint64(64 - bits)
-            owner = b.ids[b.doc_of(place)]
+            used = np.zeros(len(b.place), bool)
+            used[b.at] = True
+            h = b.gram[used] >> np.uint64(64 - bits)
+            owner = b.ids[b.doc_of(b.place[used])]
             order = np.argsort(h, kind="stable")
             h, owner = h[order], owner[order]
             if not len(h):
@@ -123,99 +128,128 @@ def build_runs(blocks: DataFrame, bits: int, parts: int) -> DataFrame:
 
 # ---- transforms ------------------------------------------------------------
 
+MARKS = 4  # end marks a string, so that both strides end on one
+
+
 class Shard:
-    """Strings with two end marks each; suffixes in order to a window's depth; the transform over byte pairs."""
+    """Suffixes of some strings in order to a window's depth, and their transform."""
 
-    def __init__(self, pairs: np.ndarray, before: np.ndarray):
-        """pairs: code of the two bytes at each place (0: end mark); before: code two places earlier (0: none)."""
-        n = len(pairs)
+    def __init__(self, grams: np.ndarray, before: np.ndarray, stride: int):
+        """grams: code of the ``stride`` bytes at each place (0: end mark); before: the code one stride earlier (0: none)."""
+        n = len(grams)
         pad = lambda x, k: np.concatenate([x[k:], np.zeros(k, x.dtype)])
-        key = pairs.astype(np.uint64)
-        key = key << np.uint64(48) | pad(key, 2) << np.uint64(32) | pad(key, 4) << np.uint64(16) | pad(key, 6)
-        for step in (8, 16, 18, 0):
-            order = np.argsort(key)
-            if not step:
-                break
+        key = grams.astype(np.uint64)
+        if grams.dtype == np.uint16:
+            key = key << np.uint64(48) | pad(key, stride) << np.uint64(32) | pad(key, 2 * stride) << np.uint64(16) | pad(key, 3 * stride)
+            depth = 4 * stride
+        else:
+            key = key << np.uint64(32) | pad(key, stride)
+            depth = 2 * stride
+        order = np.argsort(key)
+        while depth < WINDOW:
+            step = min(depth, WINDOW - depth)
             ranked = key[order]
-            rank = np.zeros(n, np.uint64)
-            rank[order] = np.cumsum(np.concatenate([[1], ranked[1:] != ranked[:-1]]).astype(np.uint64))
+            rank = np.empty(n, np.uint64)
+            rank[order] = np.cumsum(np.concatenate([[1], ranked[1:] != ranked[:-1]]), dtype=np.uint32)
             key = rank << np.uint64(32) | pad(rank, step)
+            order = np.argsort(key)
+            depth += step
         self.place = order
         self.symbols = before[order]
 
 
-def merge(a: np.ndarray, b: np.ndarray, marks: tuple[int, int], rounds: int) -> tuple[np.ndarray, np.ndarray]:
-    """Interleave of two transforms and the block number of each suffix at depth ``rounds``.
+def merge(a: tuple, b: tuple, marks: tuple[int, int], rounds: int) -> tuple[np.ndarray, np.ndarray]:
+    """Interleave of two transforms and the block number of each suffix.
 
-    ``marks``: how many end marks a and b have; their suffixes come first, a's before b's.
+    a and b are (symbols, first codes) in suffix order; first codes hold the two
+    leading bytes, each round adds one stride.  ``marks``: how many end marks
+    each has; their suffixes come first, a's before b's.
     """
-    n, heads = len(a) + len(b), sum(marks)
-    z = np.zeros(n, bool)
-    z[len(a):] = True
-    block = np.zeros(n, np.int32)
+    n, heads = len(a[0]) + len(b[0]), sum(marks)
+    first = np.concatenate([a[1], b[1]])
+    order = np.argsort(first, kind="stable")
+    z, first = order >= len(a[0]), first[order]
+    edge = np.empty(n, bool)
+    edge[0] = False
+    np.not_equal(first[1:], first[:-1], out=edge[1:])
+    block = np.cumsum(edge, dtype=np.int32)
     front = np.zeros(heads, bool)
     front[marks[0]:] = True
-    merged = np.empty(n, a.dtype)
+    merged = np.empty(n, a[0].dtype)
     for _ in range(rounds):
-        merged[~z], merged[z] = a, b
+        merged[~z], merged[z] = a[0], b[0]
         order = np.argsort(merged, kind="stable")[heads:]
         symbol, old = merged[order], block[order]
-        edge = np.empty(n, bool)
         edge[:heads] = False
-        edge[heads:heads + 1] = True
+        edge[heads] = True
         np.logical_or(symbol[1:] != symbol[:-1], old[1:] != old[:-1], out=edge[heads + 1:])
         z = np.concatenate([front, z[order]])
         block = np.cumsum(edge, dtype=np.int32)
     return z, block
 
 
+def _ranked(codes: np.ndarray, space: int) -> tuple[np.ndarray, int]:
+    """Dense ranks of codes below ``space`` (0 stays 0) and how many there are."""
+    seen = np.zeros(space, bool)
+    seen[codes] = True
+    seen[0] = False
+    n = int(seen.sum()) + 1
+    rank = np.cumsum(seen, dtype=np.uint32).astype(np.uint16 if n <= 1 << 16 else np.uint32)
+    return rank[codes], n
+
+
 def smallest(texts: list[bytes], ids: np.ndarray) -> list[np.ndarray]:
     """For each string and each of its windows the smallest id of a string that holds the same window."""
     lens = np.fromiter(map(len, texts), np.int64, len(texts))
-    total = int(lens.sum()) + 2 * len(texts)
+    total = int(lens.sum()) + MARKS * len(texts)
     shards = max(2, -(-total // SHARD))
     groups = np.array_split(np.arange(len(texts)), min(shards, len(texts)))
-    flat = np.frombuffer(b"".join(t + b"\0\0" for t in texts), np.uint8).astype(np.uint32)
-    first = np.concatenate([[0], np.cumsum(lens + 2)])
-    ends = first[1:] - 2
-    code = flat + 1
-    code[ends] = code[ends + 1] = 0
-    pair = code * 257 + np.concatenate([code[1:], [0]])
-    pair[ends] = pair[ends + 1] = 0
-    seen = np.zeros(257 * 257, np.uint32)
-    seen[pair] = 1
-    seen[0] = 0
-    wide = int(seen.sum()) + 1 > 1 << 16
-    code_of = np.cumsum(seen).astype(np.uint32 if wide else np.uint16)
-    code_of[0] = 0
-    pair = code_of[pair]
-    before = np.concatenate([[0, 0], pair[:-2]]).astype(pair.dtype)
-    before[first[:-1]] = before[first[:-1] + 1] = 0
+    flat = np.frombuffer(b"".join([t + b"\0" * MARKS for t in texts]), np.uint8).astype(np.uint32)
+    first = np.concatenate([[0], np.cumsum(lens + MARKS)])
+    ends = first[1:] - MARKS
+    tails = (ends[:, None] + np.arange(MARKS)).ravel()
+    flat += 1
+    flat[tails] = 0
+    pair = flat * 257 + np.concatenate([flat[1:], [0]])
+    pair[tails] = 0
+    pair, kinds = _ranked(pair, 257 * 257)
+    stride, grams = 2, pair
+    if kinds <= 4096:
+        four = pair.astype(np.uint32) * kinds + np.concatenate([pair[2:], [0, 0]])
+        four[tails] = 0
+        four, fours = _ranked(four, kinds * kinds)
+        if fours <= 1 << 16:
+            stride, grams = 4, four
+    before = np.concatenate([np.zeros(stride, grams.dtype), grams[:-stride]])
+    before[(first[:-1, None] + np.arange(stride)).ravel()] = 0
 
     parts = []
     for g in groups:
         lo, hi = first[g[0]], first[g[-1] + 1]
-        s = Shard(pair[lo:hi], before[lo:hi])
-        parts.append((s.symbols, s.place + lo, 2 * len(g), None))
-    while len(parts) > 1 or parts[0][3] is None:
+        s = Shard(grams[lo:hi], before[lo:hi], stride)
+        place = s.place + lo
+        parts.append((s.symbols, pair[place], place, MARKS * len(g), None))
+    while len(parts) > 1 or parts[0][4] is None:
         rest = []
         for k in range(0, len(parts), 2):
             if k + 1 == len(parts) and len(parts) > 1:
                 rest.append(parts[k])
                 continue
             a = parts[k]
-            b = parts[k + 1] if k + 1 < len(parts) else (a[0][:0], a[1][:0], 0, None)
-            z, block = merge(a[0], b[0], (a[2], b[2]), WINDOW // 2)
-            symbols, place = np.empty(len(z), a[0].dtype), np.empty(len(z), np.int64)
-            symbols[~z], symbols[z], place[~z], place[z] = a[0], b[0], a[1], b[1]
-            rest.append((symbols, place, a[2] + b[2], block))
+            b = parts[k + 1] if k + 1 < len(parts) else (a[0][:0], a[1][:0], a[2][:0], 0, None)
+            z, block = merge(a[:2], b[:2], (a[3], b[3]), (WINDOW - 2) // stride)
+            mixed = []
+            for x, y in zip(a[:3], b[:3]):
+                both = np.empty(len(z), x.dtype)
+                both[~z], both[z] = x, y
+                mixed.append(both)
+            rest.append((*mixed, a[3] + b[3], block))
         parts = rest
-    _, place, _, block = parts[0]
-    owner = np.repeat(np.arange(len(texts)), lens + 2)[place]
+    place, block = parts[0][2], parts[0][4]
+    owner = np.repeat(ids, lens + MARKS)[place]
     heads = np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]]))
-    low = np.repeat(np.minimum.reduceat(ids[owner], heads), np.diff(np.append(heads, len(block))))
     by_place = np.empty(total, np.int64)
-    by_place[place] = low
+    by_place[place] = np.repeat(np.minimum.reduceat(owner, heads), np.diff(np.append(heads, len(block))))
     return [by_place[a:e - WINDOW + 1] for a, e in zip(first[:-1].tolist(), ends.tolist())]
 
 
@@ -253,10 +287,10 @@ def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread
             b = Block(r["ids"], r["lens"], r["data"], set(r["skip"] or ()))
             b.anchors()
             wanted = np.sort(np.concatenate([get_sorted(x) for x in blobs]))
-            h = b.gram[b.owner] >> np.uint64(64 - bits)
+            h = b.gram >> np.uint64(64 - bits)
             at = np.minimum(np.searchsorted(wanted, h), len(wanted) - 1)
-            go = wanted[at] == h
-            window, owner = b.window[go], b.owner[go]
+            go = (wanted[at] == h)[b.at]
+            window, owner = b.window[go], b.at[go]
             if not len(window):
                 continue
             head = np.flatnonzero(np.concatenate([[True], (owner[1:] != owner[:-1]) | (window[1:] != window[:-1] + 1)]))
