@@ -40,8 +40,10 @@ def corpus(seed=1, n=120):
 
 
 @pytest.fixture(scope="module")
-def docs(spark):
-    return spark.createDataFrame(corpus(), SCHEMA).repartition(5)
+def docs(spark, tmp_path_factory):
+    path = str(tmp_path_factory.mktemp("docs") / "documents.parquet")
+    spark.createDataFrame(corpus(), SCHEMA).repartition(5).write.parquet(path)
+    return spark.read.parquet(path)
 
 
 EMPTY = "doc_id long, text string"
