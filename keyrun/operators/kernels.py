@@ -48,7 +48,9 @@ class Layout:
             self.c.build_touches = self.n
 
     def less(self, i: int, j: int) -> bool:
-        """Does item i sort before item j?"""
+        """Does item i sort before item j?  An item is not compared with itself."""
+        if i == j:
+            return False
         c = self.c
         c.compares += 1
         if self.layout == "pointer":
@@ -246,10 +248,11 @@ class LoserTree:
 
 
 def offset_value_merge(runs: list[list[bytes]]) -> tuple[list[tuple[int, int]], int]:
-    """Merge with offset-value codes; returns the order and the bytes compared.
+    """Merge with offset-value codes; returns the order and the bytes compared while merging.
 
-    A code is (length - first differing offset, byte there) against the last
+    A code is (minus the first differing offset, byte there) against the last
     output key; the smaller code wins, equal codes compare onward from there.
+    Codes against the predecessor in a key's own run come from run generation.
     """
     at, out, looked = [0] * len(runs), [], 0
     last = b""
@@ -263,7 +266,8 @@ def offset_value_merge(runs: list[list[bytes]]) -> tuple[list[tuple[int, int]],
         looked += 1
         return k, (-k, key[k] if k < len(key) else -1)
 
-    codes = {r: code(x[0], last, 0) for r, x in enumerate(runs) if x}
+    made = [[code(k, x[i - 1] if i else b"", 0) for i, k in enumerate(x)] for x in runs]
+    codes, looked = {r: m[0] for r, m in enumerate(made) if m}, 0
     while codes:
         best = min(codes, key=lambda r: (codes[r][1], r))
         same = [r for r in codes if codes[r][1] == codes[best][1]]
@@ -278,7 +282,7 @@ def offset_value_merge(runs: list[list[bytes]]) -> tuple[list[tuple[int, int]],
                 codes[r] = code(runs[r][at[r]], last, codes[r][0])
         at[best] += 1
         if at[best] < len(runs[best]):
-            codes[best] = code(runs[best][at[best]], last, 0)
+            codes[best] = made[best][at[best]]
         else:
             del codes[best]
     return out, looked

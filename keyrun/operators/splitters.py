@@ -1,29 +1,30 @@
 """Range buckets of equal weight, from a histogram of key cells.
 
 A cell is the next two bytes of the conditioned key after the common prefix.
-Cells heavier than a bucket are refined by two bytes more, for their rows only.
-What reaches the driver and is broadcast is the cell map: at most 65 536 rows a
-level and independent of the row count.  The map also gives each bucket's global
-offset, so positions need no further pass.
+A cell heavier than a bucket becomes a node of its own: its rows' common prefix
+is skipped and the next two bytes cut it further, for those rows only.  What
+reaches the driver and is broadcast is the cell map, whose size follows the
+number of buckets and not the row count.  The map also gives each bucket's
+global offset, so positions need no further pass.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 CELL = 4  # hex digits a level
-LEVELS = 4
+LEVELS = 8
 
 
 @dataclass
 class CellMap:
     skip: int
-    levels: list[list[tuple[str, int]]]
+    levels: list[list[tuple]]  # per level: (node, cell, bucket or None, child node or None, hex digits to skip in the child)
     offsets: list[int]
-    counts: list[int]
+    counts: list[int] = field(default_factory=list)
 
     @property
     def buckets(self) -> int:
@@ -37,56 +38,73 @@ def _common(a: str, b: str) -> int:
     return n - n % 2
 
 
+def _walk(df: DataFrame, levels: list[list[tuple]], skip: int) -> DataFrame:
+    """``df`` with ``_h``: adds ``_node`` and ``_at`` (where rows stand after the known levels) and ``_bucket``."""
+    out = df.withColumns({"_node": F.lit(0), "_at": F.lit(skip), "_bucket": F.lit(None).cast("int")})
+    for rows in levels:
+        side = F.broadcast(df.sparkSession.createDataFrame(rows, "_n int, _c string, _b int, _child int, _skip int"))
+        out = out.join(side, (F.col("_node") == F.col("_n")) & (F.substring(F.col("_h"), F.col("_at") + 1, F.lit(CELL)) == F.col("_c")), "left")
+        out = out.withColumns({"_bucket": F.coalesce("_bucket", "_b"), "_node": F.coalesce("_child", F.lit(-1)), "_at": F.coalesce("_skip", "_at")}).drop("_n", "_c", "_b", "_child", "_skip")
+    return out
+
+
 def compute(df: DataFrame, key: str, buckets: int) -> CellMap:
     """``key`` names a binary column.  Reads that column only."""
-    h = df.select(F.hex(key).alias("h"))
-    ends = h.agg(F.min("h").alias("a"), F.max("h").alias("b"), F.count("*").alias("n")).first()
+    h = df.select(F.hex(key).alias("_h"))
+    ends = h.agg(F.min("_h").alias("a"), F.max("_h").alias("b"), F.count("*").alias("n")).first()
     if not ends["n"]:
         return CellMap(0, [], [0], [0])
-    skip = _common(ends["a"], ends["b"])
-    weight = max(1, ends["n"] / buckets)
-    cells: dict[str, int] = {}
-    heavy: list[str] | None = None
-    for level in range(1, LEVELS + 1):
-        cell = F.substring("h", skip + 1, CELL * level)
-        rows = h.select(cell.alias("c"))
-        if heavy is not None:
-            rows = h.join(F.broadcast(df.sparkSession.createDataFrame([(c,) for c in heavy], "up string")), F.substring("h", skip + 1, CELL * (level - 1)) == F.col("up")).select(cell.alias("c"))
-        found = {r["c"]: r["n"] for r in rows.groupBy("c").agg(F.count("*").alias("n")).collect()}
-        for c in heavy or []:
-            cells.pop(c, None)
-        cells |= found
-        full = len(ends["b"])
-        heavy = sorted(c for c, n in found.items() if n > weight and len(c) == CELL * level and skip + len(c) < full)
-        if not heavy:
+    skip, weight = _common(ends["a"], ends["b"]), max(1, ends["n"] / buckets)
+    tree: dict[int, dict[str, tuple[int, int | None, int]]] = {}
+    known: list[list[tuple]] = []
+    fresh = 1
+    for level in range(LEVELS):
+        at = _walk(h, known, skip).where(F.col("_node") >= 0) if known else h.withColumns({"_node": F.lit(0), "_at": F.lit(skip)})
+        cell = F.substring(F.col("_h"), F.col("_at") + 1, F.lit(CELL))
+        found = at.groupBy("_node", cell.alias("c")).agg(F.count("*").alias("n"), F.min("_h").alias("a"), F.max("_h").alias("b")).collect()
+        rows, more = [], False
+        for r in found:
+            child, inner = None, None
+            if r["n"] > weight and r["a"] != r["b"] and level + 1 < LEVELS:
+                child, inner, fresh, more = fresh, _common(r["a"], r["b"]), fresh + 1, True
+            tree.setdefault(r["_node"], {})[r["c"]] = (r["n"], child, inner or 0)
+            rows.append((r["_node"], r["c"], None, child, inner))
+        known.append(rows)
+        if not more:
             break
-    levels: list[list[tuple[str, int]]] = [[] for _ in range(LEVELS)]
-    offsets, counts, before, bucket = [], [], 0, -1
-    last = -1
-    for c in sorted(cells):
-        target = min(int(before / weight), buckets - 1)
-        if target != last:
-            bucket, last = bucket + 1, target
-            offsets.append(before)
-            counts.append(0)
-        levels[max(0, -(-len(c) // CELL) - 1)].append((c, bucket))
-        counts[bucket] += cells[c]
-        before += cells[c]
+    offsets: list[int] = []
+    counts: list[int] = []
+    bucket_of: dict[tuple[int, str], int] = {}
+    state = {"before": 0, "last": -1}
+
+    def visit(node: int) -> None:
+        for c in sorted(tree[node]):
+            n, child, _ = tree[node][c]
+            if child is not None:
+                visit(child)
+                continue
+            target = min(int(state["before"] / weight), buckets - 1)
+            if target != state["last"]:
+                state["last"] = target
+                offsets.append(state["before"])
+                counts.append(0)
+            bucket_of[node, c] = len(offsets) - 1
+            counts[-1] += n
+            state["before"] += n
+
+    visit(0)
+    levels = [[(n, c, bucket_of.get((n, c)), child, inner) for n, c, _, child, inner in rows] for rows in known]
     return CellMap(skip, levels, offsets, counts)
 
 
 def assign(df: DataFrame, key: str, cells: CellMap) -> DataFrame:
-    """``df`` plus ``bucket``: a pure function of the key, by broadcast joins on bounded maps."""
-    spark = df.sparkSession
-    out = df.withColumn("_h", F.hex(key))
-    names = []
-    for k, rows in enumerate(cells.levels):
-        if rows:
-            side = F.broadcast(spark.createDataFrame(rows, f"_c{k} string, _b{k} int"))
-            out = out.join(side, F.substring("_h", cells.skip + 1, CELL * (k + 1)) == F.col(f"_c{k}"), "left").drop(f"_c{k}")
-            names.append(f"_b{k}")
-    bucket = F.coalesce(*[F.col(n) for n in reversed(names)], F.lit(0)) if names else F.lit(0)
-    return out.withColumn("bucket", bucket).drop("_h", *names)
+    """``df`` plus ``bucket``: a pure function of the key, by broadcast joins on
+    bounded maps.  Equal keys always agree; keys in cells the map has not seen go
+    to bucket 0, so a join's other side may hold any keys."""
+    if not cells.levels:
+        return df.withColumn("bucket", F.lit(0))
+    out = _walk(df.withColumn("_h", F.hex(key)), cells.levels, cells.skip)
+    return out.withColumn("bucket", F.coalesce("_bucket", F.lit(0))).drop("_h", "_node", "_at", "_bucket")
 
 
 def sampled(df: DataFrame, key: str, buckets: int, per_bucket: int = 64) -> list[bytes]:
