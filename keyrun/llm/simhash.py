@@ -364,13 +364,13 @@ def _wide_pairs(batches):
         while len(left):
             d = _distance(fp[left], fp[left[0]])
             near = d <= TIGHT
-            out += [(ids[left[0]], ids[k]) for k in left[near][1:]]
+            out += [(ids[left[0]], ids[k], True) for k in left[near][1:]]
             leaders.append(left[0])
             left = left[~near]
         lead = np.array(leaders)
         for k in range(len(lead)):
             d = _distance(fp[lead[k + 1:]], fp[lead[k]])
-            out += [(ids[lead[k]], ids[j]) for j in lead[k + 1:][d <= LOOSE]]
+            out += [(ids[lead[k]], ids[j], False) for j in lead[k + 1:][d <= LOOSE]]
         return out
 
     for batch in [*batches, None]:
@@ -394,15 +394,16 @@ def _wide_pairs(batches):
             if not len(i):
                 break
             near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
-            pairs += zip(ids[near].tolist(), ids[near + d].tolist())
+            pairs += zip(ids[near].tolist(), ids[near + d].tolist(), (_distance(fp[near], fp[near + d]) <= TIGHT).tolist())
         for g in np.flatnonzero(size > 16):
             s = int(np.searchsorted(group, g))
             if s + size[g] <= keep:
                 pairs += flush(ids[s:s + size[g]], fp[s:s + size[g]])
         tail = (key[keep:], ids[keep:], fp[keep:])
         if pairs:
-            a, b = (np.array(x, np.int64) for x in zip(*pairs))
-            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+            a, b, tight = zip(*pairs)
+            a, b = np.array(a, np.int64), np.array(b, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(tight, pa.bool_())], ["a", "b", "tight"])
 
 
 def _wide_lanes(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
@@ -453,9 +454,17 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFr
     distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "wides")
     width, tables = table_plan(distinct.count())
     keyed = distinct.select("low", "fp").mapInArrow(_keys(width, tables), "key long, id long, fp binary")
-    pairs = scratch.store(keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long").distinct(), "pairs")
-    links = scratch.store(similar_pairs(docs, pairs, shingle, least), "similar")
-    tree = components(links)
+    found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long, tight boolean")
+    pairs = scratch.store(found.groupBy("a", "b").agg(F.max("tight").alias("tight")), "pairs")
+    # A tight link to its smallest partner first: where that holds, a group of any size is joined by one link a document.
+    first = pairs.where("tight").groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
+    links = scratch.store(similar_pairs(docs, scratch.store(first, "first"), shingle, least), "similar")
+    early = scratch.store(components(links), "early")
+    side = lambda c: early.select(F.col("node").alias(f"_{c}"), F.col("root").alias(f"root_{c}"))
+    apart = pairs.join(side("a"), F.col("a") == F.col("_a"), "left").join(side("b"), F.col("b") == F.col("_b"), "left")
+    apart = apart.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
+    more = scratch.store(similar_pairs(docs, scratch.store(apart, "apart"), shingle, least), "similar")
+    tree = components(links.unionByName(more))
     joined = marked.join(distinct, "fp").select("doc_id", "low")
     roots = joined.join(tree, joined["low"] == tree["node"], "left").select("doc_id", F.coalesce("root", "low").alias("root"))
     return roots.where("doc_id <> root").distinct()
