@@ -148,9 +148,9 @@ _general("embeddings", ["vec_id", "first"], [Key("first"), Key("vec_id")], "firs
 
 # ---- predicates ------------------------------------------------------------
 
-@query("select l_orderkey, l_linenumber, l_quantity * 2 as doubled, round(l_extendedprice * (1 - l_discount), 2) as net from lineitem where l_orderkey < 500")
+@query("select l_orderkey, l_linenumber, l_quantity * 2 as doubled, (round(l_extendedprice * 100)::bigint * (100 - round(l_discount * 100)::bigint))::bigint as net_e4 from lineitem where l_orderkey < 500")
 def op_project_expr(spark, d):
-    return load(spark, d, "lineitem").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("net"))
+    return load(spark, d, "lineitem").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), (_cents("l_extendedprice") * (100 - _cents("l_discount"))).alias("net_e4"))
 
 
 @query("select count(*) as n, sum(round(l_extendedprice * 100)::bigint)::bigint as cents from lineitem where l_quantity between 10 and 20 and l_shipdate < timestamp '1995-01-01'")
