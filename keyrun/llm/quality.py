@@ -46,7 +46,7 @@ RULES = (
     Rule("symbols_per_word", "n_symbols", "n_words", None, 10),
     Rule("exclamations_per_word", "n_bangs", "n_words", None, 20),
     Rule("stop_words", "n_stop_words", "n_words", 2, None),
-    Rule("repeated_lines", "n_dup_lines", "n_lines", None, 30),
+    Rule("repeated_lines", "n_dup_lines", "n_lines", None, 45),
 )
 
 
