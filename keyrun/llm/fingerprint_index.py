@@ -323,9 +323,9 @@ def dedup_rows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """
     changed = dedup(docs, window, texts=True).where("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("was").alias("_was"), F.col("text").alias("_text"))
     changed = scratch.store(changed, "changed").dropDuplicates(["_id", "_was"])
-    at = (docs["doc_id"] == F.col("_id")) & (F.md5(docs["text"]) == F.col("_was"))
-    return docs.join(changed, at, "left").select(
-        *[F.coalesce("_text", docs[c]).alias(c) if c == "text" else docs[c] for c in docs.columns])
+    whole = docs.select(docs["doc_id"].alias("_doc"), F.md5(docs["text"]).alias("_md5"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
+    both = whole.join(changed, (F.col("_doc") == F.col("_id")) & (F.col("_md5") == F.col("_was")), "left")
+    return both.select(*[F.coalesce("_text", F.col("_row")[c]).alias(c) if c == "text" else F.col("_row")[c].alias(c) for c in docs.columns])
 
 
 def contract(docs: DataFrame) -> DataFrame:
