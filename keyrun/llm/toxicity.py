@@ -59,59 +59,58 @@ class Model:
 
     def fit(self, texts: list[str], labels: list[int]) -> Model:
         """Fit on three quarters, choose the decision shift on the last, then fit on all."""
-        texts, labels = list(texts), list(labels)
-        shift = 0.0
-        if len(texts) >= 400:
-            inner = Model(self.max_voters, self.min_docs, self.rounds)
-            inner._fit([t for k, t in enumerate(texts) if k % 4], [y for k, y in enumerate(labels) if k % 4])
-            held = texts[::4]
-            z = np.array([inner.logit(terms(t)) for t in held])
-            y = np.array(labels[::4])
-            cuts = np.unique(np.concatenate([[0.0], z[y > 0] - 1e-6, z[y > 0] + 1e-6]))
-            right = [(int(((z >= c) == (y > 0)).sum()), -abs(c), c) for c in cuts]
-            shift = -max(right)[2]
-        self._fit(texts, labels)
-        self.bias += float(np.clip(shift, -3, 3))
-        return self
-
-    def _fit(self, texts: list[str], labels: list[int]) -> Model:
         y = np.array(labels, float)
         if not len(y) or y.min() == y.max():
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
             return self
-        hit, miss = Counter(), Counter()
-        for t, v in zip(texts, y):
-            (hit if v else miss).update(terms(t))
+        seen: Counter = Counter()
+        for t in texts:
+            seen.update(terms(t))
         seeds = {"w:" + w for w in SEEDS}
-        names = [v for v in hit.keys() | miss.keys() if hit[v] + miss[v] >= self.min_docs or v in seeds]
-        names.sort()
-        index = {v: i for i, v in enumerate(names)}
-        self.voters = self._choose_voters(names, hit, miss, y.mean())
-        del hit, miss
+        self.names = sorted(v for v, n in seen.items() if n >= self.min_docs or v in seeds)
+        del seen
+        index = {v: i for i, v in enumerate(self.names)}
         rows = [np.array(sorted(index[v] for v in terms(t) if v in index), np.int32) for t in texts]
-        flat = np.concatenate(rows) if rows else np.zeros(0, np.int32)
+        shapes = np.array([[bool(p.search(t)) for p in PATTERNS.values()] for t in texts], float)
+        shift, held = 0.0, np.arange(len(y)) % 4 == 0
+        if len(y) >= 400 and 0 < y[~held].sum() < (~held).sum():
+            strong, w, bias = self._fit([r for r, h in zip(rows, held) if not h], shapes[~held], y[~held])
+            z = np.array([bias + w[r[strong[r]]].sum() + w[r[~strong[r]]].sum() / np.sqrt(max(np.count_nonzero(w[r]), 1)) for r, h in zip(rows, held) if h])
+            t = y[held] > 0
+            cuts = np.unique(np.concatenate([[0.0], z[t] - 1e-6, z[t] + 1e-6]))
+            shift = -max((int(((z >= c) == t).sum()), -abs(c), c) for c in cuts)[2]
+        strong, w, bias = self._fit(rows, shapes, y)
+        self.strong = {self.names[i] for i in np.flatnonzero(strong)}
+        self.weights = {self.names[i]: float(w[i]) for i in np.flatnonzero(w)}
+        self.voters = sorted(self.strong)
+        self.bias = bias + float(np.clip(shift, -3, 3))
+        del self.names
+        return self
+
+    def _fit(self, rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+        """(which terms vote, weight of each term, bias)"""
+        flat = np.concatenate(rows)
         owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        column = np.full(len(names), -1)
-        column[[index[v] for v in self.voters]] = np.arange(len(self.voters))
-        votes = np.zeros((len(texts), len(self.voters) + len(PATTERNS)))
+        hit, all_ = (np.bincount(flat, x, len(self.names)) for x in (y[owner], np.ones(len(flat))))
+        voters = self._choose_voters(hit, all_, y.mean())
+        column = np.full(len(self.names), -1)
+        column[voters] = np.arange(len(voters))
+        votes = np.zeros((len(rows), len(voters)))
         fired = column[flat] >= 0
         votes[owner[fired], column[flat[fired]]] = 1
-        for k, p in enumerate(PATTERNS.values()):
-            votes[:, len(self.voters) + k] = [bool(p.search(t)) for t in texts]
-        self._train(names, flat, owner, column >= 0, self._label_model(votes, y))
-        return self
-
-    def _choose_voters(self, names: list[str], hit: Counter, miss: Counter, prior: float) -> list[str]:
-        """Terms whose presence speaks for the label by a lower confidence bound of their precision."""
-        scored = []
-        for v in names:
-            k, n = hit[v], hit[v] + miss[v]
-            p = (k + 1) / (n + 2)
-            low = p - 1.64 * np.sqrt(p * (1 - p) / (n + 2))
-            if k >= self.min_docs and low > max(2 * prior, 0.3):
-                scored.append((-low * np.log1p(k), v))
-        own = ["w:" + w for w in SEEDS if hit["w:" + w] + miss["w:" + w]]
-        return list(dict.fromkeys([*own, *(v for _, v in sorted(scored)[:self.max_voters])]))
+        strong = column >= 0
+        w, bias = self._train(flat, owner, strong, self._label_model(np.hstack([votes, shapes]), y))
+        return strong, w, bias
+
+    def _choose_voters(self, hit: np.ndarray, n: np.ndarray, prior: float) -> np.ndarray:
+        """Terms whose presence speaks for the label by a lower confidence bound of their precision, and the seeds."""
+        p = (hit + 1) / (n + 2)
+        low = p - 1.64 * np.sqrt(p * (1 - p) / (n + 2))
+        good = np.flatnonzero((hit >= self.min_docs) & (low > max(2 * prior, 0.3)))
+        best = good[np.argsort(-low[good] * np.log1p(hit[good]), kind="stable")][:self.max_voters]
+        seeds = {"w:" + s for s in SEEDS}
+        own = np.array([i for i, v in enumerate(self.names) if v in seeds and n[i] and low[i] > prior], int)
+        return np.unique(np.concatenate([own, best]))
 
     def _label_model(self, votes: np.ndarray, y: np.ndarray) -> np.ndarray:
         """Posterior labels: EM over voters' hit and false-alarm rates.  A voter's
@@ -135,23 +134,21 @@ class Model:
             post = new
         return post
 
-    def _train(self, names: list[str], flat: np.ndarray, owner: np.ndarray, strong: np.ndarray, soft: np.ndarray) -> None:
+    def _train(self, flat: np.ndarray, owner: np.ndarray, strong: np.ndarray, soft: np.ndarray) -> tuple[np.ndarray, float]:
         """Logistic regression on presence of terms; voters weigh in whole, other terms by the root of their number."""
-        n = len(soft)
+        n, m = len(soft), len(strong)
         size = np.maximum(np.bincount(owner, minlength=n), 1)
         value = np.where(strong[flat], 3.0, (1 / np.sqrt(size))[owner])
-        w, b, gw, gb = np.zeros(len(names)), -2.0, np.full(len(names), 1e-6), 1e-6
+        w, b, gw, gb = np.zeros(m), -2.0, np.full(m, 1e-6), 1e-6
         for _ in range(EPOCHS):
             z = np.bincount(owner, w[flat] * value, n) + b
             err = 1 / (1 + np.exp(-z)) - soft
-            g = np.bincount(flat, err[owner] * value, len(names)) / n + 1e-5 * w
+            g = np.bincount(flat, err[owner] * value, m) / n + 1e-5 * w
             gw += g * g
             gb += err.mean() ** 2
             w -= 0.5 * g / np.sqrt(gw)
             b -= 0.5 * err.mean() / np.sqrt(gb)
-        self.strong = {names[i] for i in np.flatnonzero(strong)}
-        self.weights = {names[i]: float(w[i]) * (3.0 if strong[i] else 1.0) for i in np.flatnonzero(np.abs(w) > 1e-3)}
-        self.bias = float(b)
+        return np.where(np.abs(w) > 1e-3, w * np.where(strong, 3.0, 1.0), 0.0), float(b)
 
     def score(self, text: str) -> float:
         return self.score_terms(terms(text))
