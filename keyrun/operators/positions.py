@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import Spec, condition, orders
+from ..functions.keys import Spec, orders
 from . import splitters
 
 
@@ -16,9 +16,7 @@ def default_buckets(df: DataFrame) -> int:
 def bucketed(df: DataFrame, s: Spec, buckets: int | None = None) -> tuple[DataFrame, splitters.CellMap]:
     """``df`` plus ``bucket``, one bucket a partition, and the cell map."""
     buckets = buckets or default_buckets(df)
-    keyed = condition(df, s, "_ckey")
-    cells = splitters.compute(keyed, "_ckey", buckets)
-    placed = splitters.assign(keyed, "_ckey", cells).drop("_ckey")
+    placed, cells = splitters.place(df, s, buckets)
     return placed.repartitionById(max(cells.buckets, 1), F.col("bucket")), cells
 
 

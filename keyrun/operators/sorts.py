@@ -18,9 +18,7 @@ def prefix_run_sort(df: DataFrame, s: Spec, buckets: int | None = None, passes:
         return positions.sort_with_position(df, s, buckets)
     if passes != "two" or not scratch:
         raise ValueError("passes is one, or two with a scratch path")
-    keyed = condition(df, s, "_ckey")
-    cells = splitters.compute(keyed, "_ckey", buckets or positions.default_buckets(df))
-    placed = splitters.assign(keyed, "_ckey", cells).drop("_ckey")
+    placed, cells = splitters.place(df, s, buckets or positions.default_buckets(df))
     # Pass 1: every map task writes its sorted run of each bucket.
     placed.withColumn("part", F.col("bucket")).sortWithinPartitions("part", *orders(s)).write.partitionBy("part").mode("overwrite").parquet(scratch)
     # Pass 2: buckets are read back, merged and numbered.
@@ -59,8 +57,8 @@ def ten_run_sort(df: DataFrame, arrival: str, s: Spec, group_rows: int) -> DataF
 
 def shared_nothing_sort(df: DataFrame, s: Spec, targets: int) -> DataFrame:
     """Baseline: sort at the source, split to equal target ranges, merge at the target; output stays partitioned."""
-    keyed = condition(df.sortWithinPartitions(*orders(s)), s, "_ckey")
-    cells = splitters.compute(keyed, "_ckey", targets)
+    cells, used = splitters.plan(df, s, targets)
+    keyed = condition(df.sortWithinPartitions(*orders(s)), used, "_ckey")
     placed = splitters.assign(keyed, "_ckey", cells).drop("_ckey").repartitionById(max(cells.buckets, 1), F.col("bucket"))
     return positions.attach(placed, s, cells)
 

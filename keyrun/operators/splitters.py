@@ -15,6 +15,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.keys import Spec, condition
+
 CELL = 4  # hex digits a level
 LEVELS = 8
 
@@ -97,6 +99,25 @@ def compute(df: DataFrame, key: str, buckets: int) -> CellMap:
     return CellMap(skip, levels, offsets, counts)
 
 
+def plan(df: DataFrame, s: Spec, buckets: int) -> tuple[CellMap, Spec]:
+    """The cell map over as few leading key columns as balance the buckets, and those columns.
+
+    Rows that tie on them share a bucket, so more columns are conditioned only
+    where one value would overload it.
+    """
+    for n in range(1, len(s) + 1):
+        cells = compute(condition(df, s[:n], "_ckey"), "_ckey", buckets)
+        if n == len(s) or max(cells.counts) * buckets <= 2 * max(sum(cells.counts), 1):
+            break
+    return cells, s[:n]
+
+
+def place(df: DataFrame, s: Spec, buckets: int) -> tuple[DataFrame, CellMap]:
+    """``df`` plus ``bucket``, and the cell map."""
+    cells, used = plan(df, s, buckets)
+    return assign(condition(df, used, "_ckey"), "_ckey", cells).drop("_ckey"), cells
+
+
 def assign(df: DataFrame, key: str, cells: CellMap) -> DataFrame:
     """``df`` plus ``bucket``: a pure function of the key, by broadcast joins on
     bounded maps.  Equal keys always agree; keys in cells the map has not seen go
