@@ -13,6 +13,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .bpe import trimmed
+
 BLOCK_BYTES = 3 << 20
 MULT = np.uint64(0x9E3779B97F4A7C15)
 
@@ -94,6 +96,7 @@ SCHEMA = "block long, ids array<long>, lens array<long>, n_bytes long, data bina
 def pack_blocks(docs: DataFrame) -> DataFrame:
     """Whole documents in blocks of about 3 MB; (doc_id long, text) in, ``SCHEMA`` out."""
 
+    @trimmed
     def run(batches):
         import zstandard
 

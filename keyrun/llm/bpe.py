@@ -196,6 +196,21 @@ class TextCodec:
         return b"".join(map(self.encoder.words.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
 
+def trimmed(run):
+    """``run`` over batches; gives freed memory back when its task ends, since workers stay alive between tasks."""
+
+    @functools.wraps(run)
+    def held(batches):
+        import ctypes
+
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+            libc.malloc_trim(0)
+
+    return held
+
+
 def _slices(batches: Iterator[pa.RecordBatch], limit: int = 1 << 22) -> Iterator[tuple[pa.Array, list[str]]]:
     """(ids, texts) of about ``limit`` characters at a time."""
     for batch in batches:
@@ -211,6 +226,7 @@ def _slices(batches: Iterator[pa.RecordBatch], limit: int = 1 << 22) -> Iterator
 def encode_documents(docs: DataFrame, path: str, pattern: str, with_ids: bool = True) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256[, ids]): every text encoded, then its ids decoded."""
 
+    @trimmed
     def run(batches):
         codec = TextCodec(path, pattern)
         for ids, texts in _slices(batches):

@@ -31,6 +31,7 @@ from pyspark.sql import functions as F
 
 from . import scratch
 from .blocks import INVERSE, get, get_sorted, mix, pack_blocks, power_table, prefix_hash, put, put_sorted, unpack
+from .bpe import trimmed
 from .fingerprint_index import NULL_ID, RUN_SCHEMA, _ranges, _rows, hash_bits, merge_join
 
 WINDOW = 50
@@ -102,6 +103,7 @@ class Block:
 def build_runs(blocks: DataFrame, bits: int, parts: int) -> DataFrame:
     """Sorted runs of anchor hashes per block and hash range."""
 
+    @trimmed
     def run(batches):
         for r in _rows(batches):
             b = Block(r["ids"], r["lens"], r["data"], set(r["skip"] or ()))
@@ -278,6 +280,7 @@ def _grouped(batches):
 def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread: int) -> DataFrame:
     """Per block and anchor partition: distinct strings around windows with a repeated anchor, and where they lie."""
 
+    @trimmed
     def run(batches):
         import zstandard
 
@@ -322,6 +325,7 @@ def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread
 def solve(found: DataFrame, spread: int) -> DataFrame:
     """(block, data): per block the windows' starts and smallest documents."""
 
+    @trimmed
     def run(batches):
         import zstandard
 
@@ -360,6 +364,7 @@ def solve(found: DataFrame, spread: int) -> DataFrame:
 
 
 def resolve(blocks: DataFrame, answers: DataFrame, parts: int, texts: bool) -> DataFrame:
+    @trimmed
     def run(batches):
         for r, blobs in _grouped(batches):
             b = Block(r["ids"], r["lens"], r["data"])
@@ -396,6 +401,7 @@ def resolve(blocks: DataFrame, answers: DataFrame, parts: int, texts: bool) -> D
 def _copies(blocks: DataFrame) -> DataFrame:
     """(block, skip): the places of documents whose whole text a smaller document has."""
 
+    @trimmed
     def digests(batches):
         for r in _rows(batches):
             raw, at, out = unpack(r["data"]).tobytes(), 0, []

@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from . import scratch
 from .blocks import BASE, INVERSE, get, get_sorted, mix, pack_blocks, power_table, powers, prefix_hash, put, put_sorted, unpack
+from .bpe import trimmed
 
 WINDOW = 13
 DIGEST = 12
@@ -105,6 +106,7 @@ RUN_SCHEMA = "part int, block long, run binary, twice binary"
 def build_runs(blocks: DataFrame, window: int, bits: int, parts: int) -> DataFrame:
     """Sorted runs: per block and hash range its distinct hashes, and those of two or more of its documents."""
 
+    @trimmed
     def run(batches):
         for r in _rows(batches):
             b = Block(r["ids"], r["lens"], r["data"], window)
@@ -131,6 +133,7 @@ def build_runs(blocks: DataFrame, window: int, bits: int, parts: int) -> DataFra
 def merge_join(runs: DataFrame, parts: int) -> DataFrame:
     """(block, hits): per block and range the hashes that another document has too."""
 
+    @trimmed
     def run(batches):
         blocks, own, twice = [], [], []
         for r in _rows(batches):
@@ -175,6 +178,7 @@ def _per_block(batches):
 def verify(blocks: DataFrame, hits: DataFrame, window: int, bits: int, parts: int) -> DataFrame:
     """(block, hits): per block the words at which a window starts that a smaller document has too."""
 
+    @trimmed
     def digest(batches):
         for r, blobs in _per_block(batches):
             if not blobs:
@@ -198,6 +202,7 @@ def verify(blocks: DataFrame, hits: DataFrame, window: int, bits: int, parts: in
                         "part": pa.array([k], pa.int32()), "block": pa.array([r["block"]], pa.int64()), "digests": [d[own].tobytes()],
                         "ids": [put(b.ids[names].view(np.uint64))], "place": [put(place)], "word": [put(word[own])]})
 
+    @trimmed
     def smallest(batches):
         rows = list(_rows(batches))
         if not rows:
@@ -227,6 +232,7 @@ def verify(blocks: DataFrame, hits: DataFrame, window: int, bits: int, parts: in
 def resolve(blocks: DataFrame, flags: DataFrame, window: int, parts: int, texts: bool) -> DataFrame:
     """Per document the words left, as a digest or (``texts``) as the text itself without the removed words."""
 
+    @trimmed
     def run(batches):
         for r, blobs in _per_block(batches):
             b = Block(r["ids"], r["lens"], r["data"], window)

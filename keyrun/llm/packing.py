@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import scratch
-from .bpe import _slices
+from .bpe import _slices, trimmed
 
 SALTS = 256
 # Texts of these characters only split alike in both tokenizer libraries; any other text goes to the slower one.
@@ -74,6 +74,7 @@ def cut(length: int, limit: int) -> list[tuple[int, int]]:
 def tokenized(docs: DataFrame, path: str, end_id: int, limit: int, with_ids: bool) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32[, ids]) of every document."""
 
+    @trimmed
     def run(batches):
         encode = _tokenizer(path)
         for ids, texts in _slices(batches):

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import scratch
-from .bpe import _slices
+from .bpe import _slices, trimmed
 
 BUCKET = 4096
 ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -61,6 +61,7 @@ def majority(hashes: list[np.ndarray]) -> np.ndarray:
 def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     """(doc_id, fp) with the 64-bit fingerprint as a signed long."""
 
+    @trimmed
     def run(batches):
         for ids, texts in _slices(batches, 1 << 20):
             fps = majority([shingle_hashes(t, shingle) for t in texts])
@@ -308,7 +309,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 3) -> DataF
 
 WIDE = 4  # 64-bit words of a wide fingerprint
 LOOSE = 62  # of 256 bits: similarity 0.8 differs in about 39, sd 6
-TIGHT = 18
+NEAREST = 2
 SEED = 20_240_607
 
 
@@ -316,6 +317,7 @@ def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
     """(doc_id, fp): 256-bit SimHash of the distinct shingles as 32 bytes."""
     from .blocks import mix
 
+    @trimmed
     def run(batches):
         for ids, texts in _slices(batches, 1 << 20):
             h = [np.unique(shingle_hashes(t, shingle)) for t in texts]
@@ -349,30 +351,28 @@ def _keys(width: int, tables: int):
     return run
 
 
-def _distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    return np.bitwise_count(a ^ b).sum(-1)
+def _nearest(fp: np.ndarray, tile: int = 512):
+    """Each row's ``NEAREST`` nearest other rows within the loose radius, as index pairs."""
+    n = len(fp)
+    k = min(NEAREST, n - 1)
+    for s in range(0, n, tile):
+        d = np.zeros((min(tile, n - s), n), np.uint16)
+        for w in range(WIDE):
+            d += np.bitwise_count(fp[s:s + tile, w][:, None] ^ fp[None, :, w])
+        d[np.arange(len(d)), s + np.arange(len(d))] = 64 * WIDE + 1
+        near = np.argpartition(d, k - 1, axis=1)[:, :k]
+        i, j = np.repeat(np.arange(len(d)), k), near.ravel()
+        ok = d[i, j] <= LOOSE
+        yield s + i[ok], j[ok]
 
 
 def _wide_pairs(batches):
-    """Candidate pairs of each bucket: every document with its first tight leader, and all leaders within the loose radius."""
+    """Candidate pairs of each bucket within the loose radius: all of a small
+    bucket, each document's nearest of a large one.  A text that is similar to
+    some member of a large bucket is at least as similar to its nearest, so the
+    groups stay connected while the pairs stay linear in the bucket."""
     tail = None
 
-    def flush(ids, fp):
-        out = []
-        leaders: list[int] = []
-        left = np.arange(len(ids))
-        while len(left):
-            d = _distance(fp[left], fp[left[0]])
-            near = d <= TIGHT
-            out += [(ids[left[0]], ids[k], True) for k in left[near][1:]]
-            leaders.append(left[0])
-            left = left[~near]
-        lead = np.array(leaders)
-        for k in range(len(lead)):
-            d = _distance(fp[lead[k + 1:]], fp[lead[k]])
-            out += [(ids[lead[k]], ids[j], False) for j in lead[k + 1:][d <= LOOSE]]
-        return out
-
     for batch in [*batches, None]:
         if batch is not None:
             key, ids = np.asarray(batch.column(0)), np.asarray(batch.column(1))
@@ -394,16 +394,19 @@ def _wide_pairs(batches):
             if not len(i):
                 break
             near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
-            pairs += zip(ids[near].tolist(), ids[near + d].tolist(), (_distance(fp[near], fp[near + d]) <= TIGHT).tolist())
+            pairs.append((ids[near], ids[near + d]))
         for g in np.flatnonzero(size > 16):
             s = int(np.searchsorted(group, g))
             if s + size[g] <= keep:
-                pairs += flush(ids[s:s + size[g]], fp[s:s + size[g]])
+                for t in range(s, s + int(size[g]), BUCKET):  # memory stays bounded; other tables cut differently
+                    own = slice(t, min(t + BUCKET, s + int(size[g])))
+                    if own.stop - own.start > 1:
+                        pairs += [(ids[own][i], ids[own][j]) for i, j in _nearest(fp[own])]
         tail = (key[keep:], ids[keep:], fp[keep:])
         if pairs:
-            a, b, tight = zip(*pairs)
-            a, b = np.array(a, np.int64), np.array(b, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(tight, pa.bool_())], ["a", "b", "tight"])
+            a, b = (np.concatenate(x) for x in zip(*pairs))
+            both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], ["a", "b"])
 
 
 def _wide_lanes(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
@@ -427,12 +430,14 @@ def similar_pairs(docs: DataFrame, pairs: DataFrame, shingle: int, least: float)
     wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     texts = docs.select(docs["doc_id"].cast("long").alias("id"), docs["text"].alias("text")).join(wanted, "id", "left_semi")
 
+    @trimmed
     def sets(batches):
         for ids, texts in _slices(batches, 1 << 20):
             yield pa.RecordBatch.from_arrays([ids, pa.array([np.unique(shingle_hashes(t, shingle)).tobytes() for t in texts], pa.binary())], ["id", "set"])
 
     held = scratch.store(texts.mapInArrow(sets, "id long, set binary"), "shingles")
 
+    @trimmed
     def judge(batches):
         for batch in batches:
             ok = []
@@ -454,17 +459,9 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFr
     distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "wides")
     width, tables = table_plan(distinct.count())
     keyed = distinct.select("low", "fp").mapInArrow(_keys(width, tables), "key long, id long, fp binary")
-    found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long, tight boolean")
-    pairs = scratch.store(found.groupBy("a", "b").agg(F.max("tight").alias("tight")), "pairs")
-    # A tight link to its smallest partner first: where that holds, a group of any size is joined by one link a document.
-    first = pairs.where("tight").groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
-    links = scratch.store(similar_pairs(docs, scratch.store(first, "first"), shingle, least), "similar")
-    early = scratch.store(components(links), "early")
-    side = lambda c: early.select(F.col("node").alias(f"_{c}"), F.col("root").alias(f"root_{c}"))
-    apart = pairs.join(side("a"), F.col("a") == F.col("_a"), "left").join(side("b"), F.col("b") == F.col("_b"), "left")
-    apart = apart.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
-    more = scratch.store(similar_pairs(docs, scratch.store(apart, "apart"), shingle, least), "similar")
-    tree = components(links.unionByName(more))
+    found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long")
+    pairs = scratch.store(found.distinct(), "pairs")
+    tree = components(scratch.store(similar_pairs(docs, pairs, shingle, least), "similar"))
     joined = marked.join(distinct, "fp").select("doc_id", "low")
     roots = joined.join(tree, joined["low"] == tree["node"], "left").select("doc_id", F.coalesce("root", "low").alias("root"))
     return roots.where("doc_id <> root").distinct()
