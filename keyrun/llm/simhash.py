@@ -308,8 +308,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 3) -> DataF
 # ---- near copies by shingle similarity -------------------------------------
 
 WIDE = 4  # 64-bit words of a wide fingerprint
-LOOSE = 62  # of 256 bits: similarity 0.8 differs in about 39, sd 6
-NEAREST = 2
+LOOSE = 64  # of 256 bits: similarity 0.8 differs in about 39, sd 6
 SEED = 20_240_607
 
 
@@ -328,7 +327,7 @@ def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
     return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, "doc_id long, fp binary")
 
 
-def table_plan(n: int, miss: float = 0.03, differ: float = 0.1515) -> tuple[int, int]:
+def table_plan(n: int, miss: float = 0.01, differ: float = 0.1515) -> tuple[int, int]:
     """(bits a key, tables): keys widen with the corpus; tables follow so that a
     pair at similarity 0.8 (each bit differs with chance 0.1515) is missed rarely."""
     width = max(12, int(n).bit_length() - 2)
@@ -352,25 +351,29 @@ def _keys(width: int, tables: int):
 
 
 def _nearest(fp: np.ndarray, tile: int = 512):
-    """Each row's ``NEAREST`` nearest other rows within the loose radius, as index pairs."""
+    """Index pairs within the loose radius: each row with its nearest other row
+    and with the row closest to the bucket's majority bits."""
     n = len(fp)
-    k = min(NEAREST, n - 1)
+    bits = np.unpackbits(np.ascontiguousarray(fp).view(np.uint8).reshape(n, -1), axis=1, bitorder="little")
+    middle = np.packbits(bits.sum(0, dtype=np.int64) * 2 > n, bitorder="little").view("<u8")
+    hub = int(np.bitwise_count(fp ^ middle).sum(1, dtype=np.int64).argmin())
     for s in range(0, n, tile):
         d = np.zeros((min(tile, n - s), n), np.uint16)
         for w in range(WIDE):
             d += np.bitwise_count(fp[s:s + tile, w][:, None] ^ fp[None, :, w])
-        d[np.arange(len(d)), s + np.arange(len(d))] = 64 * WIDE + 1
-        near = np.argpartition(d, k - 1, axis=1)[:, :k]
-        i, j = np.repeat(np.arange(len(d)), k), near.ravel()
+        own = np.arange(len(d))
+        d[own, s + own] = 64 * WIDE + 1
+        near = d.argmin(1)
+        i, j = np.concatenate([own, own]), np.concatenate([near, np.full(len(d), hub)])
         ok = d[i, j] <= LOOSE
         yield s + i[ok], j[ok]
 
 
 def _wide_pairs(batches):
     """Candidate pairs of each bucket within the loose radius: all of a small
-    bucket, each document's nearest of a large one.  A text that is similar to
-    some member of a large bucket is at least as similar to its nearest, so the
-    groups stay connected while the pairs stay linear in the bucket."""
+    bucket; of a large one each document with its nearest and with the most
+    central.  Tables cut the documents differently, so groups stay connected
+    while the pairs stay linear in the bucket."""
     tail = None
 
     for batch in [*batches, None]:
