@@ -59,6 +59,29 @@ def test_near_copies(spark):
     assert sum(i in got for i in want) >= 0.97 * len(want)
 
 
+def test_large_group_of_near_copies_stays_connected(spark):
+    r = random.Random(5)
+    base = [r.choice(VOCAB) for _ in range(150)]
+    rows = []
+    for i in range(500):
+        u = list(base)
+        for _ in range(r.randrange(0, 5)):
+            u[r.randrange(len(u))] = r.choice(VOCAB)
+        rows.append((i, " ".join(u), "en", "s", 0))
+    s = [sets(t) for _, t, *_ in rows]
+    seen, stack = {0}, [0]
+    while stack:
+        a = stack.pop()
+        for b in range(len(rows)):
+            if b not in seen:
+                both = len(s[a] & s[b])
+                if both >= 0.8 * (len(s[a]) + len(s[b]) - both):
+                    seen.add(b)
+                    stack.append(b)
+    got = {x["doc_id"] for x in simhash.near_copies(spark.createDataFrame(rows, SCHEMA)).where("root = 0").collect()} | {0}
+    assert got <= seen and len(got) >= 0.98 * len(seen) > 300
+
+
 def test_rows_without_passages(spark):
     rows = corpus()
     df = spark.createDataFrame(rows, SCHEMA)
