@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import _slices
+from .bpe import _slices, trimmed
 
 FOLDS = 5
 MAX_TRAIN = 10_000
@@ -55,6 +55,7 @@ class Model:
     def __init__(self, max_voters: int = 400, min_docs: int = 4, rounds: int = 30):
         self.max_voters, self.min_docs, self.rounds = max_voters, min_docs, rounds
         self.weights: dict[str, float] = {}
+        self.strong: set[str] = set()
         self.bias, self.voters = -3.0, ["w:" + s for s in SEEDS]
 
     def fit(self, texts: list[str], labels: list[int]) -> Model:
@@ -62,6 +63,7 @@ class Model:
         y = np.array(labels, float)
         if not len(y) or y.min() == y.max():
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
+            self.strong = set(self.weights)
             return self
         seen: Counter = Counter()
         for t in texts:
@@ -157,7 +159,7 @@ class Model:
         return float(1 / (1 + np.exp(-min(max(self.logit(found), -30), 30))))
 
     def logit(self, found) -> float:
-        strong = getattr(self, "strong", set(self.weights))
+        strong = self.strong
         rest = total = 0.0
         n = 0
         for v in found:
@@ -186,6 +188,7 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
+    @trimmed
     def run(batches):
         m = shared.value
         cache: dict[str, tuple] = {}
