@@ -1,8 +1,8 @@
 """Range buckets of equal weight, from a histogram of key cells.
 
-A cell is the next two bytes of the conditioned key after the common prefix.
+A cell is the next one or two bytes of the conditioned key after the common prefix.
 A cell heavier than a bucket becomes a node of its own: its rows' common prefix
-is skipped and the next two bytes cut it further, for those rows only.  What
+is skipped and the next bytes cut it further, for those rows only.  What
 reaches the driver and is broadcast is the cell map, whose size follows the
 number of buckets and not the row count.  The map also gives each bucket's
 global offset, so positions need no further pass.
@@ -17,8 +17,12 @@ from pyspark.sql import functions as F
 
 from ..functions.keys import Spec, condition
 
-CELL = 4  # hex digits a level
-LEVELS = 8
+LEVELS = 12
+
+
+def cell_digits(buckets: int) -> int:
+    """Hex digits a level: one byte gives few buckets enough cells, two bytes serve many."""
+    return 2 if buckets <= 32 else 4
 
 
 @dataclass
@@ -27,6 +31,7 @@ class CellMap:
     levels: list[list[tuple]]  # per level: (node, cell, bucket or None, child node or None, hex digits to skip in the child)
     offsets: list[int]
     counts: list[int] = field(default_factory=list)
+    digits: int = 4
 
     @property
     def buckets(self) -> int:
@@ -40,12 +45,12 @@ def _common(a: str, b: str) -> int:
     return n - n % 2
 
 
-def _walk(df: DataFrame, levels: list[list[tuple]], skip: int) -> DataFrame:
+def _walk(df: DataFrame, levels: list[list[tuple]], skip: int, digits: int) -> DataFrame:
     """``df`` with ``_h``: adds ``_node`` and ``_at`` (where rows stand after the known levels) and ``_bucket``."""
     out = df.withColumns({"_node": F.lit(0), "_at": F.lit(skip), "_bucket": F.lit(None).cast("int")})
     for rows in levels:
         side = F.broadcast(df.sparkSession.createDataFrame(rows, "_n int, _c string, _b int, _child int, _skip int"))
-        out = out.join(side, (F.col("_node") == F.col("_n")) & (F.substring(F.col("_h"), F.col("_at") + 1, F.lit(CELL)) == F.col("_c")), "left")
+        out = out.join(side, (F.col("_node") == F.col("_n")) & (F.substring(F.col("_h"), F.col("_at") + 1, F.lit(digits)) == F.col("_c")), "left")
         out = out.withColumns({"_bucket": F.coalesce("_bucket", "_b"), "_node": F.coalesce("_child", F.lit(-1)), "_at": F.coalesce("_skip", "_at")}).drop("_n", "_c", "_b", "_child", "_skip")
     return out
 
@@ -59,11 +64,13 @@ def compute(df: DataFrame, key: str, buckets: int) -> CellMap:
     skip, weight = _common(ends["a"], ends["b"]), max(1, ends["n"] / buckets)
     tree: dict[int, dict[str, tuple[int, int | None, int]]] = {}
     known: list[list[tuple]] = []
-    fresh = 1
+    fresh, digits = 1, cell_digits(buckets)
     for level in range(LEVELS):
-        at = _walk(h, known, skip).where(F.col("_node") >= 0) if known else h.withColumns({"_node": F.lit(0), "_at": F.lit(skip)})
-        cell = F.substring(F.col("_h"), F.col("_at") + 1, F.lit(CELL))
-        found = at.groupBy("_node", cell.alias("c")).agg(F.count("*").alias("n"), F.min("_h").alias("a"), F.max("_h").alias("b")).collect()
+        at = _walk(h, known, skip, digits).where(F.col("_node") >= 0) if known else h.withColumns({"_node": F.lit(0), "_at": F.lit(skip)})
+        cell = F.substring(F.col("_h"), F.col("_at") + 1, F.lit(digits))
+        found = at.groupBy("_node", cell.alias("c")).agg(F.count("*").alias("n"), F.min("_h").alias("a"), F.max("_h").alias("b"))
+        heavy = lambda c: F.when(F.col("n") > weight, F.col(c)).alias(c)
+        found = found.select("_node", "c", "n", heavy("a"), heavy("b")).collect()
         rows, more = [], False
         for r in found:
             child, inner = None, None
@@ -96,7 +103,7 @@ def compute(df: DataFrame, key: str, buckets: int) -> CellMap:
 
     visit(0)
     levels = [[(n, c, bucket_of.get((n, c)), child, inner) for n, c, _, child, inner in rows] for rows in known]
-    return CellMap(skip, levels, offsets, counts)
+    return CellMap(skip, levels, offsets, counts, digits)
 
 
 def plan(df: DataFrame, s: Spec, buckets: int) -> tuple[CellMap, Spec]:
@@ -124,7 +131,7 @@ def assign(df: DataFrame, key: str, cells: CellMap) -> DataFrame:
     to bucket 0, so a join's other side may hold any keys."""
     if not cells.levels:
         return df.withColumn("bucket", F.lit(0))
-    out = _walk(df.withColumn("_h", F.hex(key)), cells.levels, cells.skip)
+    out = _walk(df.withColumn("_h", F.hex(key)), cells.levels, cells.skip, cells.digits)
     return out.withColumn("bucket", F.coalesce("_bucket", F.lit(0))).drop("_h", "_node", "_at", "_bucket")
 
 

@@ -105,5 +105,5 @@ def report(spark: SparkSession, n: int) -> dict:
     path = stored_records(spark, n)
     elapsed(spark, path)  # JVM warm-up
     runs = [elapsed(spark, path, c) for c in ("purpose_built", "stock")]
-    return {"metric": "million_record_benchmark", "value": runs[0]["total_s"], "unit": "sec", "rows": n, "categories": runs, "layouts": layouts(), "io": io_rates(spark, n),
-            "fixed_time_10s": fixed_time(spark, 10.0, first=200_000, rounds=2)}
+    return {"metric": "million_record_benchmark", "value": runs[0]["total_s"], "unit": "sec", "rows": n, "categories": runs, "layouts": layouts(30_000), "io": io_rates(spark, n),
+            "fixed_time_10s": fixed_time(spark, 10.0, first=200_000, rounds=2, most=6_400_000)}
