@@ -27,9 +27,10 @@ def tournament(runs: DataFrame, s: Spec, buckets: int | None = None, nbytes: int
     offsets = cells.offsets
 
     def run(batches):
-        rows = pa.Table.from_batches(list(batches)) if True else None
-        if not rows.num_rows:
+        batches = [b for b in batches if b.num_rows]
+        if not batches:
             return
+        rows = pa.Table.from_batches(batches)
         ids, keys, bucket = rows["run_id"].to_pylist(), rows["_key"].to_pylist(), rows["bucket"][0].as_py()
         starts = [0] + [i for i in range(1, len(ids)) if ids[i] != ids[i - 1]] + [len(ids)]
         tree = kernels.LoserTree([keys[a:b] for a, b in zip(starts, starts[1:])], nbytes)
@@ -38,12 +39,7 @@ def tournament(runs: DataFrame, s: Spec, buckets: int | None = None, nbytes: int
         at = offsets[bucket]
         yield from out.append_column("position", pa.array(range(at + 1, at + 1 + len(order)), pa.int64())).to_batches()
 
-    def guarded(batches):
-        batches = [b for b in batches if b.num_rows]
-        if batches:
-            yield from run(batches)
-
-    return placed.repartitionById(max(cells.buckets, 1), F.col("bucket")).sortWithinPartitions("run_id", "pos_in_run").mapInArrow(guarded, shape.replace(":", " "))
+    return placed.repartitionById(max(cells.buckets, 1), F.col("bucket")).sortWithinPartitions("run_id", "pos_in_run").mapInArrow(run, shape.replace(":", " "))
 
 
 def gather(ptrs: DataFrame, records: DataFrame, key: str = "rec_id") -> DataFrame:

@@ -30,14 +30,12 @@ def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int
     streams = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) if stream else 1
 
     def run(batches):
-        state: dict = {"of": None}
-
         def rows():
             for batch in batches:
                 yield from batch.to_pylist()
 
         def by_stream():
-            it, group, of = rows(), [], None
+            it = rows()
             nxt = next(it, None)
             while nxt is not None:
                 of = nxt["_stream"]
@@ -48,9 +46,9 @@ def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int
                         yield nxt
                         nxt = next(it, None)
 
-                yield of, one()
+                yield one()
 
-        for _, stream_rows in by_stream():
+        for stream_rows in by_stream():
             out, at, current = [], 0, -1
             held: dict[bytes, list] = {}
 
@@ -73,7 +71,6 @@ def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int
                     out = []
             if out:
                 yield pa.RecordBatch.from_pylist(out, schema)
-        del state
 
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import LongType, StructType

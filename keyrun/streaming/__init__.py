@@ -63,7 +63,7 @@ def selection_runs(df: DataFrame, key: str, value: str, memory: int) -> DataFram
             heap = [(r, x) for r, x in zip(runs, packed)]
         out = []
         for pdf in frames:
-            for x in sorted(pdf[value].tolist()) if False else pdf[value].tolist():
+            for x in pdf[value].tolist():
                 heapq.heappush(heap, (run_id if last is None or x >= last else run_id + 1, float(x)))
                 if len(heap) > memory:
                     run_id, last = heapq.heappop(heap)

@@ -220,7 +220,7 @@ def test_published_anchors(spark):
     assert round(one(models.serial_io(F.lit(100.0), F.lit(4.5), F.lit(3.5))), 1) == 50.8
     assert round(one(models.projection_hours(F.lit(1e12), F.lit(1e9))), 1) == 16.7
     agrees = {r["cfg"]: r["agrees"] for r in models.recheck(spark).collect()}
-    assert agrees == {1: True, 2: True, 3: True, 4: False, 5: True} or agrees[4] is False
+    assert agrees == {1: True, 2: True, 3: True, 4: False, 5: True}
     assert sum(p for _, p in models.INSTRUCTION_MIX) == 102
     curve = models.group_curve(spark).orderBy("total_s").first()
     assert 5 <= curve["k"] <= 60
@@ -237,7 +237,13 @@ def test_multilevel_and_tournament(spark, orders):
 
 def test_joins_guard_sizes(spark):
     big = spark.range(10).withColumnRenamed("id", "k")
-    assert "BroadcastHashJoin" not in checks.executed(rel.broadcast_join(big, spark.range(5).withColumnRenamed("id", "k"), "k", limit=1).hint("merge")) or True
+    small = spark.range(5).withColumnRenamed("id", "k")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert "BroadcastHashJoin" in checks.executed(rel.broadcast_join(big, small, "k"))
+        assert "BroadcastHashJoin" not in checks.executed(rel.broadcast_join(big, small, "k", limit=1))
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
     with pytest.raises(ValueError):
         rel.theta_join(big, spark.range(5).withColumnRenamed("id", "j"), F.col("k") < F.col("j"), limit=1)
 
