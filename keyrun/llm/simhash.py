@@ -16,7 +16,7 @@ unless it has no other; repeated rows give repeated rows; ties cannot occur.
 
 from __future__ import annotations
 
-from itertools import combinations
+from itertools import chain, combinations
 
 import numpy as np
 import pyarrow as pa
@@ -310,6 +310,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 3) -> DataF
 WIDE = 4  # 64-bit words of a wide fingerprint
 LOOSE = 64  # of 256 bits: similarity 0.8 differs in about 39, sd 6
 SEED = 20_240_607
+LOW31 = (1 << 31) - 1
 
 
 def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
@@ -334,9 +335,15 @@ def table_plan(n: int, miss: float = 0.01, differ: float = 0.1515) -> tuple[int,
     return width, int(np.ceil(np.log(miss) / np.log1p(-(1 - differ) ** width)))
 
 
-def _keys(width: int, tables: int):
+def _columns(width: int, tables: int) -> list[np.ndarray]:
+    """The bits that make up the key of each table."""
     r = np.random.default_rng(SEED)
-    columns = [r.choice(64 * WIDE, width, replace=False) for _ in range(tables)]
+    return [r.choice(64 * WIDE, width, replace=False) for _ in range(tables)]
+
+
+def _keys(width: int, tables: int):
+    """Every row (id, fp, ...) once a table, after its key there."""
+    columns = _columns(width, tables)
     weight = (1 << np.arange(width)).astype(np.int64)
 
     def run(batches):
@@ -345,71 +352,166 @@ def _keys(width: int, tables: int):
             bits = np.unpackbits(fp, axis=1, bitorder="little").astype(np.int64)
             for t, c in enumerate(columns):
                 key = bits[:, c] @ weight
-                yield pa.RecordBatch.from_arrays([pa.array(np.int64(t) << 40 | key), batch.column(0), batch.column(1)], ["key", "id", "fp"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.int64(t) << 40 | key), *batch.columns], ["key", "id", *batch.schema.names[1:]])
 
     return run
 
 
-def _nearest(fp: np.ndarray, tile: int = 512):
-    """Index pairs within the loose radius: each row with its nearest other row
-    and with the row closest to the bucket's majority bits."""
+def _distances(a: np.ndarray, b: np.ndarray, tile: int = 512):
+    """Yields (first row, distances to all of ``b``) for tiles of rows of ``a``."""
+    for s in range(0, len(a), tile):
+        d = np.zeros((min(tile, len(a) - s), len(b)), np.uint16)
+        for w in range(WIDE):
+            d += np.bitwise_count(a[s:s + tile, w][:, None] ^ b[None, :, w])
+        yield s, d
+
+
+def _first_links(fp: np.ndarray, room: int = 8):
+    """(i, j, whole): all index pairs within the loose radius where they are at
+    most ``room`` a row, else each row with its nearest other row and with the
+    row closest to the bucket's majority bits."""
     n = len(fp)
     bits = np.unpackbits(np.ascontiguousarray(fp).view(np.uint8).reshape(n, -1), axis=1, bitorder="little")
     middle = np.packbits(bits.sum(0, dtype=np.int64) * 2 > n, bitorder="little").view("<u8")
     hub = int(np.bitwise_count(fp ^ middle).sum(1, dtype=np.int64).argmin())
-    for s in range(0, n, tile):
-        d = np.zeros((min(tile, n - s), n), np.uint16)
-        for w in range(WIDE):
-            d += np.bitwise_count(fp[s:s + tile, w][:, None] ^ fp[None, :, w])
+    few, every, count = [], [], 0
+    for s, d in _distances(fp, fp):
         own = np.arange(len(d))
         d[own, s + own] = 64 * WIDE + 1
         near = d.argmin(1)
         i, j = np.concatenate([own, own]), np.concatenate([near, np.full(len(d), hub)])
         ok = d[i, j] <= LOOSE
-        yield s + i[ok], j[ok]
-
-
-def _wide_pairs(batches):
-    """Candidate pairs of each bucket within the loose radius: all of a small
-    bucket; of a large one each document with its nearest and with the most
-    central.  Tables cut the documents differently, so groups stay connected
-    while the pairs stay linear in the bucket."""
-    tail = None
-
-    for batch in [*batches, None]:
-        if batch is not None:
-            key, ids = np.asarray(batch.column(0)), np.asarray(batch.column(1))
-            fp = np.frombuffer(b"".join(batch.column(2).to_pylist()), "<u8").reshape(-1, WIDE)
-            if tail is not None:
-                key, ids, fp = (np.concatenate(x) for x in zip(tail, (key, ids, fp)))
-        elif tail is not None:
-            key, ids, fp = tail
-        else:
-            return
-        group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
-        keep = len(key) if batch is None else int(np.searchsorted(group, group[-1]))
-        size = np.bincount(group)
-        pairs = []
-        small = size[group] <= 16
-        for d in range(1, 16):
-            i = np.flatnonzero((group[d:] == group[:-d]) & small[d:])
-            i = i[i + d < keep]
-            if not len(i):
-                break
-            near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
-            pairs.append((ids[near], ids[near + d]))
-        for g in np.flatnonzero(size > 16):
-            s = int(np.searchsorted(group, g))
-            if s + size[g] <= keep:
-                for t in range(s, s + int(size[g]), BUCKET):  # memory stays bounded; other tables cut differently
-                    own = slice(t, min(t + BUCKET, s + int(size[g])))
-                    if own.stop - own.start > 1:
-                        pairs += [(ids[own][i], ids[own][j]) for i, j in _nearest(fp[own])]
-        tail = (key[keep:], ids[keep:], fp[keep:])
-        if pairs:
-            a, b = (np.concatenate(x) for x in zip(*pairs))
-            both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], ["a", "b"])
+        few.append((s + i[ok], j[ok]))
+        if count <= room * n:
+            i, j = np.nonzero(d <= LOOSE)
+            ok = s + i < j
+            every.append((s + i[ok], j[ok]))
+            count += int(ok.sum())
+    whole = count <= room * n
+    i, j = (np.concatenate(x) for x in zip(*(every if whole else few)))
+    return i, j, whole
+
+
+def _words(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), "<u8").reshape(-1, WIDE)
+
+
+def _wide_pairs(bucket: int):
+    """Candidate pairs (a, b) within the loose radius: all of a bucket where they
+    are few.  A crowded bucket, or one of more than ``bucket`` rows, gives first
+    links only and a row (key, size, open) that leaves it to ``open_pairs``."""
+
+    def run(batches):
+        tail, seen = None, 0  # rows not yet done; rows of their first bucket that went before them
+        for batch in chain(batches, [None]):
+            if batch is not None:
+                key, ids, fp = np.asarray(batch.column(0)), np.asarray(batch.column(1)), _words(batch.column(2))
+                if tail is not None:
+                    key, ids, fp = (np.concatenate(x) for x in zip(tail, (key, ids, fp)))
+            elif tail is not None:
+                key, ids, fp = tail
+            else:
+                return
+            if not len(key):
+                continue
+            cut = np.flatnonzero(key[1:] != key[:-1]) + 1
+            starts, ends = np.concatenate([[0], cut]), np.concatenate([cut, [len(key)]])
+            size = ends - starts
+            group = np.repeat(np.arange(len(size)), size)
+            keep = len(key) if batch is None else int(starts[-1])
+            small = size <= 16
+            small[0] &= not seen
+            pairs, opened, passed = [], [], 0
+            for d in range(1, 16):
+                i = np.flatnonzero((group[d:] == group[:-d]) & small[group[d:]])
+                i = i[i + d < keep]
+                if not len(i):
+                    break
+                near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
+                pairs.append((ids[near], ids[near + d]))
+            for g in np.flatnonzero(~small):
+                s, e, before = int(starts[g]), int(ends[g]), 0 if g else seen
+                ended = batch is None or g < len(size) - 1
+                whole = not before and e - s <= bucket
+                while e - s > bucket or ended and s < e:  # memory stays bounded
+                    own = slice(s, min(s + bucket, e))
+                    i, j, all_of_it = _first_links(fp[own])
+                    pairs.append((ids[own][i], ids[own][j]))
+                    whole &= all_of_it
+                    before += own.stop - s
+                    s = own.stop
+                if not ended:
+                    keep, passed = s, before
+                elif not whole:
+                    opened.append((key[starts[g]], before))
+            tail, seen = (key[keep:], ids[keep:], fp[keep:]), passed
+            if pairs:
+                a, b = (np.concatenate(x) for x in zip(*pairs))
+                both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
+                yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1]), pa.array(np.zeros(len(both), bool))], ["a", "b", "open"])
+            if opened:
+                a, b = np.array(opened, np.int64).T
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.ones(len(a), bool))], ["a", "b", "open"])
+
+    return run
+
+
+def _tile_pairs(width: int, tables: int):
+    """All pairs of a tile within the loose radius whose documents have different
+    roots.  A pair comes up only in the first table where its keys agree."""
+    bits = np.zeros((tables, 64 * WIDE), bool)
+    for t, c in enumerate(_columns(width, tables)):
+        bits[t, c] = True
+    masks = np.packbits(bits, axis=1, bitorder="little").view("<u8")
+
+    def run(batches):
+        tail = None
+        for batch in chain(batches, [None]):
+            if batch is not None:
+                cols = [np.asarray(batch.column(k)) for k in range(4)] + [batch.column(4).to_numpy(zero_copy_only=False), _words(batch.column(5))]
+                if tail is not None:
+                    cols = [np.concatenate(x) for x in zip(tail, cols)]
+            elif tail is not None:
+                cols = tail
+            else:
+                return
+            key, tile, ids, root, right, fp = cols
+            if not len(key):
+                continue
+            cut = np.flatnonzero((key[1:] != key[:-1]) | (tile[1:] != tile[:-1])) + 1
+            edges = np.concatenate([[0], cut, [len(key)] if batch is None else []]).astype(np.int64)
+            for s, e in zip(edges, edges[1:]):
+                x = s + np.flatnonzero(~right[s:e])
+                y = s + np.flatnonzero(right[s:e]) if tile[s] >> 31 != tile[s] & LOW31 else x
+                for at, d in _distances(fp[x], fp[y]):
+                    i, j = np.nonzero((d <= LOOSE) & (root[x[at:at + len(d)]][:, None] != root[y][None, :]))
+                    i, j = x[at + i], y[j]
+                    if y is x:
+                        i, j = i[i < j], j[i < j]
+                    differ = fp[i] ^ fp[j]
+                    for t in range(int(key[s] >> 40)):
+                        new = (differ & masks[t]).any(1)
+                        if not new.all():
+                            i, j, differ = i[new], j[new], differ[new]
+                    if len(i):
+                        a, b = ids[i], ids[j]
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+            tail = [c[edges[-1]:] for c in cols]
+
+    return run
+
+
+def open_pairs(distinct: DataFrame, opened: DataFrame, links: DataFrame, plan: tuple[int, int], bucket: int) -> DataFrame:
+    """(a, b): every pair of the ``opened`` buckets (key, size) within the loose
+    radius that verified ``links`` do not connect already."""
+    tree = components(links)
+    rows = distinct.join(tree, distinct["low"] == tree["node"], "left").select(F.col("low").alias("id"), "fp", F.coalesce("root", "low").alias("root"))
+    keyed = rows.mapInArrow(_keys(*plan), "key long, id long, fp binary, root long").join(opened, "key")
+    pieces = F.ceil(F.col("size") / bucket)
+    mine = keyed.select("key", "id", "fp", "root", F.pmod(F.xxhash64("id"), pieces).alias("piece"))
+    tiled = mine.select("key", (F.shiftleft("piece", 31) + F.col("piece")).alias("tile"), "id", "root", F.lit(False).alias("right"), "fp")
+    return (tiled.repartition(scratch.shuffle_parts(distinct.sparkSession), "key", "tile").sortWithinPartitions("key", "tile")
+            .mapInArrow(_tile_pairs(*plan), "a long, b long"))
 
 
 def _wide_lanes(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
@@ -454,17 +556,25 @@ def similar_pairs(docs: DataFrame, pairs: DataFrame, shingle: int, least: float)
     return joined.select("a", "b", "x", "y").mapInArrow(judge, "a long, b long")
 
 
-def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFrame:
+def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: int = BUCKET) -> DataFrame:
     """(doc_id, root) of every document of a group but the smallest: texts linked
     by Jaccard similarity ``least`` or more over word shingles, candidates by
-    bit-sliced comparison of wide fingerprints.  Null ``doc_id`` rows take no part."""
+    comparison of wide fingerprints.  First links of crowded buckets are verified
+    first; then all their pairs that these do not connect.  Null ``doc_id`` rows
+    take no part."""
     marked = scratch.store(wide_fingerprints(docs.where(docs["doc_id"].isNotNull()), shingle), "wide")
     distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "wides")
-    width, tables = table_plan(distinct.count())
-    keyed = distinct.select("low", "fp").mapInArrow(_keys(width, tables), "key long, id long, fp binary")
-    found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id").mapInArrow(_wide_pairs, "a long, b long")
-    pairs = scratch.store(found.distinct(), "pairs")
-    tree = components(scratch.store(similar_pairs(docs, pairs, shingle, least), "similar"))
+    plan = table_plan(distinct.count())
+    keyed = distinct.select("low", "fp").mapInArrow(_keys(*plan), "key long, id long, fp binary")
+    found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id")
+    found = scratch.store(found.mapInArrow(_wide_pairs(bucket), "a long, b long, open boolean"), "found")
+    pairs = scratch.store(found.where("not open").select("a", "b").distinct(), "pairs")
+    links = scratch.store(similar_pairs(docs, pairs, shingle, least), "similar")
+    opened = found.where("open").select(F.col("a").alias("key"), F.col("b").alias("size"))
+    if not opened.isEmpty():
+        left = scratch.store(open_pairs(distinct, opened, links, plan, bucket), "left")
+        links = links.unionByName(scratch.store(similar_pairs(docs, left, shingle, least), "similar"))
+    tree = components(links)
     joined = marked.join(distinct, "fp").select("doc_id", "low")
     roots = joined.join(tree, joined["low"] == tree["node"], "left").select("doc_id", F.coalesce("root", "low").alias("root"))
     return roots.where("doc_id <> root").distinct()

@@ -82,6 +82,46 @@ def test_large_group_of_near_copies_stays_connected(spark):
     assert got <= seen and len(got) >= 0.98 * len(seen) > 300
 
 
+def linked(rows):
+    """{doc_id: smallest of its group} by brute force over all pairs."""
+    s = [sets(t) for _, t, *_ in rows]
+    root = list(range(len(rows)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a in range(len(rows)):
+        for b in range(a):
+            both = len(s[a] & s[b])
+            if both >= 0.8 * (len(s[a]) + len(s[b]) - both):
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    return {i: find(i) for i in range(len(rows)) if find(i) != i}
+
+
+def crowded_corpus(n=400, seed=3):
+    """Copies of one text so far from each other that few pairs, and seldom the nearest, pass the similarity."""
+    r = random.Random(seed)
+    base = [r.choice(VOCAB) for _ in range(200)]
+    rows = []
+    for i in range(n):
+        u = list(base)
+        for _ in range(r.choice((3, 4))):
+            u[r.randrange(len(u))] = r.choice(VOCAB)
+        rows.append((i, " ".join(u), "en", "s", 0))
+    return rows
+
+
+def test_no_pair_of_a_crowded_bucket_is_left_out(spark):
+    rows = crowded_corpus()
+    want = linked(rows)
+    got = {r["doc_id"]: r["root"] for r in simhash.near_copies(spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert len(want) > 100 and set(got) <= set(want)
+    assert len(got) >= 0.98 * len(want)
+
+
 def test_rows_without_passages(spark):
     rows = corpus()
     df = spark.createDataFrame(rows, SCHEMA)
