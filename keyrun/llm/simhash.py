@@ -503,13 +503,16 @@ def _tile_pairs(width: int, tables: int):
 
 def open_pairs(distinct: DataFrame, opened: DataFrame, links: DataFrame, plan: tuple[int, int], bucket: int) -> DataFrame:
     """(a, b): every pair of the ``opened`` buckets (key, size) within the loose
-    radius that verified ``links`` do not connect already."""
+    radius that verified ``links`` do not connect already.  A bucket is cut into
+    pieces of about ``bucket`` rows and each two of them meet in a tile of its own."""
     tree = components(links)
     rows = distinct.join(tree, distinct["low"] == tree["node"], "left").select(F.col("low").alias("id"), "fp", F.coalesce("root", "low").alias("root"))
     keyed = rows.mapInArrow(_keys(*plan), "key long, id long, fp binary, root long").join(opened, "key")
     pieces = F.ceil(F.col("size") / bucket)
-    mine = keyed.select("key", "id", "fp", "root", F.pmod(F.xxhash64("id"), pieces).alias("piece"))
-    tiled = mine.select("key", (F.shiftleft("piece", 31) + F.col("piece")).alias("tile"), "id", "root", F.lit(False).alias("right"), "fp")
+    mine = keyed.select("key", "id", "fp", "root", "size", F.pmod(F.xxhash64("id"), pieces).alias("piece"))
+    tiled = mine.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), pieces - 1))).select(
+        "key", (F.shiftleft(F.least("piece", "other"), 31) + F.greatest("piece", "other")).alias("tile"), "id", "root",
+        (F.col("piece") > F.col("other")).alias("right"), "fp")
     return (tiled.repartition(scratch.shuffle_parts(distinct.sparkSession), "key", "tile").sortWithinPartitions("key", "tile")
             .mapInArrow(_tile_pairs(*plan), "a long, b long"))
 

@@ -122,6 +122,19 @@ def test_no_pair_of_a_crowded_bucket_is_left_out(spark):
     assert len(got) >= 0.98 * len(want)
 
 
+def test_distant_ids_of_a_large_bucket_meet(spark):
+    rows = [(i, *x) for i, (_, *x) in enumerate(crowded_corpus())]
+    half = len(rows) // 2
+    r = random.Random(8)
+    for k in range(0, half, 4):  # a near copy far away in the order of ids
+        u = rows[k][1].split()
+        u[r.randrange(len(u))] = r.choice(VOCAB)
+        rows[half + k] = (half + k, " ".join(u), "en", "s", 0)
+    want = linked(rows)
+    got = {x["doc_id"]: x["root"] for x in simhash.near_copies(spark.createDataFrame(rows, SCHEMA), bucket=32).collect()}
+    assert set(got) <= set(want) and len(got) >= 0.98 * len(want)
+
+
 def test_rows_without_passages(spark):
     rows = corpus()
     df = spark.createDataFrame(rows, SCHEMA)
