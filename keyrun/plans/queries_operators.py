@@ -98,6 +98,13 @@ def w14_scan_copy(spark, d):
     return spark.read.schema("l_orderkey long, l_linenumber int, l_returnflag string").parquet(path).groupBy("l_orderkey", "l_linenumber", "l_returnflag").agg(F.count("*").alias("n"))
 
 
+@query("select l_orderkey, l_linenumber, l_returnflag, count(*) as n from lineitem group by all")
+def w14_scan_copy_whole(spark, d):
+    path = folder(spark, "copy")
+    load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", "l_returnflag").write.parquet(path)
+    return spark.read.schema("l_orderkey long, l_linenumber int, l_returnflag string").parquet(path).groupBy("l_orderkey", "l_linenumber", "l_returnflag").agg(F.count("*").alias("n"))
+
+
 @query("""select c_custkey, (round(c_acctbal * 100)::bigint - coalesce(sum(round(o_totalprice * 100)::bigint), 0))::bigint as cents
           from customer left join orders on o_custkey = c_custkey group by c_custkey, c_acctbal""")
 def w15_balance_batch(spark, d):
@@ -153,6 +160,11 @@ def op_project_expr(spark, d):
     return load(spark, d, "lineitem").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), (_cents("l_extendedprice") * (100 - _cents("l_discount"))).alias("net_e4"))
 
 
+@query("select l_orderkey, l_linenumber, l_quantity * 2 as doubled, (round(l_extendedprice * 100)::bigint * (100 - round(l_discount * 100)::bigint))::bigint as net_e4 from lineitem")
+def op_project_expr_whole(spark, d):
+    return load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), (_cents("l_extendedprice") * (100 - _cents("l_discount"))).alias("net_e4"))
+
+
 @query("select count(*) as n, sum(round(l_extendedprice * 100)::bigint)::bigint as cents from lineitem where l_quantity between 10 and 20 and l_shipdate < timestamp '1995-01-01'")
 def op_filter_range(spark, d):
     f = load(spark, d, "lineitem").where("l_quantity between 10 and 20 and l_shipdate < timestamp_ntz '1995-01-01'")
@@ -241,6 +253,13 @@ def join_range(spark, d):
     return rel.range_join(load(spark, d, "orders"), i, "o_custkey", "lo", "hi", 500).select("o_orderkey", "lo")
 
 
+@query("""select o_orderkey, lo from orders join (select i * 700 as lo, i * 700 + 1000 as hi from (select unnest(range(0, (select max(o_custkey) // 700 + 1 from orders))) as i)) on o_custkey >= lo and o_custkey < hi""")
+def join_range_whole(spark, d):
+    orders = load(spark, d, "orders")
+    i = orders.agg(F.max("o_custkey").alias("most")).select(F.explode(F.sequence(F.lit(0).cast("long"), F.floor(F.col("most") / 700))).alias("id"))
+    return rel.range_join(orders, i.select((F.col("id") * 700).alias("lo"), (F.col("id") * 700 + 1000).alias("hi")), "o_custkey", "lo", "hi", 500).select("o_orderkey", "lo")
+
+
 @query("""select a.event_id as a_id, b.event_id as b_id from events a join events b on a.user_id = b.user_id and b.event_id > a.event_id and b.event_id <= a.event_id + 200""")
 def join_interval(spark, d):
     e = load(spark, d, "events")
@@ -410,6 +429,12 @@ def _set(name: str, sql: str, method: str) -> None:
         b = load(spark, d, "customer").where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k"))
         return a.union(b).distinct() if method == "union" else getattr(a, method)(b)
 
+    @query(f"select o_custkey as k from orders {sql} select c_custkey from customer", f"set_{name}_whole")
+    def whole(spark, d):
+        a = load(spark, d, "orders").select(F.col("o_custkey").alias("k"))
+        b = load(spark, d, "customer").select(F.col("c_custkey").alias("k"))
+        return a.union(b).distinct() if method == "union" else getattr(a, method)(b)
+
 
 for _n, _s, _m in (("union", "union", "union"), ("union_all", "union all", "unionAll"), ("intersect", "intersect", "intersect"), ("intersect_all", "intersect all", "intersectAll"),
                    ("except", "except", "subtract"), ("except_all", "except all", "exceptAll")):
@@ -443,6 +468,11 @@ def fn_math(spark, d):
     return load(spark, d, "lineitem").where("l_orderkey < 800").select("l_orderkey", "l_linenumber", F.round(F.sqrt("l_quantity"), 6).alias("s"), F.round(F.log2("l_quantity"), 6).alias("g"), F.pow("l_quantity", F.lit(2)).alias("p"), F.pmod("l_orderkey", F.lit(7)).alias("m"))
 
 
+@query("select l_orderkey, l_linenumber, round(sqrt(l_quantity), 6) as s, round(log2(l_quantity), 6) as g, pow(l_quantity, 2) as p, (l_orderkey % 7)::bigint as m from lineitem")
+def fn_math_whole(spark, d):
+    return load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(F.sqrt("l_quantity"), 6).alias("s"), F.round(F.log2("l_quantity"), 6).alias("g"), F.pow("l_quantity", F.lit(2)).alias("p"), F.pmod("l_orderkey", F.lit(7)).alias("m"))
+
+
 @query("select o_orderkey, o_orderkey & 255 as a, o_orderkey | 1024 as b, xor(o_orderkey, 4095)::bigint as x, (o_orderkey << 3)::bigint as l, (o_orderkey >> 2)::bigint as r from orders")
 def fn_bits(spark, d):
     k = F.col("o_orderkey")
