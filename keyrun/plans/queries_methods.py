@@ -134,6 +134,12 @@ def k5_condition_string(spark, d):
     return df.select(F.col("doc_id").alias("id"), keys.key_hex(df, spec("head")).alias("ckey_hex"))
 
 
+@query("select doc_id as id, '01' || hex(encode(text)) || '0000' as ckey_hex from documents")
+def k5_condition_string_whole(spark, d):
+    df = load(spark, d, "documents")
+    return df.select(F.col("doc_id").alias("id"), keys.key_hex(df, spec("text")).alias("ckey_hex"))
+
+
 @query(f"select o_orderkey as id, '01' || translate({_flip('o_orderkey')}, '0123456789ABCDEF', 'FEDCBA9876543210') as ckey_hex from orders")
 def k5_condition_desc(spark, d):
     df = load(spark, d, "orders")

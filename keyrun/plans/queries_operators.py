@@ -128,10 +128,10 @@ def w18_clustered_lookup(spark, d):
 
 # ---- generality: one sort a table ------------------------------------------
 
-def _general(table: str, select: list[str], s: list[Key], order: str, expr: dict | None = None, sql: dict | None = None) -> None:
+def _general(table: str, select: list[str], s: list[Key], order: str, expr: dict | None = None, sql: dict | None = None, suffix: str = "") -> None:
     cols = ", ".join(f"{(sql or {}).get(c, c)} as {c}" for c in select)
 
-    @query(f"with t as (select {cols} from {table}) select *, row_number() over (order by {order}) as position from t", f"w19_sort_{table}")
+    @query(f"with t as (select {cols} from {table}) select *, row_number() over (order by {order}) as position from t", f"w19_sort_{table}{suffix}")
     def one(spark, d):
         df = load(spark, d, table)
         df = df.select(*[(expr[c]() if c in (expr or {}) else F.col(c)).alias(c) for c in select])
@@ -150,6 +150,8 @@ _general("nation", ["n_nationkey", "n_name"], spec("n_name", "n_nationkey"), "n_
 _general("region", ["r_regionkey", "r_name"], spec("-r_name"), "r_name desc")
 _general("documents", ["doc_id", "lang", "head"], [Key("lang", nulls="last"), Key("head", desc=True), Key("doc_id")], "lang nulls last, head desc, doc_id",
          {"lang": lambda: F.nullif(F.col("lang"), F.lit("de")), "head": lambda: F.substring("text", 1, 20)}, {"lang": "nullif(lang, 'de')", "head": "substr(text, 1, 20)"})
+_general("documents", ["doc_id", "lang", "text"], [Key("lang", nulls="last"), Key("text", desc=True), Key("doc_id")], "lang nulls last, text desc, doc_id",
+         {"lang": lambda: F.nullif(F.col("lang"), F.lit("de"))}, {"lang": "nullif(lang, 'de')"}, "_whole")
 _general("embeddings", ["vec_id", "first"], [Key("first"), Key("vec_id")], "first, vec_id", {"first": lambda: F.element_at("embedding", 1).cast("double")}, {"first": "embedding[1]::double"})
 
 
@@ -453,6 +455,11 @@ def fn_bytes(spark, d):
     return load(spark, d, "documents").select("doc_id", F.hex(F.encode(F.substring("text", 1, 10), "UTF-8")).alias("h"), F.octet_length("text").alias("bytes"), F.md5("text").alias("m"))
 
 
+@query("select doc_id, hex(encode(text)) as h, strlen(text)::int as bytes, md5(text) as m from documents")
+def fn_bytes_whole(spark, d):
+    return load(spark, d, "documents").select("doc_id", F.hex(F.encode("text", "UTF-8")).alias("h"), F.octet_length("text").alias("bytes"), F.md5("text").alias("m"))
+
+
 @query("select page_id, regexp_extract(url, '^https?://([^/]+)', 1) as host, regexp_replace(url, '[0-9]+', '#', 'g') as shape from pages")
 def fn_regexp(spark, d):
     return load(spark, d, "pages").select("page_id", F.regexp_extract("url", "^https?://([^/]+)", 1).alias("host"), F.regexp_replace("url", "[0-9]+", "#").alias("shape"))
