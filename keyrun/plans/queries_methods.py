@@ -163,9 +163,14 @@ def udf_condition_double(spark, d):
     v = h.groupBy("l_extendedprice", "ckey").agg(F.count("*").alias("n"))
     from pyspark.sql import Window
 
-    w = Window.partitionBy(F.floor(F.col("l_extendedprice") / 1000)).orderBy("l_extendedprice")
+    v = v.withColumn("slice", F.floor(F.col("l_extendedprice") / 1000))
+    w = Window.partitionBy("slice").orderBy("l_extendedprice")
     bad = (F.lag("ckey").over(w) >= F.col("ckey")).cast("long")
-    return v.select("n", bad.alias("bad")).agg(F.sum("n").cast("long").alias("n"), F.coalesce(F.sum("bad"), F.lit(0)).cast("long").alias("wrong"))
+    inside = v.select("n", bad.alias("bad")).agg(F.sum("n").cast("long").alias("n"), F.coalesce(F.sum("bad"), F.lit(0)).alias("inner"))
+    ends = v.groupBy("slice").agg(F.min_by("ckey", "l_extendedprice").alias("first"), F.max_by("ckey", "l_extendedprice").alias("last"))
+    over = (F.lag("last").over(Window.partitionBy(F.lit(0)).orderBy("slice")) >= F.col("first")).cast("long")
+    border = ends.select(over.alias("bad")).agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("outer"))
+    return inside.crossJoin(F.broadcast(border)).select("n", (F.col("inner") + F.col("outer")).cast("long").alias("wrong"))
 
 
 @query(f"select o_orderkey as id, substr('01' || {_flip('round(o_totalprice * 100)::bigint')}, 1, 16) as prefix_hex from orders")
