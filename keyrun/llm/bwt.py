@@ -73,7 +73,7 @@ class Block:
         s = prefix_hash(self.raw)
         gram = mix((s[GRAM:] - s[:-GRAM]) * power_table(INVERSE, n + 1)[:n - GRAM + 1])
         del s
-        order = (gram >> np.uint64(32)).astype(np.uint32)
+        order = np.maximum((gram >> np.uint64(32)).astype(np.uint32), 1)  # 0 is kept for places without a whole window
         low = _slide(order, SPAN, np.minimum)
         valid = np.zeros(n - WINDOW + 1, bool)
         for k, (a, e) in enumerate(zip(self.begins.tolist(), self.ends.tolist())):
