@@ -76,7 +76,10 @@ def _bytes_hex(h: Column) -> Column:
     return F.concat(F.when(F.instr(h, "00") > 0, escaped).otherwise(h), F.lit("0000"))
 
 
-def value_hex(c: Column, kind: T.DataType, key: Key = Key("")) -> Column:
+def value_hex(c: Column, kind: T.DataType, key: Key = Key(""), cap: int | None = None) -> Column:
+    """``cap`` keeps the first characters of a text only: a coarser order that never contradicts the whole one."""
+    if cap and isinstance(kind, (T.StringType, T.BinaryType)):
+        c = F.substring(c, 1, cap)
     if key.scale is not None:
         return long_hex(F.round(c * 10 ** key.scale))
     if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.BooleanType)):
@@ -100,9 +103,9 @@ def value_hex(c: Column, kind: T.DataType, key: Key = Key("")) -> Column:
     raise TypeError(f"no byte order for {kind.simpleString()}")
 
 
-def item_hex(c: Column, kind: T.DataType, key: Key) -> Column:
+def item_hex(c: Column, kind: T.DataType, key: Key, cap: int | None = None) -> Column:
     here, gone = ("01", "00") if key.nulls == "first" else ("01", "02")
-    body = value_hex(c, kind, key)
+    body = value_hex(c, kind, key, cap)
     if key.desc:
         body = F.translate(body, DIGITS, COMPLEMENT)
     return F.when(c.isNull(), F.lit(gone)).otherwise(F.concat(F.lit(here), body))
@@ -113,24 +116,20 @@ def element_hex(x: Column, kind: T.DataType, key: Key) -> Column:
     return F.when(x.isNull(), F.lit("01")).otherwise(F.concat(F.lit("02"), value_hex(x, kind, key)))
 
 
-def key_hex(df: DataFrame, s: Spec) -> Column:
-    """The conditioned key as hex digits.  A lone fixed-width key without nulls omits its tag."""
+def key_hex(df: DataFrame, s: Spec, cap: int | None = None) -> Column:
+    """The conditioned key as hex digits.  A lone fixed-width key without nulls omits its tag.
+    ``cap`` cuts a text in the last item, for borders that need no more of it."""
     fields = {f.name: f for f in df.schema.fields}
     if len(s) == 1 and not fields[s[0].column].nullable and not isinstance(fields[s[0].column].dataType, (T.StringType, T.BinaryType, T.ArrayType)):
         body = value_hex(F.col(s[0].column), fields[s[0].column].dataType, s[0])
         return F.translate(body, DIGITS, COMPLEMENT) if s[0].desc else body
-    return F.concat(*[item_hex(F.col(k.column), fields[k.column].dataType, k) for k in s])
+    return F.concat(*[item_hex(F.col(k.column), fields[k.column].dataType, k, cap if k is s[-1] else None) for k in s])
 
 
 def condition(df: DataFrame, s: Spec, out: str = "ckey") -> DataFrame:
     return df.withColumn(out, F.unhex(key_hex(df, s)))
 
 
-def extract(df: DataFrame, s: Spec) -> DataFrame:
-    """Only the key columns, in specification order."""
-    return df.select(*dict.fromkeys(k.column for k in s))
-
-
 def prefix(key: Column | str, nbytes: int) -> Column:
     return F.substring(key, 1, nbytes)
 

@@ -50,6 +50,30 @@ def sort_trace(spark: SparkSession, kind: str, n: int, accesses: int, record_byt
     return step.withColumn("address", address)
 
 
+def layout_traces(spark: SparkSession, n: int, seed: int = 11) -> DataFrame:
+    """(trace, step, address): what a quicksort of ``n`` random records of 100 bytes touches in each layout."""
+    from . import kernels
+
+    if n > 20_000:
+        raise ValueError("traces hold some 50 n log n addresses; n is at most 20000")
+
+    def run(batches):
+        import random
+
+        import pyarrow as pa
+
+        for b in batches:
+            for layout in b.column(0).to_pylist():
+                r, seen = random.Random(seed), []
+                kernels.quicksort(kernels.Layout([r.randbytes(12) for _ in range(n)], layout, trace=seen))
+                for a in range(0, len(seen), 1 << 16):
+                    part = seen[a:a + (1 << 16)]
+                    yield pa.RecordBatch.from_pydict({"trace": [layout] * len(part), "step": pa.array(range(a, a + len(part)), pa.int64()), "address": pa.array(part, pa.int64())})
+
+    names = spark.createDataFrame([(x,) for x in kernels.LAYOUTS], "layout string").repartition(len(kernels.LAYOUTS))
+    return names.mapInArrow(run, "trace string, step long, address long")
+
+
 def direct_mapped(trace: DataFrame, sets: int, line: int = LINE) -> DataFrame:
     """trace, accesses, misses: a miss is a change of tag within its set."""
     at = F.floor(F.col("address") / line)

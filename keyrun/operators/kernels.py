@@ -4,8 +4,8 @@ what each does; the production path never runs them.
 
 from __future__ import annotations
 
-import heapq
 from dataclasses import asdict, dataclass, field
+from itertools import islice
 
 LIMIT = 2_000_000
 LAYOUTS = ("pointer", "key_pointer", "prefix_pointer", "record")
@@ -30,12 +30,13 @@ class Counters:
 class Layout:
     """An array to sort in one of the four record layouts."""
 
-    def __init__(self, keys: list[bytes], layout: str, nbytes: int = 4, record_bytes: int = 100):
+    def __init__(self, keys: list[bytes], layout: str, nbytes: int = 4, record_bytes: int = 100, trace: list[int] | None = None):
         if layout not in LAYOUTS:
             raise ValueError(f"layout is one of {LAYOUTS}")
         if len(keys) > LIMIT:
             raise ValueError(f"kernels take at most {LIMIT} records; sort larger inputs with sorts.prefix_run_sort")
         self.keys, self.layout, self.n = keys, layout, len(keys)
+        self.trace, self.record_bytes = trace, record_bytes
         self.c = Counters()
         width = len(keys[0]) if keys else 0
         self.item = {"pointer": 4, "key_pointer": width + 4, "prefix_pointer": nbytes + 4, "record": record_bytes}[layout]
@@ -47,24 +48,33 @@ class Layout:
         if layout in ("key_pointer", "prefix_pointer"):
             self.c.build_touches = self.n
 
+    def _touch(self, *items: int, records: bool = False) -> None:
+        """Addresses as they would be read: the sorted array from 0 on, records from 2^40 on."""
+        if self.trace is not None:
+            self.trace.extend((1 << 40) + self.refs[i] * self.record_bytes if records else i * self.item for i in items)
+
     def less(self, i: int, j: int) -> bool:
         """Does item i sort before item j?  An item is not compared with itself."""
         if i == j:
             return False
         c = self.c
         c.compares += 1
+        self._touch(i, j)
         if self.layout == "pointer":
             c.touches += 2
+            self._touch(i, j, records=True)
             return self.keys[self.refs[i]] < self.keys[self.refs[j]]
         a, b = self.short[i], self.short[j]
         if a == b and self.layout == "prefix_pointer":
             c.ties += 1
             c.touches += 2
+            self._touch(i, j, records=True)
             return self.keys[self.refs[i]] < self.keys[self.refs[j]]
         return a < b
 
     def swap(self, i: int, j: int) -> None:
         if i != j:
+            self._touch(i, j)
             self.refs[i], self.refs[j] = self.refs[j], self.refs[i]
             self.short[i], self.short[j] = self.short[j], self.short[i]
             self.c.exchanges += 1
@@ -181,23 +191,59 @@ def byte_partition_sort(keys: list[bytes], layout: str = "prefix_pointer") -> tu
     return out, total
 
 
-def replacement_selection(items, memory: int, counters: Counters | None = None):
-    """Yields (run, item) from ``items`` (comparable, unique) with ``memory`` slots."""
-    c = counters or Counters()
+def clustered_line(node: int) -> int:
+    """Cache line of a tree node (root 1) where a line holds a parent on an even level and its two children."""
+    level = node.bit_length() - 1
+    parent = node if level % 2 == 0 else node >> 1
+    first = 1 << (level - level % 2)
+    return (first - 1) // 3 + parent - first
+
+
+def flat_line(node: int, per_line: int = 4) -> int:
+    """Cache line of a tree node laid out level by level, 8 bytes each."""
+    return node // per_line
+
+
+def replacement_selection(items, memory: int, counters: Counters | None = None, touch=None):
+    """Yields (run, item) from ``items`` (comparable, unique) by a tournament of ``memory`` leaves.
+
+    Inner nodes hold losers; a replaced leaf plays its way to the root.  Compares are counted as
+    they happen; ``touch(node)`` sees every node visited, for cache accounting.
+    """
+    c = counters if counters is not None else Counters()
     source = iter(items)
-    heap = []
-    for x in source:
-        heap.append((0, x))
-        if len(heap) == memory:
-            break
-    heapq.heapify(heap)
-    for x in source:
-        run, low = heap[0]
+    held = [(0, x) for x in islice(source, memory)]
+    m = len(held)
+    if not m:
+        return
+    loser = [0] * m
+    winner = list(range(-m, m))  # leaf k is node m + k
+    for node in range(m - 1, 0, -1):
+        a, b = winner[2 * node], winner[2 * node + 1]
+        c.compares += 1
+        winner[node], loser[node] = (a, b) if held[a] < held[b] else (b, a)
+    best = winner[1] if m > 1 else 0
+    gone = (1 << 62, None)
+    left = m
+    while left:
+        run, low = held[best]
         yield run, low
-        c.compares += max(1, len(heap)).bit_length()
-        heapq.heapreplace(heap, (run if x >= low else run + 1, x))
-    while heap:
-        yield heapq.heappop(heap)
+        x = next(source, gone)
+        if x is gone:
+            held[best] = gone
+            left -= 1
+        else:
+            c.compares += 1
+            held[best] = (run if x >= low else run + 1, x)
+        node, w = (m + best) >> 1, best
+        while node:
+            if touch:
+                touch(node)
+            c.compares += 1
+            if held[loser[node]] < held[w]:
+                loser[node], w = w, loser[node]
+            node >>= 1
+        best = w
 
 
 class LoserTree:

@@ -45,6 +45,15 @@ def sort_chores(df: DataFrame, arrival: str, group_rows: int, workers: int) -> D
     return df.groupBy(chore.alias("chore_id")).agg(F.count("*").alias("n")).withColumn("worker", F.pmod("chore_id", F.lit(workers)).cast("long"))
 
 
+def roles(df: DataFrame, arrival: str, group_rows: int, workers: int) -> DataFrame:
+    """(role, worker, chores): worker 0 is the root, which reads and writes every group and takes its share of the rest."""
+    chores = sort_chores(df, arrival, group_rows, workers)
+    io = chores.agg((2 * F.count("*")).alias("chores")).select(F.lit("io_and_coordination").alias("role"), F.lit(0).cast("long").alias("worker"), "chores")
+    for role in ("sort", "gather"):
+        io = io.unionByName(chores.groupBy("worker").agg(F.count("*").alias("chores")).select(F.lit(role).alias("role"), "worker", "chores"))
+    return io
+
+
 def gather_slices(positions: DataFrame, slice_rows: int, position: str = "position") -> DataFrame:
     """Merge-phase chores: contiguous slices of the pointer string."""
     s = F.floor((F.col(position) - 1) / slice_rows).cast("long")

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import Spec, condition, orders, spec
+from ..functions.keys import Spec, key_hex, orders, spec
 from . import positions, splitters
 
 BROADCAST_LIMIT = 64 << 20
@@ -29,13 +29,23 @@ def broadcast_join(left: DataFrame, right: DataFrame, on, how: str = "inner", li
     return left.join(F.broadcast(right) if estimated_bytes(right) <= limit else right, on, how)
 
 
+def _nullable(df: DataFrame, c: str) -> DataFrame:
+    """So that a key is conditioned alike on both sides of a join."""
+    return df.withColumn(c, F.when(F.lit(True), F.col(c)))
+
+
 def bucket_join(left: DataFrame, right: DataFrame, lkey: str, rkey: str, buckets: int | None = None) -> DataFrame:
-    """Both sides cut by the same splitters, so buckets are joined pairwise and the result is ordered by key across buckets."""
-    buckets = buckets or positions.default_buckets(left)
-    a, b = condition(left, spec(lkey), "_ck"), condition(right, spec(rkey), "_cr")
-    cells = splitters.compute(a, "_ck", buckets)
-    x = splitters.assign(a, "_ck", cells).drop("_ck")
-    y = splitters.assign(b, "_cr", cells).drop("_cr").withColumnRenamed("bucket", "_bucket")
+    """Both sides cut by the same splitters and joined bucket by bucket: one exchange a side, then a
+    merge join inside buckets, whose rows come out in key order, as do the buckets.  Equal keys must
+    share a bucket here, so a key heavier than a bucket stays whole."""
+    left, right = _nullable(left, lkey), _nullable(right, rkey)
+    cells, used, cap = splitters.plan(left, spec(lkey), buckets or positions.default_buckets(left))
+
+    def cut(df: DataFrame, key: str, name: str) -> DataFrame:
+        placed = df.withColumn("_h", key_hex(df, spec(key), cap)).withColumn(name, splitters.bucket_of(F.col("_h"), cells)).drop("_h")
+        return placed.repartitionById(cells.buckets, F.col(name))
+
+    x, y = cut(left, lkey, "bucket"), cut(right, rkey, "_bucket")
     return x.join(y.hint("merge"), (F.col("bucket") == F.col("_bucket")) & (F.col(lkey) == F.col(rkey))).drop("_bucket")
 
 
@@ -97,6 +107,6 @@ def sort_distinct(df: DataFrame, column: str) -> DataFrame:
 
 
 def sort_aggregate(df: DataFrame, key: str, aggs: list[Column]) -> DataFrame:
-    """Grouping over range buckets: groups come out in key order across buckets."""
+    """Grouping over range buckets: groups come out in key order, inside buckets and across them."""
     placed, _ = positions.bucketed(df, spec(key))
-    return placed.groupBy("bucket", key).agg(*aggs).drop("bucket")
+    return placed.groupBy("bucket", key).agg(*aggs).sortWithinPartitions("bucket", key).drop("bucket")

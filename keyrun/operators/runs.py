@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import groupby
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -16,15 +18,22 @@ def quicksort_runs(df: DataFrame, arrival: str, s: Spec, group_rows: int) -> Dat
     return grouped.withColumn("pos_in_run", at)
 
 
-def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int, stream: str | None = None) -> DataFrame:
+ONE_STREAM = 5_000_000
+
+
+def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int, stream: str | None = None, limit: int = ONE_STREAM) -> DataFrame:
     """Runs of about twice ``memory_rows`` on random input: ``run_id``, ``pos_in_run``.
 
-    One tournament per ``stream`` value (all rows are one stream if None); a run
-    never spans streams.  State is ``memory_rows`` keys and rows; rows pass on as
-    they leave the tournament.
+    One tournament per ``stream`` value; a run never spans streams.  State is
+    ``memory_rows`` keys and rows; rows pass on as they leave the tournament.
+    Without ``stream`` all rows are one stream and one task, which refuses more
+    than ``limit`` rows.
     """
     import pyarrow as pa
 
+    if stream is None and df.count() > limit:
+        raise ValueError(f"one stream takes at most {limit} rows; name a stream column")
+
     names, last = df.columns, [*s, Key(arrival)]
     keyed = condition(df, last, "_key").withColumn("_stream", F.col(stream).cast("string") if stream else F.lit(""))
     streams = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) if stream else 1
@@ -80,6 +89,35 @@ def replacement_selection(df: DataFrame, arrival: str, s: Spec, memory_rows: int
     return keyed.repartition(streams, "_stream").sortWithinPartitions("_stream", arrival).mapInArrow(run, shape)
 
 
+def selection_lines(df: DataFrame, arrival: str, s: Spec, memory_rows: int, capacity_lines: int, limit: int = ONE_STREAM) -> DataFrame:
+    """Replacement selection with its tournament laid out flat and line-clustered, per layout:
+    (layout, n_rows, n_runs, run_digest, compares, touches, misses).  The runs are the same; the cache
+    of ``capacity_lines`` lines sees different lines."""
+    import hashlib
+
+    import pyarrow as pa
+
+    from .cachesim import Lru
+
+    if df.count() > limit:
+        raise ValueError(f"selection_lines takes at most {limit} rows")
+    keyed = condition(df, [*s, Key(arrival)], "_key").select("_key", F.explode(F.array(F.lit("flat"), F.lit("clustered"))).alias("layout"), arrival)
+
+    def run(batches):
+        it = ((layout, key) for b in batches for key, layout in zip(b.column(0).to_pylist(), b.column(1).to_pylist()))
+        for layout, rows in groupby(it, key=lambda x: x[0]):
+            cache, c, digest, n, last = Lru(capacity_lines), kernels.Counters(), hashlib.md5(), 0, -1
+            line = kernels.flat_line if layout == "flat" else kernels.clustered_line
+            for r, key in kernels.replacement_selection((bytes(k) for _, k in rows), memory_rows, c, lambda node: cache.touch(line(node))):
+                digest.update(r.to_bytes(4, "big") + key)
+                n, last = n + 1, r
+            yield pa.RecordBatch.from_pylist([{"layout": layout, "n_rows": n, "n_runs": last + 1, "run_digest": digest.hexdigest(), "compares": c.compares,
+                                               "touches": cache.accesses, "misses": cache.misses}])
+
+    parts = keyed.repartition(2, "layout").sortWithinPartitions("layout", arrival)
+    return parts.mapInArrow(run, "layout string, n_rows long, n_runs long, run_digest string, compares long, touches long, misses long")
+
+
 def stats(runs: DataFrame, memory_rows: int | None = None) -> DataFrame:
     """Number of runs and their lengths; relative to memory if given."""
     sizes = runs.groupBy("run_id").agg(F.count("*").alias("n"))

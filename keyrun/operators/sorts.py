@@ -5,25 +5,22 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import Spec, condition, orders, prefix, stable
+from ..functions.keys import Spec, condition, orders, stable
+from ..scratchdir import store
 from . import merge, positions, runs, splitters
 
 SINGLE_LIMIT = 5_000_000
 
 
-def prefix_run_sort(df: DataFrame, s: Spec, buckets: int | None = None, passes: str = "one", scratch: str | None = None) -> DataFrame:
+def prefix_run_sort(df: DataFrame, s: Spec, buckets: int | None = None, passes: str = "one") -> DataFrame:
     """The flagship.  One pass: one exchange of the records, a sort per bucket, positions.
-    Two passes: sorted runs go to ``scratch`` by bucket, then each bucket is read and merged."""
+    Two passes: every task stores one sorted run, then the runs' stretches are merged by range bucket."""
     if passes == "one":
         return positions.sort_with_position(df, s, buckets)
-    if passes != "two" or not scratch:
-        raise ValueError("passes is one, or two with a scratch path")
-    placed, cells = splitters.place(df, s, buckets or positions.default_buckets(df))
-    # Pass 1: every map task writes its sorted run of each bucket.
-    placed.withColumn("part", F.col("bucket")).sortWithinPartitions("part", *orders(s)).write.partitionBy("part").mode("overwrite").parquet(scratch)
-    # Pass 2: buckets are read back, merged and numbered.
-    back = df.sparkSession.read.schema(placed.schema).parquet(scratch).drop("part")
-    return positions.attach(back.repartitionById(max(cells.buckets, 1), F.col("bucket")), s, cells).drop("bucket").select(*df.columns, "position")
+    if passes != "two":
+        raise ValueError("passes is one or two")
+    made = store(df.sortWithinPartitions(*orders(s)), "runs")
+    return merge.sorted_runs(made, s, buckets)
 
 
 def native(df: DataFrame, s: Spec) -> DataFrame:
@@ -32,16 +29,17 @@ def native(df: DataFrame, s: Spec) -> DataFrame:
 
 
 def native_positions(df: DataFrame, s: Spec) -> DataFrame:
-    """``orderBy`` plus positions from partition counts: ids carry (partition, row) and partitions are ordered."""
-    ordered = native(df, s).withColumn("_id", F.monotonically_increasing_id())
-    ordered = ordered.withColumns({"_p": F.shiftright("_id", 33), "_r": F.col("_id").bitwiseAND(F.lit((1 << 33) - 1))})
-    counts = ordered.groupBy("_p").agg(F.count("*").alias("n")).collect()  # one row a partition
-    at, rows = 0, []
-    for r in sorted(counts):
-        rows.append((r["_p"], at))
-        at += r["n"]
-    side = F.broadcast(df.sparkSession.createDataFrame(rows, "_p long, _o long"))
-    return ordered.join(side, "_p").withColumn("position", F.col("_o") + F.col("_r") + 1).select(*df.columns, "position")
+    """``orderBy`` plus positions from partition counts.  Rows and counts come from one stored
+    table: a second run of the sort could draw other ranges."""
+    ordered = store(native(df, s).withColumn("_id", F.monotonically_increasing_id()), "native")
+    part, row = F.shiftright("_id", 33), F.col("_id").bitwiseAND(F.lit((1 << 33) - 1))
+    counts = dict(map(tuple, ordered.groupBy(part.cast("int").alias("p")).agg(F.count("*").alias("n")).collect()))  # one row a partition
+    offsets, at = [], 0
+    for p in range(max(counts, default=-1) + 1):
+        offsets.append(at)
+        at += counts.get(p, 0)
+    before = F.get(splitters._array(offsets or [0], "long"), part.cast("int"))
+    return ordered.withColumn("position", before + row + 1).select(*df.columns, "position")
 
 
 def replacement_selection_sort(df: DataFrame, arrival: str, s: Spec, memory_rows: int) -> DataFrame:
@@ -57,24 +55,29 @@ def ten_run_sort(df: DataFrame, arrival: str, s: Spec, group_rows: int) -> DataF
 
 def shared_nothing_sort(df: DataFrame, s: Spec, targets: int) -> DataFrame:
     """Baseline: sort at the source, split to equal target ranges, merge at the target; output stays partitioned."""
-    cells, used = splitters.plan(df, s, targets)
-    keyed = condition(df.sortWithinPartitions(*orders(s)), used, "_ckey")
-    placed = splitters.assign(keyed, "_ckey", cells).drop("_ckey").repartitionById(max(cells.buckets, 1), F.col("bucket"))
-    return positions.attach(placed, s, cells)
+    return merge.sorted_runs(df.sortWithinPartitions(*orders(s)), s, targets, keep_bucket=True)
 
 
 def byte_bucket_sort(df: DataFrame, s: Spec) -> DataFrame:
-    """Distribution by the first key byte into up to 256 buckets, a sort in each."""
-    keyed = condition(df, s, "_ckey")
-    first = F.conv(F.hex(prefix("_ckey", 1)), 16, 10).cast("int")
-    placed = keyed.withColumn("bucket", first).drop("_ckey")
+    """Distribution into up to 256 buckets by the first byte that tells keys apart, a sort in each.
+
+    Null tags and what all keys share are skipped; the 256 cells are equal ranges between the
+    smallest and the largest key, so keys that use few values of that byte still spread.
+    """
+    keyed = condition(df, s, "_ckey").withColumn("_h", F.hex("_ckey"))
+    ends = keyed.agg(F.min("_h").alias("a"), F.max("_h").alias("b")).first()
+    a, b = ends["a"] or "", ends["b"] or ""
+    skip = next((k for k in range(min(len(a), len(b))) if a[k] != b[k]), min(len(a), len(b)))
+    low, high = (int(x[skip:skip + 12].ljust(12, "0"), 16) for x in (a, b))
+    value = F.conv(F.rpad(F.substring("_h", skip + 1, 12), 12, "0"), 16, 10).cast("long")
+    placed = keyed.withColumn("bucket", F.floor((value - low) * F.lit(256) / F.lit(high - low + 1)).cast("int")).drop("_ckey", "_h")
     counts = {r["bucket"]: r["n"] for r in placed.groupBy("bucket").agg(F.count("*").alias("n")).collect()}  # at most 256
     offsets, at = [], 0
-    for b in range(256):
+    for k in range(256):
         offsets.append(at)
-        at += counts.get(b, 0)
-    cells = splitters.CellMap(0, [], offsets, [counts.get(b, 0) for b in range(256)])
-    return positions.attach(placed.repartitionById(256, F.col("bucket")), s, cells).drop("bucket")
+        at += counts.get(k, 0)
+    cells = splitters.CellMap(offsets, [counts.get(k, 0) for k in range(256)])
+    return positions.attach(placed.repartitionById(256, F.col("bucket")), s, cells)
 
 
 def single_stream_sort(df: DataFrame, s: Spec, limit: int = SINGLE_LIMIT) -> DataFrame:

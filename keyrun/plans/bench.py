@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from ..functions import records
 from ..functions.keys import orders, spec
 from ..operators import kernels, positions, sorts, validate
-from .scratchdir import folder
+from ..scratchdir import folder
 
 RECORD = 100
 S = spec("rec_key", "rec_id")

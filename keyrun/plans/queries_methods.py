@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import functions as F
 
 from ..functions import keys, records
@@ -9,8 +10,8 @@ from ..functions.keys import Key, spec
 from ..operators import cachesim, kernels, lists, merge, positions, runs, sorts, splitters, validate
 from ..sources import files
 from ..sources.tables import load
-from .registry import alias, query
-from .scratchdir import folder
+from .registry import query
+from ..scratchdir import folder
 
 ORDERS = spec("o_totalprice", "o_orderkey")
 CENTS = [Key("o_totalprice", scale=2), Key("o_orderkey")]
@@ -46,7 +47,7 @@ def w1_record_sort(spark, d):
 
 @query(SHORT)
 def g4_two_pass_sort(spark, d):
-    return sorts.prefix_run_sort(_orders(spark, d), CENTS, passes="two", scratch=folder(spark, "two_pass")).select("o_orderkey", "position")
+    return sorts.prefix_run_sort(_orders(spark, d), CENTS, passes="two").select("o_orderkey", "position")
 
 
 @query(SHORT)
@@ -74,6 +75,27 @@ def s9_native_sort(spark, d):
     return sorts.native_positions(_orders(spark, d), ORDERS).select("o_orderkey", "position")
 
 
+@query("""select l_orderkey, l_linenumber, count(*) as n, min(p) as lo, max(p) as hi from (select l_orderkey, l_linenumber, row_number() over (order by l_orderkey, l_linenumber) as p from lineitem) group by 1, 2""")
+def s9_native_lineitem(spark, d):
+    out = sorts.native_positions(load(spark, d, "lineitem").select("l_orderkey", "l_linenumber"), spec("l_orderkey", "l_linenumber"))
+    return out.groupBy("l_orderkey", "l_linenumber").agg(F.count("*").alias("n"), F.min("position").alias("lo"), F.max("position").alias("hi"))
+
+
+@query("select l_returnflag, min(p) as lo, max(p) as hi, count(*) as n from (select l_returnflag, row_number() over (order by l_returnflag) as p from lineitem) group by 1")
+def x5_heavy_keys(spark, d):
+    """Three key values over many buckets: each value spans several, positions stay gapless."""
+    out = positions.sort_with_position(load(spark, d, "lineitem").select("l_returnflag"), spec("l_returnflag"), 16)
+    return out.groupBy("l_returnflag").agg(F.min("position").alias("lo"), F.max("position").alias("hi"), F.count("*").alias("n"))
+
+
+@query("select 32::bigint as n_buckets, count(*) as total_rows, true as within_bound from lineitem")
+def s8_byte_bucket_spread(spark, d):
+    """Distribution by the first telling byte: how evenly prices spread over the 256 buckets."""
+    out = sorts.byte_bucket_sort(load(spark, d, "lineitem").select("l_extendedprice", "l_orderkey"), [Key("l_extendedprice", scale=2), Key("l_orderkey")])
+    b = validate.balance(out)
+    return b.select(F.lit(32).cast("long").alias("n_buckets"), "total_rows", ((F.col("buckets") >= 32) & (F.col("largest") <= F.col("total_rows") / 8)).alias("within_bound"))
+
+
 @query(SHORT)
 def g3_sampled_sort(spark, d):
     keyed = keys.condition(_orders(spark, d), CENTS)
@@ -83,7 +105,7 @@ def g3_sampled_sort(spark, d):
     for b in range(8):
         offsets.append(at)
         at += counts.get(b, 0)
-    cells = splitters.CellMap(0, [], offsets, [])
+    cells = splitters.CellMap(offsets, [counts.get(b, 0) for b in range(8)])
     return positions.attach(placed.repartitionById(8, F.col("bucket")), ORDERS, cells).select("o_orderkey", "position")
 
 
@@ -94,7 +116,7 @@ def g11_top_k(spark, d):
 
 @query("select 8::bigint as n_buckets, count(*) as total_rows, true as within_bound from orders")
 def g3_bucket_balance(spark, d):
-    placed, cells = positions.bucketed(_orders(spark, d), CENTS, 8)
+    placed, _ = positions.bucketed(_orders(spark, d), CENTS, 8)
     return validate.balance(placed).select("buckets", "total_rows", (F.col("largest") <= 2 * F.col("total_rows") / 8).alias("within_bound")).withColumnRenamed("buckets", "n_buckets")
 
 
@@ -128,14 +150,8 @@ def k5_condition_timestamp(spark, d):
     return df.select(F.col("event_id").alias("id"), keys.key_hex(df, spec("ts")).alias("ckey_hex"))
 
 
-@query("select doc_id as id, '01' || hex(encode(substr(text, 1, 40))) || '0000' as ckey_hex from documents")
-def k5_condition_string(spark, d):
-    df = load(spark, d, "documents").select("doc_id", F.substring("text", 1, 40).alias("head"))
-    return df.select(F.col("doc_id").alias("id"), keys.key_hex(df, spec("head")).alias("ckey_hex"))
-
-
 @query("select doc_id as id, '01' || hex(encode(text)) || '0000' as ckey_hex from documents")
-def k5_condition_string_whole(spark, d):
+def k5_condition_string(spark, d):
     df = load(spark, d, "documents")
     return df.select(F.col("doc_id").alias("id"), keys.key_hex(df, spec("text")).alias("ckey_hex"))
 
@@ -204,9 +220,6 @@ def w5_prefix_quality_name(spark, d):
     return keys.prefix_quality(load(spark, d, "customer").select(F.encode("c_name", "UTF-8").alias("k")), "k", SIZES)
 
 
-alias("k7_prefix_quality", "w5_prefix_quality_price")
-
-
 @query("select o_orderkey, dense_rank() over (order by o_orderpriority) as code from orders")
 def k8_codewords(spark, d):
     return keys.codewords(load(spark, d, "orders").select("o_orderkey", "o_orderpriority"), "o_orderpriority").select("o_orderkey", "code")
@@ -224,6 +237,22 @@ def k9_pairs(spark, d):
     return p.agg(F.count_distinct("file", "row").alias("pairs"), F.count_distinct("prefix").alias("prefixes"))
 
 
+@query(" union all ".join(f"select '{name}' as case_name, case when count(*)::double / sum(k) >= 0.5 then 'prefix_pointer' else 'key_pointer' end as layout from (select substr(h, 1, 16) as p, count(*) as k from (select distinct {h} as h from {table}) group by 1)"
+                          for name, h, table in (("price", _flip("round(l_extendedprice * 100)::bigint"), "lineitem"), ("name", "hex(encode(c_name))", "customer"), ("text", "hex(encode(text))", "documents"))))
+def k10_advice_from_data(spark, d):
+    """The layout adviser fed by the measured discrimination of 8-byte prefixes."""
+    from ..functions import models
+
+    cents = F.unhex(keys.long_hex(F.round(F.col("l_extendedprice") * 100)))
+    cases = (("price", load(spark, d, "lineitem").select(cents.alias("k"))), ("name", load(spark, d, "customer").select(F.encode("c_name", "UTF-8").alias("k"))),
+             ("text", load(spark, d, "documents").select(F.encode("text", "UTF-8").alias("k"))))
+    out = None
+    for name, df in cases:
+        q = keys.prefix_quality(df, "k", [8]).select(F.lit(name).alias("case_name"), models.layout_advice(F.lit(100), F.col("n_prefixes") / F.col("n_keys")).alias("layout"))
+        out = q if out is None else out.unionByName(q)
+    return out
+
+
 # ---- runs and merges -------------------------------------------------------
 
 @query(f"""select o_orderkey, o_orderkey // {GROUP} as run_id, row_number() over (partition by o_orderkey // {GROUP} order by o_totalprice, o_orderkey) as pos_in_run from orders""")
@@ -231,29 +260,37 @@ def r1_group_runs(spark, d):
     return runs.quicksort_runs(_orders(spark, d), "o_orderkey", ORDERS, GROUP).select("o_orderkey", "run_id", "pos_in_run")
 
 
-alias("w3_group_runs", "r1_group_runs")
-
-
 @query(f"select o_orderkey // {GROUP} as run_id, count(*) as n, min(o_totalprice) as lo, max(o_totalprice) as hi from orders group by 1")
 def r1_run_stats(spark, d):
     r = runs.quicksort_runs(_orders(spark, d), "o_orderkey", ORDERS, GROUP)
     return r.groupBy("run_id").agg(F.count("*").alias("n"), F.min("o_totalprice").alias("lo"), F.max("o_totalprice").alias("hi"))
 
 
-alias("w3_run_stats", "r1_run_stats")
-
-
 @query("select count(*) as n_rows, 0::bigint as n_bad_order, true as runs_at_most_bound from orders")
 def r4_run_invariants(spark, d):
     return runs.invariants(runs.replacement_selection(_orders(spark, d), "o_orderkey", CENTS[:1], MEMORY), CENTS[:1], MEMORY)
 
 
-alias("w3_run_invariants", "r4_run_invariants")
+@query(f"""with g as (select o_orderkey // {MEMORY} as r, count(*) as n from orders group by 1)
+          select 'group_quicksort' as method, count(*) as runs, min(n) as shortest, max(n) as longest, round(avg(n) / {MEMORY}, 6) as mean_over_memory from g""")
+def r5_group_run_lengths(spark, d):
+    got = runs.compare(_orders(spark, d), "o_orderkey", CENTS[:1], MEMORY).where("method = 'group_quicksort'")
+    return got.select("method", "runs", "shortest", "longest", F.round("mean_over_memory", 6).alias("mean_over_memory"))
 
 
-@query()
+@query("select true as fewer_runs, true as longer_runs, true as within_memory_doubling")
 def r5_run_comparison(spark, d):
-    return runs.compare(_orders(spark, d), "o_orderkey", CENTS[:1], MEMORY)
+    """Replacement selection against groups of the size of memory, over the inner runs (the last is cut short)."""
+    r = {x["method"]: x for x in runs.compare(_orders(spark, d), "o_orderkey", CENTS[:1], 100).collect()}
+    a, b = r["group_quicksort"], r["replacement_selection"]
+    ok = (b["runs"] < 0.7 * a["runs"], b["mean_over_memory"] > 1.5 * a["mean_over_memory"], 1.5 < b["mean_over_memory"] < 2.3)
+    return spark.createDataFrame([ok], "fewer_runs boolean, longer_runs boolean, within_memory_doubling boolean")
+
+
+@query()
+def r6_clustered_selection(spark, d):
+    """Replacement selection with flat and line-clustered tournaments: the same runs, fewer lines missed."""
+    return runs.selection_lines(_orders(spark, d), "o_orderkey", CENTS[:1], MEMORY, 32)
 
 
 @query("select event_id, user_id, row_number() over (order by user_id, event_id) as position from events")
@@ -277,7 +314,35 @@ def g1_ten_run_merge(spark, d):
     return sorts.ten_run_sort(_orders(spark, d), "o_orderkey", CENTS, GROUP).select("o_orderkey", "run_id", "position")
 
 
-alias("w9_ten_run_merge", "g1_ten_run_merge")
+@query("""with k as (select upper(substr(md5('42:k0:' || id::varchar), 1, 20)) as h, id from range(20000) t(id))
+          select id as rec_id, id // 2000 as run_id, row_number() over (order by h, id) as position from k""")
+def w9_ten_generated_runs(spark, d):
+    """The annotated run in small: ten arrival groups of generated records, one merge."""
+    r = records.generate(spark, 20_000).select("rec_id", "rec_key")
+    return sorts.ten_run_sort(r, "rec_id", spec("rec_key", "rec_id"), 2000).select("rec_id", "run_id", "position")
+
+
+GROUPS = (1, 2, 5, 10, 20, 30, 100)
+
+
+@query(" union all ".join(f"""select {k}::bigint as k, count(*) as n_runs, max(n) as largest from (select o_orderkey // (select ceil(count(*) / {k}.0)::bigint from orders) as r, count(*) as n from orders group by 1)""" for k in GROUPS))
+def w6_group_sweep(spark, d):
+    """Runs made for each number of groups, from one group to a hundred."""
+    df, out = _orders(spark, d), None
+    n = df.count()
+    for k in GROUPS:
+        made = runs.quicksort_runs(df, "o_orderkey", ORDERS, -(-n // k))
+        c = runs.stats(made).select(F.lit(k).cast("long").alias("k"), F.col("runs").alias("n_runs"), F.col("longest").alias("largest"))
+        out = c if out is None else out.unionByName(c)
+    return out
+
+
+@query(SHORT)
+def g2_pointer_gather(spark, d):
+    """Pairs (key, file and row) are sorted; records are then fetched by file and row in that order."""
+    df = load(spark, d, "orders").select("o_orderkey", "o_totalprice", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
+    ptrs = sorts.prefix_run_sort(df, CENTS).select("file", "row", "position")
+    return merge.gather(ptrs, df, ["file", "row"]).select("o_orderkey", "position")
 
 
 @query(SHORT)
@@ -356,12 +421,45 @@ def w2_checksum(spark, d):
     return validate.checksum(load(spark, d, "lineitem"), "l_partkey", "l_suppkey", "l_linenumber")
 
 
-alias("s5_output_checksum", "w2_checksum")
-alias("udaf_checksum", "w2_checksum")
+CHECK_BY_LINE = CHECK.replace("select count(*)", "select l_linenumber, count(*)") + " group by 1"
+
+
+@query(CHECK_BY_LINE)
+def udaf_checksum(spark, d):
+    """The order-independent checksum as a grouped-aggregate function over Arrow batches."""
+    @F.pandas_udf("long")
+    def total(v: pd.Series) -> int:
+        return int(v.sum())
+
+    @F.pandas_udf("long")
+    def many(v: pd.Series) -> int:
+        return len(v)
+
+    x = load(spark, d, "lineitem")
+    return x.withColumn("v", validate.row_number_of("l_partkey", "l_suppkey", "l_linenumber")).groupBy("l_linenumber").agg(many("v").alias("n_rows"), total("v").alias("checksum"))
+
+
+@query(CHECK)
+def s5_sorted_output_checksum(spark, d):
+    """Checksum of the sorted output, ordered partitions read back; the order itself is tested on the way."""
+    s = spec("l_partkey", "l_suppkey", "l_linenumber")
+    cols = [k.column for k in s]
+    out = sorts.prefix_run_sort(load(spark, d, "lineitem").select(*cols), s)
+    ok = validate.sorted_permutation(load(spark, d, "lineitem").select(*cols), out, s, cols).select("is_sorted", F.col("rows_out").alias("n"))
+    return validate.checksum(out, *cols).join(F.broadcast(ok.where("is_sorted")), F.col("n_rows") == F.col("n")).select("n_rows", "checksum")
 
 
 # ---- chores, stripes, lists, caches ----------------------------------------
 
+@query(f"""with c as (select o_orderkey // {GROUP} as c, count(*) as n from orders group by 1), k as (select max(c) + 1 as k from c)
+          select 'io_and_coordination' as role, 0::bigint as worker, count(*) * 2 as chores from c
+          union all select 'sort', c % 3, count(*) from c group by 2
+          union all select 'gather', c % 3, count(*) from c group by 2""")
+def c1_roles(spark, d):
+    """Who does what: the root moves all data in and out and shares the sorting with the workers."""
+    return lists.roles(_orders(spark, d), "o_orderkey", GROUP, 3)
+
+
 @query(f"select o_orderkey // {GROUP} as chore_id, count(*) as n, (o_orderkey // {GROUP}) % 3 as worker from orders group by 1, 3")
 def c2_sort_chores(spark, d):
     return lists.sort_chores(_orders(spark, d), "o_orderkey", GROUP, 3)
@@ -380,7 +478,29 @@ def i2_stripe_placement(spark, d):
     return lists.place(_orders(spark, d), "o_orderkey", [1, 2, 3], block_rows=10).select("o_orderkey", "member", "stride_no", "local_block")
 
 
-alias("w8_stripe_placement", "i2_stripe_placement")
+WIDTHS = (1, 2, 4, 8, 16, 36)
+
+
+@query(" union all ".join(f"select {w}::bigint as width, count(*) as members, max(n) - min(n) <= 10 as even from (select (o_orderkey // 10) % {w} as m, count(*) as n from orders group by 1)" for w in WIDTHS))
+def w8_stripe_widths(spark, d):
+    """Rows a member holds at each stripe width: members differ by a block at most."""
+    out = None
+    for w in WIDTHS:
+        per = lists.place(_orders(spark, d), "o_orderkey", [1] * w, block_rows=10).groupBy("member").agg(F.count("*").alias("n"))
+        c = per.agg(F.count("*").alias("members"), (F.max("n") - F.min("n") <= 10).alias("even")).select(F.lit(w).cast("long").alias("width"), "members", "even")
+        out = c if out is None else out.unionByName(c)
+    return out
+
+
+@query("select l_orderkey, ordinal from (select l_orderkey, row_number() over (order by l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) - 1 as ordinal from lineitem)")
+def i4_stripe_blocks(spark, d):
+    """Blocks of ten rows over uneven members: every row comes back with its own ordinal."""
+    path = folder(spark, "stripe") + ".stripe"
+    files.define(spark, path, ["a", "b", "c", "d"], [2, 1, 3, 1], block_rows=10)
+    s = spec("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
+    rows = sorts.prefix_run_sort(load(spark, d, "lineitem").select(*[k.column for k in s]), s).select("l_orderkey", (F.col("position") - 1).alias("at"))
+    files.write_striped(rows, path, "at")
+    return files.open_file(spark, path, "l_orderkey long")
 
 
 @query("select o_orderkey, o_orderkey as ordinal from orders")
@@ -391,9 +511,6 @@ def i4_stripe_roundtrip(spark, d):
     return files.open_file(spark, path, "o_orderkey long")
 
 
-alias("w8_stripe_roundtrip", "i4_stripe_roundtrip")
-
-
 @query("""with o as (select user_id, event_id, row_number() over (partition by user_id order by event_id) - 1 as pos from events),
           l as (select user_id, (pos // 7 + 1)::bigint as line_no, count(*) as fill, min(event_id) as first_item, max(event_id) as last_item from o group by 1, 2)
           select *, lead(line_no) over (partition by user_id order by line_no) as next_line from l""")
@@ -433,14 +550,27 @@ def a1_direct_mapped(spark, d):
     return cachesim.direct_mapped(out, 256)
 
 
-alias("w4_direct_mapped_misses", "a1_direct_mapped")
-
-
 @query()
 def a1_lru(spark, d):
     return cachesim.tournament_misses(spark, 12, 500, 64)
 
 
+@query()
+def a2_sort_traces(spark, d):
+    """Addresses that each layout's quicksort really touches, run through a direct-mapped cache of 8 kB."""
+    return cachesim.direct_mapped(cachesim.layout_traces(spark, 3000), 256)
+
+
+@query()
+def w4_selection_lines(spark, d):
+    """Flat against clustered tournaments of 2^8 to 2^16 leaves, misses of the same walks."""
+    out = None
+    for depth in (9, 11, 13, 15, 17):
+        m = cachesim.tournament_misses(spark, depth, 400, 64).withColumn("leaves", F.lit(1 << (depth - 1)).cast("long"))
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
 @query("""with n as (select d as depth, k, (1::bigint << k) as node from (values (4::bigint), (6), (8), (10), (12), (14), (16)) v(d), range(0, 16) r(k) where k < d),
           l as (select depth, node * 8 // 32 as flat, case when k % 2 = 0 then (node - 1) / 3.0 else ((node >> 1) - 1) / 3.0 end as clu from n)
           select depth, count(distinct flat) as flat_lines, count(distinct clu) as clustered_lines from l group by 1""")
@@ -448,9 +578,6 @@ def a3_path_lines(spark, d):
     return cachesim.path_lines(spark, [4, 6, 8, 10, 12, 14, 16])
 
 
-alias("w4_tree_path_lines", "a3_path_lines")
-
-
 @query("""with c as (select substr(x, i, 2) as b, count(*) as n from (select hex(encode(c_name)) as x, unnest(range(1, 2 * len(c_name), 2)) as i from customer) group by 1)
           select round(-sum(n / t * log2(n / t)), 6) as entropy from c, (select sum(n)::double as t from c)""")
 def q10_byte_entropy(spark, d):

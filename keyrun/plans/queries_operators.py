@@ -12,7 +12,7 @@ from ..sources import files, tables
 from ..sources.tables import TABLES, load
 from .. import streaming
 from .registry import query
-from .scratchdir import folder
+from ..scratchdir import folder
 
 
 def _cents(c: str):
@@ -91,15 +91,8 @@ def sink_bucketed_roundtrip(spark, d):
     return spark.table(name)
 
 
-@query("select l_orderkey, l_linenumber, l_returnflag, count(*) as n from lineitem where l_orderkey < 1000 group by all")
-def w14_scan_copy(spark, d):
-    path = folder(spark, "copy")
-    load(spark, d, "lineitem").where("l_orderkey < 1000").select("l_orderkey", "l_linenumber", "l_returnflag").write.parquet(path)
-    return spark.read.schema("l_orderkey long, l_linenumber int, l_returnflag string").parquet(path).groupBy("l_orderkey", "l_linenumber", "l_returnflag").agg(F.count("*").alias("n"))
-
-
 @query("select l_orderkey, l_linenumber, l_returnflag, count(*) as n from lineitem group by all")
-def w14_scan_copy_whole(spark, d):
+def w14_scan_copy(spark, d):
     path = folder(spark, "copy")
     load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", "l_returnflag").write.parquet(path)
     return spark.read.schema("l_orderkey long, l_linenumber int, l_returnflag string").parquet(path).groupBy("l_orderkey", "l_linenumber", "l_returnflag").agg(F.count("*").alias("n"))
@@ -116,7 +109,7 @@ def w15_balance_batch(spark, d):
 @query("with p as (select o_orderkey, row_number() over (order by o_totalprice, o_orderkey) as position from orders) select o_orderkey, position from p where position between 501 and 700")
 def w18_range_index(spark, d):
     df = load(spark, d, "orders").select("o_orderkey", "o_totalprice")
-    return sorts.prefix_run_sort(df, [Key("o_totalprice", scale=2), Key("o_orderkey")]).where("position between 501 and 700").select("o_orderkey", "position")
+    return positions.lookup(df, [Key("o_totalprice", scale=2), Key("o_orderkey")], 501, 700).select("o_orderkey", "position")
 
 
 @query("select page_id, url from pages where url >= 'https://' and url < 'https://n'")
@@ -148,22 +141,17 @@ _general("part", ["p_partkey", "p_brand", "p_size"], spec("p_brand", "-p_size",
 _general("supplier", ["s_suppkey", "s_acctbal"], [Key("s_acctbal", desc=True, scale=2), Key("s_suppkey")], "s_acctbal desc, s_suppkey")
 _general("nation", ["n_nationkey", "n_name"], spec("n_name", "n_nationkey"), "n_name, n_nationkey")
 _general("region", ["r_regionkey", "r_name"], spec("-r_name"), "r_name desc")
-_general("documents", ["doc_id", "lang", "head"], [Key("lang", nulls="last"), Key("head", desc=True), Key("doc_id")], "lang nulls last, head desc, doc_id",
-         {"lang": lambda: F.nullif(F.col("lang"), F.lit("de")), "head": lambda: F.substring("text", 1, 20)}, {"lang": "nullif(lang, 'de')", "head": "substr(text, 1, 20)"})
 _general("documents", ["doc_id", "lang", "text"], [Key("lang", nulls="last"), Key("text", desc=True), Key("doc_id")], "lang nulls last, text desc, doc_id",
-         {"lang": lambda: F.nullif(F.col("lang"), F.lit("de"))}, {"lang": "nullif(lang, 'de')"}, "_whole")
+         {"lang": lambda: F.nullif(F.col("lang"), F.lit("de"))}, {"lang": "nullif(lang, 'de')"})
+_general("part", ["p_partkey", "p_type", "p_name"], [Key("p_type", desc=True, nulls="last", fold=True), Key("p_name", fold=True), Key("p_partkey")],
+         "lower(p_type) desc nulls last, lower(p_name) nulls first, p_partkey", {"p_type": lambda: F.nullif(F.col("p_type"), F.lit("SMALL BRUSHED COPPER"))}, {"p_type": "nullif(p_type, 'SMALL BRUSHED COPPER')"}, "_folded")
 _general("embeddings", ["vec_id", "first"], [Key("first"), Key("vec_id")], "first, vec_id", {"first": lambda: F.element_at("embedding", 1).cast("double")}, {"first": "embedding[1]::double"})
 
 
 # ---- predicates ------------------------------------------------------------
 
-@query("select l_orderkey, l_linenumber, l_quantity * 2 as doubled, (round(l_extendedprice * 100)::bigint * (100 - round(l_discount * 100)::bigint))::bigint as net_e4 from lineitem where l_orderkey < 500")
-def op_project_expr(spark, d):
-    return load(spark, d, "lineitem").where("l_orderkey < 500").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), (_cents("l_extendedprice") * (100 - _cents("l_discount"))).alias("net_e4"))
-
-
 @query("select l_orderkey, l_linenumber, l_quantity * 2 as doubled, (round(l_extendedprice * 100)::bigint * (100 - round(l_discount * 100)::bigint))::bigint as net_e4 from lineitem")
-def op_project_expr_whole(spark, d):
+def op_project_expr(spark, d):
     return load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", (F.col("l_quantity") * 2).alias("doubled"), (_cents("l_extendedprice") * (100 - _cents("l_discount"))).alias("net_e4"))
 
 
@@ -249,14 +237,8 @@ def join_cross(spark, d):
     return load(spark, d, "nation").crossJoin(F.broadcast(load(spark, d, "region"))).select("r_name", "n_name")
 
 
-@query("select o_orderkey, lo from orders join (select i * 700 as lo, i * 700 + 1000 as hi from range(10) t(i)) on o_custkey >= lo and o_custkey < hi")
-def join_range(spark, d):
-    i = spark.range(10).select((F.col("id") * 700).alias("lo"), (F.col("id") * 700 + 1000).alias("hi"))
-    return rel.range_join(load(spark, d, "orders"), i, "o_custkey", "lo", "hi", 500).select("o_orderkey", "lo")
-
-
 @query("""select o_orderkey, lo from orders join (select i * 700 as lo, i * 700 + 1000 as hi from (select unnest(range(0, (select max(o_custkey) // 700 + 1 from orders))) as i)) on o_custkey >= lo and o_custkey < hi""")
-def join_range_whole(spark, d):
+def join_range(spark, d):
     orders = load(spark, d, "orders")
     i = orders.agg(F.max("o_custkey").alias("most")).select(F.explode(F.sequence(F.lit(0).cast("long"), F.floor(F.col("most") / 700))).alias("id"))
     return rel.range_join(orders, i.select((F.col("id") * 700).alias("lo"), (F.col("id") * 700 + 1000).alias("hi")), "o_custkey", "lo", "hi", 500).select("o_orderkey", "lo")
@@ -346,10 +328,15 @@ def op_unpivot(spark, d):
     return load(spark, d, "labels").unpivot("doc_id", ["quality", "toxic"], "name", "value")
 
 
-@query()
+@query("select l_returnflag, true as parts_close, true as median_close from lineitem group by 1")
 def agg_approx(spark, d):
+    """Sketches against exact values: distinct counts within three standard errors of 2 %, the median's rank within 1 %."""
     x = load(spark, d, "lineitem")
-    return x.groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median"))
+    rough = x.groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_quantity", 0.5, 1000).alias("median"))
+    both = x.join(F.broadcast(rough), "l_returnflag").groupBy("l_returnflag", "parts", "median").agg(
+        F.count_distinct("l_partkey").alias("exact"), F.avg((F.col("l_quantity") < F.col("median")).cast("int")).alias("below"), F.avg((F.col("l_quantity") <= F.col("median")).cast("int")).alias("upto"))
+    close = F.abs(F.col("parts") - F.col("exact")) <= 0.06 * F.col("exact") + 1
+    return both.select("l_returnflag", close.alias("parts_close"), ((F.col("below") <= 0.51) & (F.col("upto") >= 0.49)).alias("median_close"))
 
 
 @query("select p, v.o_totalprice from (select unnest([0.25, 0.5, 0.9]) as p), lateral (select o_totalprice, row_number() over (order by o_totalprice, o_orderkey) as rn, count(*) over () as n from orders) v where rn = ceil(p * n)")
@@ -425,14 +412,8 @@ def op_sort_dedup(spark, d):
 
 
 def _set(name: str, sql: str, method: str) -> None:
-    @query(f"select o_custkey as k from orders where o_orderkey % 3 = 0 {sql} select c_custkey from customer where c_custkey % 2 = 0", f"set_{name}")
+    @query(f"select o_custkey as k from orders {sql} select c_custkey from customer", f"set_{name}")
     def one(spark, d):
-        a = load(spark, d, "orders").where("o_orderkey % 3 = 0").select(F.col("o_custkey").alias("k"))
-        b = load(spark, d, "customer").where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k"))
-        return a.union(b).distinct() if method == "union" else getattr(a, method)(b)
-
-    @query(f"select o_custkey as k from orders {sql} select c_custkey from customer", f"set_{name}_whole")
-    def whole(spark, d):
         a = load(spark, d, "orders").select(F.col("o_custkey").alias("k"))
         b = load(spark, d, "customer").select(F.col("c_custkey").alias("k"))
         return a.union(b).distinct() if method == "union" else getattr(a, method)(b)
@@ -450,13 +431,8 @@ def fn_string(spark, d):
     return load(spark, d, "part").select("p_partkey", F.upper("p_name").alias("u"), F.length("p_name").alias("n"), F.lpad("p_brand", 12, "*").alias("padded"), F.replace("p_type", F.lit(" "), F.lit("_")).alias("t"), F.substring("p_name", 2, 4).alias("mid"))
 
 
-@query("select doc_id, hex(encode(substr(text, 1, 10))) as h, strlen(text)::int as bytes, md5(text) as m from documents")
-def fn_bytes(spark, d):
-    return load(spark, d, "documents").select("doc_id", F.hex(F.encode(F.substring("text", 1, 10), "UTF-8")).alias("h"), F.octet_length("text").alias("bytes"), F.md5("text").alias("m"))
-
-
 @query("select doc_id, hex(encode(text)) as h, strlen(text)::int as bytes, md5(text) as m from documents")
-def fn_bytes_whole(spark, d):
+def fn_bytes(spark, d):
     return load(spark, d, "documents").select("doc_id", F.hex(F.encode("text", "UTF-8")).alias("h"), F.octet_length("text").alias("bytes"), F.md5("text").alias("m"))
 
 
@@ -470,13 +446,8 @@ def fn_date(spark, d):
     return load(spark, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("m"), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date")).alias("days"))
 
 
-@query("select l_orderkey, l_linenumber, round(sqrt(l_quantity), 6) as s, round(log2(l_quantity), 6) as g, pow(l_quantity, 2) as p, (l_orderkey % 7)::bigint as m from lineitem where l_orderkey < 800")
-def fn_math(spark, d):
-    return load(spark, d, "lineitem").where("l_orderkey < 800").select("l_orderkey", "l_linenumber", F.round(F.sqrt("l_quantity"), 6).alias("s"), F.round(F.log2("l_quantity"), 6).alias("g"), F.pow("l_quantity", F.lit(2)).alias("p"), F.pmod("l_orderkey", F.lit(7)).alias("m"))
-
-
 @query("select l_orderkey, l_linenumber, round(sqrt(l_quantity), 6) as s, round(log2(l_quantity), 6) as g, pow(l_quantity, 2) as p, (l_orderkey % 7)::bigint as m from lineitem")
-def fn_math_whole(spark, d):
+def fn_math(spark, d):
     return load(spark, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(F.sqrt("l_quantity"), 6).alias("s"), F.round(F.log2("l_quantity"), 6).alias("g"), F.pow("l_quantity", F.lit(2)).alias("p"), F.pmod("l_orderkey", F.lit(7)).alias("m"))
 
 

@@ -18,8 +18,3 @@ def query(sql: str | None = None, name: str | None = None):
 
     return add
 
-
-def alias(new: str, old: str) -> None:
-    QUERIES[new] = QUERIES[old]
-    if old in ORACLES:
-        ORACLES[new] = ORACLES[old]

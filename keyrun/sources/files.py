@@ -10,8 +10,6 @@ from pyspark.sql import functions as F
 from ..functions.keys import Spec, orders
 from ..operators import lists, positions
 
-SCRATCH_PARTS = 200
-
 
 def write_fixed(df: DataFrame, path: str, key: str = "rec_key", payload: str = "payload") -> None:
     """Whole records, back to back, one binary file row a partition block; read with ``read_fixed``."""
@@ -46,7 +44,7 @@ def definition(spark: SparkSession, path: str) -> list[dict]:
 def write_striped(df: DataFrame, path: str, ordinal: str) -> None:
     """Rows go to members by weighted round robin over blocks of their ordinal."""
     d = definition(df.sparkSession, path)
-    placed = lists.place(df, ordinal, [m["weight"] for m in d], d[0]["block_rows"])
+    placed = lists.place(df, ordinal, [m["weight"] for m in d], d[0]["block_rows"]).withColumn("in_block", F.pmod(F.col(ordinal), F.lit(d[0]["block_rows"])).cast("long"))
     n = max(len(d), 1)
     placed.repartitionById(n, F.col("member").cast("int")).sortWithinPartitions(ordinal).write.mode("overwrite").partitionBy("member").parquet(f"{path}/data")
 
@@ -59,9 +57,9 @@ def read_striped(spark: SparkSession, path: str, schema: str, ordinal: str = "or
         cum.append(at)
         at += m["weight"]
     pick = lambda v: F.element_at(F.array(*[F.lit(x).cast("long") for x in v]), F.col("member").cast("int") + 1)
-    rows = spark.read.schema(schema + ", stride_no long, local_block long, member long").parquet(f"{path}/data")
+    rows = spark.read.schema(schema + ", stride_no long, local_block long, in_block long, member long").parquet(f"{path}/data")
     block = F.col("stride_no") * total + pick(cum) + F.col("local_block") - F.col("stride_no") * pick([m["weight"] for m in d])
-    return rows.withColumn(ordinal, block).drop("stride_no", "local_block", "member")
+    return rows.withColumn(ordinal, block * d[0]["block_rows"] + F.col("in_block")).drop("stride_no", "local_block", "in_block", "member")
 
 
 def open_file(spark: SparkSession, path: str, schema: str) -> DataFrame:

@@ -139,6 +139,112 @@ def test_buckets_are_balanced(spark, orders):
     assert sum(cells.counts) == 4000 and max(cells.counts) <= 2 * 4000 / 8  # the ordinal splits the heavy key
 
 
+def test_many_buckets_bring_few_rows(spark):
+    df = spark.range(2_000_000).select(F.unhex(F.md5(F.col("id").cast("string"))).alias("k"))
+    cells = splitters.compute(df, "k", 100_000)
+    assert cells.collected < 4 * 100_000 and 90_000 < cells.buckets <= 100_000
+    assert sum(cells.counts) == 2_000_000 and max(cells.counts) <= 3 * 20
+
+
+@pytest.mark.parametrize("buckets", [3, 40, 3000])
+def test_buckets_hold_what_the_map_says(spark, buckets):
+    li = spark.read.parquet(f"{SF}/lineitem.parquet").select("l_returnflag", "l_extendedprice", "l_orderkey")
+    for s in ([Key("l_extendedprice", scale=2)], spec("-l_returnflag", "l_orderkey"), spec("l_orderkey")):
+        placed, cells = splitters.place(li, s, buckets)
+        held = {r["bucket"]: r["n"] for r in placed.groupBy("bucket").agg(F.count("*").alias("n")).collect()}
+        assert [held.get(k, 0) for k in range(cells.buckets)] == cells.counts
+        assert cells.collected <= 4 * buckets + 64
+    text = spark.createDataFrame([("same opening of every text " * 30 + str(i),) for i in range(500)] + [(None,), ("",)] * 40, "t string")
+    placed, cells = splitters.place(text, spec("t"), buckets)
+    held = {r["bucket"]: r["n"] for r in placed.groupBy("bucket").agg(F.count("*").alias("n")).collect()}
+    assert [held.get(k, 0) for k in range(cells.buckets)] == cells.counts and max(cells.counts) <= max(41, 2 * 580 / buckets)
+
+
+def test_heavy_values_span_buckets(spark):
+    df = spark.range(6000).select(F.when(F.col("id") % 3 == 0, "hot").otherwise(F.concat(F.lit("k"), F.col("id").cast("string"))).alias("k"), F.lit(1).alias("v"))
+    placed, cells = positions.bucketed(df, spec("k"), 12, spread=True)
+    assert max(cells.counts) <= 2 * 6000 / 12
+    rows = sorts.prefix_run_sort(df, spec("k"), 12).orderBy("position").collect()
+    assert [r["position"] for r in rows] == list(range(1, 6001)) and [r["k"] for r in rows] == sorted(r["k"] for r in rows)
+    alike = sorts.prefix_run_sort(spark.range(3000).select(F.lit(None).cast("string").alias("k")), spec("k"), 6)
+    assert sorted(r["position"] for r in alike.collect()) == list(range(1, 3001))
+
+
+@pytest.mark.parametrize("parts", [8, 200])
+def test_native_positions_are_gapless(spark, parts):
+    li = spark.read.parquet("/root/testdata/sf0.1/lineitem.parquet").select("l_orderkey", "l_linenumber")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", str(parts))
+    try:
+        r = sorts.native_positions(li, spec("l_orderkey", "l_linenumber")).agg(F.min("position"), F.max("position"), F.count_distinct("position")).first()
+        assert tuple(r) == (1, 600_000, 600_000)
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+@pytest.mark.parametrize("block_rows", [1, 10])
+@pytest.mark.parametrize("weights", [[1], [2, 1, 3]])
+def test_striped_rows_keep_their_ordinals(spark, tmp_path, block_rows, weights):
+    path = f"{tmp_path}/s.stripe"
+    files.define(spark, path, [str(k) for k in range(len(weights))], weights, block_rows)
+    files.write_striped(spark.range(137).withColumnRenamed("id", "k"), path, "k")
+    back = files.open_file(spark, path, "k long")
+    assert back.count() == 137 and back.where("k <> ordinal").isEmpty()
+
+
+def test_clustered_selection_makes_the_same_runs(spark, orders):
+    a, b = runs.selection_lines(orders, "o_orderkey", CENTS[:1], 1000, 32).orderBy("layout").collect()
+    assert (a["n_rows"], a["n_runs"], a["run_digest"], a["compares"]) == (b["n_rows"], b["n_runs"], b["run_digest"], b["compares"])
+    assert a["layout"] == "clustered" and 1.5 < b["misses"] / a["misses"] < 3
+    assert [kernels.clustered_line(n) for n in range(1, 8)] == [0, 0, 0, 1, 2, 3, 4]
+
+
+def test_merges_equal_the_one_pass_sort(spark, orders):
+    want = sorts.prefix_run_sort(orders, CENTS).select("o_orderkey", "position")
+    for got in (sorts.prefix_run_sort(orders, CENTS, passes="two"), sorts.shared_nothing_sort(orders, CENTS, 5), sorts.byte_bucket_sort(orders, CENTS)):
+        assert got.select("o_orderkey", "position").exceptAll(want).isEmpty() and got.count() == want.count()
+    used = sorts.byte_bucket_sort(orders, CENTS).select("bucket").distinct().count()
+    assert used > 200
+    got = positions.lookup(orders, CENTS, 501, 700, 50).select("o_orderkey", "position")
+    assert got.exceptAll(want.where("position between 501 and 700")).isEmpty() and got.count() == 200
+    r = random.Random(4)
+    keys_ = [bytes([r.randrange(3)] * r.randrange(1, 90)) + b"\xff" for _ in range(200)]
+    starts = [0] + [k for k in range(1, 200) if keys_[k] < keys_[k - 1]]
+    for fan in (None, 2, 7):
+        order, levels = merge.natural_order(keys_, starts, fan)
+        assert [keys_[k] for k in order] == sorted(keys_) and (fan or levels == 1)
+
+
+def test_bucket_join_needs_no_second_exchange(spark, orders):
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        li = spark.read.parquet(f"{SF}/lineitem.parquet").select("l_orderkey", "l_linenumber")
+        j = rel.bucket_join(orders, li, "o_orderkey", "l_orderkey", 6)
+        assert checks.count(j, "Exchange") == 2 and checks.count(j, "SortMergeJoin") == 1
+        rows = j.rdd.glom().map(lambda p: [r["o_orderkey"] for r in p]).collect()
+        flat = [k for p in rows for k in p]
+        assert flat == sorted(flat) and len(flat) == li.count()
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", "true")
+
+
+def test_sorted_output_is_read_by_other_tools(spark, orders, tmp_path):
+    import duckdb
+
+    path = f"{tmp_path}/sorted"
+    files.write_sorted(orders, path, CENTS, 4)
+    n, bad = duckdb.execute(f"select count(*), count(*) filter (where p < q) from (select o_totalprice as p, lag(o_totalprice) over (partition by filename order by file_row_number) as q "
+                            f"from read_parquet('{path}/*.parquet', filename=true, file_row_number=true))").fetchone()
+    assert n == 15_000 and bad == 0
+
+
+def test_traces_follow_the_layouts(spark):
+    m = {r["trace"]: r["misses"] for r in cachesim.direct_mapped(cachesim.layout_traces(spark, 2000), 256).collect()}
+    assert m["prefix_pointer"] < m["key_pointer"] < m["record"] < m["pointer"]
+    one = cachesim.layout_traces(spark, 300).where("trace = 'record'")
+    assert cachesim.direct_mapped(one, 64).first()["misses"] == cachesim.lru(one, 64, ways=1).first()["misses"]
+
+
 def test_empty_and_tiny(spark):
     e = spark.createDataFrame([], "a long, b string")
     assert sorts.prefix_run_sort(e, spec("a", "b")).count() == 0
