@@ -105,13 +105,50 @@ def test_sharding(spark, docs):
 
 def test_sharding_keeps_groups_together(spark):
     rows = [(i, f"text {i % 200}" * (1 + i % 7)) for i in range(2000)]
-    got = sharding.shard_documents(spark.createDataFrame(rows, EMPTY), shards=4, grains=8).collect()
+    got = sharding.shard_documents(spark.createDataFrame(rows, EMPTY), shards=4).collect()
     where = defaultdict(set)
     for r in got:
         where[r["size"], r["text_crc32"]].add(r["shard"])
     assert all(len(s) == 1 for s in where.values())
 
 
+def test_groups_that_fit_a_shard_stay_whole_in_the_given_table(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = sharding.shard_documents(d).join(d.select("doc_id", "text"), "doc_id").collect()
+    where, load = defaultdict(set), Counter()
+    for r in got:
+        where[r["text"]].add(r["shard"])
+        load[r["shard"]] += r["size"]
+    assert all(len(s) == 1 for s in where.values())
+    assert max(load.values()) < 1.01 * min(load.values()) and len(load) == 16
+
+
+def test_packing_of_groups_against_a_plain_loop():
+    """The same choice made one group and one shard at a time, without the moves at the end."""
+    r = np.random.default_rng(8)
+    v = np.concatenate([r.integers(1, 400, (60, 3)), r.integers(1, 20, (200, 3))]).astype(float)
+    share = v.sum(0) / 5
+    left, want = [[1.002] * 3 for _ in range(5)], []
+    for i in sorted(range(len(v)), key=lambda i: (-max(v[i] / share), i)):
+        x = v[i] / share
+        fits = [s for s in range(5) if all(left[s][d] >= x[d] for d in range(3))]
+        score = {s: sum(left[s][d] * x[d] for d in range(3)) for s in fits} or {s: min(left[s][d] - x[d] for d in range(3)) for s in range(5)}
+        s = max(score, key=lambda s: (round(score[s], 12), -s))
+        left[s] = [left[s][d] - x[d] for d in range(3)]
+        want.append((i, s))
+    plain = sharding._even
+    try:
+        sharding._even = lambda v, out, shards: out
+        got = sharding.pack(v, 5)
+    finally:
+        sharding._even = plain
+    assert sum(got[i] == s for i, s in want) >= 0.98 * len(want)
+    final = sharding.pack(v, 5)
+    for d in range(3):
+        load = np.bincount(final, v[:, d], 5)
+        assert load.max() < (1.002 if d == 0 else 1.03) * load.mean()
+
+
 def test_bpe_equals_library(spark, docs):
     import base64
 
@@ -193,8 +230,14 @@ def test_topk(spark):
         best = sorted((-int(q @ v), j) for j, v in usable if j != i and len(v) == len(q))[:5]
         want += [(i, k + 1, j, -s) for k, (s, j) in enumerate(best)]
     assert got == sorted(want)
-    small = sorted((x["query_id"], x["rank"], x["vec_id"], x["score"]) for x in topk.search(df, df.where("vec_id % 50 = 0"), k=5, block=3, bits=2).collect())
+    small = sorted((x["query_id"], x["rank"], x["vec_id"], x["score"]) for x in topk.search(df, df.where("vec_id % 50 = 0"), k=5, block=1, bits=2, rows=20).collect())
     assert small == got
+    assert topk.search(spark.createDataFrame([], df.schema), df, k=5).count() == 0 == topk.search(df, df.limit(0), k=5).count()
+    e = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    asked = e.where("vec_id % 50 = 0")
+    reads = topk.survivors(e, asked).agg({"reads": "sum"}).first()[0]
+    pairs = asked.count() * (e.count() - 1)
+    assert 5 * asked.count() <= reads < pairs / 20
 
 
 def brute_fp(t):
