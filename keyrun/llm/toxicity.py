@@ -1,35 +1,41 @@
 """Toxicity by weak supervision.
 
 Voters are lexicon entries (whole words and word beginnings) and patterns.  A
-generative label model, fitted by expectation-maximisation on the votes alone
-with voters' pairwise correlations discounted, estimates each voter's accuracy
-and gives posterior labels; a linear classifier over word and
-word-beginning features is then trained on those posteriors.  Scoring is one
-pass over whole texts.
-
-Training reads only labelled rows outside the held-out fold, at most
-``max_train`` of them (chosen by a hash of ``doc_id``); the score never sees
-labels, lang, source or doc_id.
+voter says toxic or clean where it fires and abstains elsewhere; which terms vote,
+and for which side, is chosen by their precision on the training labels.  A
+generative label model, fitted by expectation-maximisation, estimates from all
+votes together how often each voter fires in either class (its accuracy) and which
+voters depend on each other given the class; the evidence of dependent voters is
+discounted.  The training label is one more voter there, whose accuracy is
+estimated like the others'.  A linear classifier over word and word-beginning
+features is trained on the posterior labels.  Scoring is one pass over whole texts.
+
+Training reads only labelled rows outside the held-out fold: at most ``max_train``
+different rows and ``max_bytes`` of text, in the order of a hash of ``doc_id``.  All
+splits follow that hash, so the model depends on the rows and not on where they
+lie.  The score never sees labels, lang, source or doc_id.
 
 Defined results: a null text is empty and scores as the model's bias does;
-repeated rows are scored one by one; a null ``doc_id`` is not held out; with no
-usable labels every score is the built-in lexicon's vote.
+repeated rows are scored one by one and train once; a null ``doc_id`` is not held
+out; with no usable labels every score is the built-in lexicon's vote.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bpe import _slices, trimmed
 
 FOLDS = 5
 MAX_TRAIN = 10_000
+MAX_BYTES = 64 << 20
 
 # Common insults, the seed lexicon of the voters.
 SEEDS = ("idiot moron stupid dumb loser pathetic worthless trash scum clown disgusting garbage filth fool hate kill ugly jerk "
@@ -58,8 +64,9 @@ class Model:
         self.strong: set[str] = set()
         self.bias, self.voters = -3.0, ["w:" + s for s in SEEDS]
 
-    def fit(self, texts: list[str], labels: list[int]) -> Model:
-        """Fit on three quarters, choose the decision shift on the last, then fit on all."""
+    def fit(self, texts: list[str], labels: list[int], keys: list[int] | None = None) -> Model:
+        """Fit on three quarters, choose the decision shift on the last, then fit on all.
+        ``keys`` (hashes of the rows' ids) decide the quarters."""
         y = np.array(labels, float)
         if not len(y) or y.min() == y.max():
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
@@ -74,7 +81,7 @@ class Model:
         index = {v: i for i, v in enumerate(self.names)}
         rows = [np.array(sorted(index[v] for v in terms(t) if v in index), np.int32) for t in texts]
         shapes = np.array([[bool(p.search(t)) for p in PATTERNS.values()] for t in texts], float)
-        shift, held = 0.0, np.arange(len(y)) % 4 == 0
+        shift, held = 0.0, (np.arange(len(y)) if keys is None else np.array(keys, np.int64)) % 4 == 0
         if len(y) >= 400 and 0 < y[~held].sum() < (~held).sum():
             strong, w, bias = self._fit([r for r, h in zip(rows, held) if not h], shapes[~held], y[~held])
             z = np.array([bias + w[r[strong[r]]].sum() + w[r[~strong[r]]].sum() / np.sqrt(max(np.count_nonzero(w[r]), 1)) for r, h in zip(rows, held) if h])
@@ -94,46 +101,64 @@ class Model:
         flat = np.concatenate(rows)
         owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
         hit, all_ = (np.bincount(flat, x, len(self.names)) for x in (y[owner], np.ones(len(flat))))
-        voters = self._choose_voters(hit, all_, y.mean())
+        toxic, clean = self._choose_voters(hit, all_, y.mean())
         column = np.full(len(self.names), -1)
-        column[voters] = np.arange(len(voters))
-        votes = np.zeros((len(rows), len(voters)))
+        column[toxic] = np.arange(len(toxic))
+        column[clean] = len(toxic) + np.arange(len(clean))
+        votes = np.zeros((len(rows), len(toxic) + len(clean)))
         fired = column[flat] >= 0
         votes[owner[fired], column[flat[fired]]] = 1
-        strong = column >= 0
-        w, bias = self._train(flat, owner, strong, self._label_model(np.hstack([votes, shapes]), y))
+        strong = np.zeros(len(self.names), bool)
+        strong[toxic] = True
+        w, bias = self._train(flat, owner, strong, self._label_model(np.hstack([votes, shapes, y[:, None]]), y))
         return strong, w, bias
 
-    def _choose_voters(self, hit: np.ndarray, n: np.ndarray, prior: float) -> np.ndarray:
-        """Terms whose presence speaks for the label by a lower confidence bound of their precision, and the seeds."""
+    def _choose_voters(self, hit: np.ndarray, n: np.ndarray, prior: float) -> tuple[np.ndarray, np.ndarray]:
+        """Voters for toxic: terms whose presence speaks for the label by a lower confidence bound of their
+        precision, and the seeds.  Voters for clean: terms under whose presence the label is rarer than
+        usual by an upper bound."""
         p = (hit + 1) / (n + 2)
         low = p - 1.64 * np.sqrt(p * (1 - p) / (n + 2))
         good = np.flatnonzero((hit >= self.min_docs) & (low > max(2 * prior, 0.3)))
         best = good[np.argsort(-low[good] * np.log1p(hit[good]), kind="stable")][:self.max_voters]
         seeds = {"w:" + s for s in SEEDS}
         own = np.array([i for i, v in enumerate(self.names) if v in seeds and n[i] and low[i] > prior], int)
-        return np.unique(np.concatenate([own, best]))
+        toxic = np.unique(np.concatenate([own, best]))
+        high = p + 1.64 * np.sqrt(p * (1 - p) / (n + 2))
+        calm = np.setdiff1d(np.flatnonzero(high < prior / 2), toxic)
+        calm = calm[np.argsort(high[calm], kind="stable")][:self.max_voters // 4]
+        return toxic, np.sort(calm)
 
     def _label_model(self, votes: np.ndarray, y: np.ndarray) -> np.ndarray:
-        """Posterior labels: EM over voters' hit and false-alarm rates.  A voter's
-        evidence is divided by how many voters it travels with (the sum of its
-        positive correlations), so copies of one signal count once."""
-        m = votes - votes.mean(0)
-        sd = np.sqrt((m * m).mean(0)) + 1e-9
-        corr = np.clip((m.T @ m) / len(m) / np.outer(sd, sd), 0, 1)
-        share = 1 / np.maximum(corr.sum(1), 1)
-        post = np.clip(y * 0.9 + 0.02, 0, 1)  # the labels are one more noisy voter
-        for _ in range(self.rounds):
+        """Posterior labels from all votes, the label's among them (last column).
+
+        Expectation-maximisation over the class prior, each voter's firing rate in either class, and the
+        voters' dependence: the correlation of what the class does not explain of two voters' votes.  A
+        voter's evidence is divided by one plus its positive dependences on all others.
+        """
+        n, m = votes.shape
+        share = np.ones(m)
+        share[:-1] /= np.maximum(1, votes[:, :-1].sum(1).mean())  # before dependences are known: as if all that fire together were one
+        post = 0.1 + 0.8 * y
+        for step in range(self.rounds):
             prior = np.clip(post.mean(), 1e-3, 0.999)
             a = (votes.T @ post + 0.5) / (post.sum() + 1)
             b = (votes.T @ (1 - post) + 0.05) / ((1 - post).sum() + 0.1)
+            if step % 8 == 2:
+                rest = votes - post[:, None] * a - (1 - post)[:, None] * b
+                sd = np.sqrt((rest * rest).mean(0)) + 1e-9
+                tie = np.clip((rest.T @ rest) / n / np.outer(sd, sd), 0, 1)
+                tie[tie < 0.1] = 0
+                np.fill_diagonal(tie, 0)
+                share = 1 / (1 + tie.sum(1))
             fired = np.log(a / b) * share
             quiet = np.log((1 - a) / (1 - b)) * share
-            logit = np.log(prior / (1 - prior)) + votes @ fired + (1 - votes) @ quiet + np.where(y > 0, np.log(18), -np.log(9))
+            logit = np.log(prior / (1 - prior)) + votes @ fired + (1 - votes) @ quiet
             new = 1 / (1 + np.exp(-np.clip(logit, -30, 30)))
-            if np.abs(new - post).max() < 1e-4:
-                break
+            done = np.abs(new - post).max() < 1e-4 and step > 10
             post = new
+            if done:
+                break
         return post
 
     def _train(self, flat: np.ndarray, owner: np.ndarray, strong: np.ndarray, soft: np.ndarray) -> tuple[np.ndarray, float]:
@@ -159,29 +184,33 @@ class Model:
         return float(1 / (1 + np.exp(-min(max(self.logit(found), -30), 30))))
 
     def logit(self, found) -> float:
-        strong = self.strong
-        rest = total = 0.0
-        n = 0
-        for v in found:
-            w = self.weights.get(v)
-            if w is None:
-                continue
-            n += 1
-            if v in strong:
-                total += w
-            else:
-                rest += w
-        return self.bias + total + rest / np.sqrt(max(n, 1))
-
-
-def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Model:
-    """Fit on labelled rows outside the held-out fold, at most ``max_train`` in hash order."""
+        """Sums are exact, so the order of the terms does not matter."""
+        known = [v for v in found if v in self.weights]
+        whole = math.fsum(self.weights[v] for v in known if v in self.strong)
+        rest = math.fsum(self.weights[v] for v in known if v not in self.strong)
+        return self.bias + whole + rest / math.sqrt(max(len(known), 1))
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, max_bytes: int = MAX_BYTES) -> DataFrame:
+    """(h, doc_id, m, text, y): different labelled rows outside the held-out fold, the first in
+    the order of (h, doc_id, m) that stay within both bounds."""
     lab = labels.where(labels["toxic"].isNotNull() & labels["doc_id"].isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("y"))
     lab = lab.where(F.crc32(F.col("doc_id").cast("string")) % FOLDS != 0)
-    chosen = lab.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_train)
-    rows = docs.select(docs["doc_id"].alias("doc_id"), docs["text"].alias("text")).join(F.broadcast(chosen), "doc_id").select("text", "y")
-    got = rows.limit(max_train).toArrow()
-    return Model().fit([t or "" for t in got["text"].to_pylist()], got["y"].to_pylist())
+    asked = F.broadcast(lab.withColumn("h", F.xxhash64("doc_id")).orderBy("h", "doc_id").limit(max_train))
+    t = F.coalesce(docs["text"], F.lit(""))
+    rows = docs.select(docs["doc_id"].alias("doc_id"), t.alias("text")).join(asked, "doc_id")
+    named = rows.select("h", "doc_id", F.md5("text").alias("m"), F.octet_length("text").alias("n"), "y")
+    first = named.dropDuplicates(["doc_id", "m"]).orderBy("h", "doc_id", "m").limit(max_train)
+    order = Window.partitionBy(F.lit(0)).orderBy("h", "doc_id", "m")  # max_train rows at most
+    chosen = first.withColumn("sum", F.sum("n").over(order)).where(F.col("sum") <= max_bytes).select("h", "doc_id", "m", "y")
+    held = rows.select("doc_id", F.md5("text").alias("m"), "text").join(F.broadcast(chosen), ["doc_id", "m"])
+    return held.groupBy("h", "doc_id", "m").agg(F.first("text").alias("text"), F.first("y").alias("y"))
+
+
+def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, max_bytes: int = MAX_BYTES) -> Model:
+    """Fit on labelled rows outside the held-out fold; the bounds say how much reaches the driver."""
+    got = training_rows(docs, labels, max_train, max_bytes).toArrow().sort_by([("h", "ascending"), ("doc_id", "ascending"), ("m", "ascending")])
+    return Model().fit(got["text"].to_pylist(), got["y"].to_pylist(), got["h"].to_pylist())
 
 
 def score_documents(docs: DataFrame, model: Model) -> DataFrame:
