@@ -8,6 +8,7 @@ documents by (block, place), which stays true across retries.
 from __future__ import annotations
 
 import uuid
+from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa
@@ -93,33 +94,41 @@ def get(blob: bytes) -> np.ndarray:
 SCHEMA = "block long, ids array<long>, lens array<long>, n_bytes long, data binary"
 
 
-def pack_blocks(docs: DataFrame) -> DataFrame:
-    """Whole documents in blocks of about 3 MB; (doc_id long, text) in, ``SCHEMA`` out."""
+def pack_blocks(docs: DataFrame, edges: list[int] | None = None) -> DataFrame:
+    """Whole documents in blocks of about 3 MB; (doc_id long, text) in, ``SCHEMA`` out.
+
+    With ``edges`` a block holds ids of one stretch only, ``batch`` of them: below the first
+    edge (null ids too), from the first edge on, and so forth."""
 
     @trimmed
     def run(batches):
         import zstandard
 
-        def row(ids, texts):
+        def row(which):
+            ids, texts, _ = held.pop(which)
             raw = b"".join(texts)
-            return pa.RecordBatch.from_arrays([
-                pa.array([uuid.uuid4().int >> 65], pa.int64()), pa.array([ids], pa.list_(pa.int64())),
-                pa.array([[len(t) for t in texts]], pa.list_(pa.int64())), pa.array([len(raw)], pa.int64()),
-                pa.array([zstandard.ZstdCompressor(3).compress(raw)], pa.binary())], ["block", "ids", "lens", "n_bytes", "data"])
-
-        ids, texts, size = [], [], 0
+            cols = [pa.array([uuid.uuid4().int >> 65], pa.int64()), pa.array([ids], pa.list_(pa.int64())),
+                    pa.array([[len(t) for t in texts]], pa.list_(pa.int64())), pa.array([len(raw)], pa.int64()),
+                    pa.array([zstandard.ZstdCompressor(3).compress(raw)], pa.binary())]
+            names = ["block", "ids", "lens", "n_bytes", "data"]
+            if edges is not None:
+                cols, names = [*cols, pa.array([which], pa.int32())], [*names, "batch"]
+            return pa.RecordBatch.from_arrays(cols, names)
+
+        held: dict[int, list] = {}
         for batch in batches:
             for i, t in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
-                ids.append(i)
-                texts.append(t or b"")
-                size += len(texts[-1])
-                if size >= BLOCK_BYTES or len(ids) >= 50_000:
-                    yield row(ids, texts)
-                    ids, texts, size = [], [], 0
-        if ids:
-            yield row(ids, texts)
-
-    return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, SCHEMA)
+                which = bisect_right(edges, i) if edges and i is not None else 0
+                own = held.setdefault(which, [[], [], 0])
+                own[0].append(i)
+                own[1].append(t or b"")
+                own[2] += len(own[1][-1])
+                if own[2] >= BLOCK_BYTES or len(own[0]) >= 50_000:
+                    yield row(which)
+        for which in list(held):
+            yield row(which)
+
+    return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, SCHEMA + (", batch int" if edges is not None else ""))
 
 
 def unpack(data: bytes) -> np.ndarray:

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from . import scratch
 from .blocks import INVERSE, get, get_sorted, mix, pack_blocks, power_table, prefix_hash, put, put_sorted, unpack
 from .bpe import trimmed
-from .fingerprint_index import NULL_ID, RUN_SCHEMA, _ranges, _rows, hash_bits, merge_join
+from .fingerprint_index import NULL_ID, _ranges, _rows, hash_bits
 
 WINDOW = 50
 GRAM = 26
@@ -128,6 +128,35 @@ def build_runs(blocks: DataFrame, bits: int, parts: int) -> DataFrame:
     return blocks.mapInArrow(run, RUN_SCHEMA)
 
 
+RUN_SCHEMA = "part int, block long, run binary, twice binary"
+
+
+def merge_join(runs: DataFrame, parts: int) -> DataFrame:
+    """(block, hits): per block and range the hashes that another document has too."""
+
+    @trimmed
+    def run(batches):
+        blocks, own, twice = [], [], []
+        for r in _rows(batches):
+            blocks.append(r["block"])
+            own.append(get_sorted(r["run"]))
+            twice.append(get_sorted(r["twice"]))
+        if not blocks:
+            return
+        merged = np.concatenate(own)
+        merged.sort()
+        repeated = np.unique(np.concatenate([merged[1:][merged[1:] == merged[:-1]], *twice]))
+        if not len(repeated):
+            return
+        for b, h in zip(blocks, own):
+            at = np.minimum(np.searchsorted(repeated, h), len(repeated) - 1)
+            hits = h[repeated[at] == h]
+            if len(hits):
+                yield pa.RecordBatch.from_pydict({"block": pa.array([b], pa.int64()), "hits": [put_sorted(hits)]})
+
+    return runs.repartitionById(parts, F.col("part")).mapInArrow(run, "block long, hits binary")
+
+
 # ---- transforms ------------------------------------------------------------
 
 MARKS = 4  # end marks a string, so that both strides end on one

@@ -1,8 +1,8 @@
 """Shared scratch tables: eager Parquet writes that cut lineage.
 
 The folder is the one the session names in ``spark.checkpoint.dir``, which all
-executors share; a temporary folder is used only where that is unset (tests on
-one machine).  A table read back from here never depends on an executor that
+executors share, else a folder in the warehouse; a temporary folder is used only on a
+local master.  A table read back from here never depends on an executor that
 may be lost.
 """
 
@@ -23,6 +23,8 @@ def root(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_keyrun"
     if "dir" not in _OWN:
         _OWN["dir"] = tempfile.mkdtemp(prefix="keyrun-scratch-")
         atexit.register(shutil.rmtree, _OWN["dir"], ignore_errors=True)
@@ -33,21 +35,43 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{root(spark)}/keyrun-{name}-{uuid.uuid4().hex}"
 
 
-def store(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to a fresh scratch table and return a reader of it."""
+def store(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
+    """Write ``df`` to a fresh scratch table, in folders by a column if asked, and return a reader of it."""
     path = new_path(df.sparkSession, name)
-    df.write.option("compression", "zstd").parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.write.option("compression", "zstd")
+    (out.partitionBy(by) if by else out).parquet(path)
+    return _reader(df.sparkSession, df.schema, path)
+
+
+def _reader(spark: SparkSession, schema, path: str) -> DataFrame:
+    out = spark.read.schema(schema).parquet(path)
     out.keyrun_path = path
     return out
 
 
+def part(df: DataFrame, by: str, value) -> DataFrame:
+    """One folder of a table stored by a column, without that column."""
+    plain = type(df.schema)([f for f in df.schema.fields if f.name != by])
+    return _reader(df.sparkSession, plain, f"{df.keyrun_path}/{by}={value}")
+
+
 def drop(df: DataFrame) -> None:
     """Delete a table made by ``store`` that no later step reads."""
-    spark = df.sparkSession
-    path = spark._jvm.org.apache.hadoop.fs.Path(df.keyrun_path)
+    drop_path(df.sparkSession, df.keyrun_path)
+
+
+def drop_path(spark: SparkSession, name: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(name)
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of plans that nothing refers to any more."""
+    import gc
+
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def shuffle_parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))

@@ -328,6 +328,7 @@ def test_fingerprint_index(spark, docs):
     rows = [(i, t) for i, t, *_ in corpus()]
     got = fingerprint_index.contract(docs).collect()
     assert Counter(map(tuple, got)) == brute_words(rows)
+    assert Counter(map(tuple, fingerprint_index.dedup(docs, batches=1).collect())) == brute_words(rows)
     text = fingerprint_index.dedup(docs, texts=True).collect()
     assert Counter((r["doc_id"], len(r["text"].encode().split())) for r in text) == Counter((r["doc_id"], r["n_words"] - r["n_removed"]) for r in got)
     assert fingerprint_index.contract(spark.createDataFrame([], EMPTY)).count() == 0
@@ -335,14 +336,47 @@ def test_fingerprint_index(spark, docs):
 
 def test_fingerprint_index_is_incremental(spark):
     rows = sorted((i, t) for i, t, *_ in corpus(4, 90) if i is not None)
-    want, index, got = brute_words(rows), fingerprint_index.FingerprintIndex(spark, parts=4), Counter()
-    fingerprint_index.FAN_IN, before = 2, fingerprint_index.FAN_IN
-    for k in range(0, len(rows), 25):
-        while k + 25 < len(rows) and k and rows[k][0] == rows[k - 1][0]:
-            k += 1
-        got += Counter(map(tuple, index.add(spark.createDataFrame(rows[k:k + 25], EMPTY)).collect()))
-    fingerprint_index.FAN_IN = before
+    want, got, runs = brute_words(rows), Counter(), []
+    index = fingerprint_index.FingerprintIndex(spark, parts=4)
+    for k in range(0, len(rows), 20):
+        s, e = k, k + 20
+        while 0 < s < len(rows) and rows[s][0] == rows[s - 1][0]:
+            s += 1
+        while e < len(rows) and rows[e][0] == rows[e - 1][0]:
+            e += 1
+        got += Counter(map(tuple, index.add(spark.createDataFrame(rows[s:e], EMPTY)).collect()))
+        runs.append(len(index.runs))
+        index = fingerprint_index.FingerprintIndex.open(spark, index.path)
     assert got == want
+    assert runs[:5] == [1, 2, 1, 2, 1] and len(index.blocks) == len(runs)  # every third batch merges the runs
+
+
+def test_fingerprint_index_reads_old_texts_only_for_hits(spark, monkeypatch):
+    prose = lambda k, n: " ".join(f"w{k}x{j}" for j in range(n))
+    index = fingerprint_index.FingerprintIndex(spark, parts=3)
+    index.add(spark.createDataFrame([(1, prose(1, 60))], EMPTY)).collect()
+    index.add(spark.createDataFrame([(2, prose(2, 60))], EMPTY)).collect()
+    seen, ask = [], fingerprint_index.ask
+
+    def watched(blocks, hits, fresh, *rest):
+        if not fresh:
+            seen.append(blocks.join(hits.select("block").distinct(), "block", "left_semi").selectExpr("ids[0] as i").collect())
+        return ask(blocks, hits, fresh, *rest)
+
+    monkeypatch.setattr(fingerprint_index, "ask", watched)
+    got = index.add(spark.createDataFrame([(3, prose(2, 30) + " " + prose(3, 40)), (4, prose(3, 20))], EMPTY)).collect()
+    assert {(r["doc_id"], r["n_removed"]) for r in got} == {(3, 30), (4, 20)}
+    assert [[r["i"] for r in s] for s in seen] == [[2]]
+
+
+def test_many_ranges_are_reached_over_coarse_ones(spark, docs, monkeypatch):
+    monkeypatch.setattr(fingerprint_index, "MERGED", 2)
+    monkeypatch.setattr(fingerprint_index, "CHUNK", 1000)
+    rows = [(i, t) for i, t, *_ in corpus()]
+    blocks = fingerprint_index.scratch.store(fingerprint_index.pack_blocks(docs), "blocks")
+    index = fingerprint_index.FingerprintIndex(spark, parts=11, coarse=4)
+    assert index.parts == 12
+    assert Counter(map(tuple, index.add_blocks(blocks).collect())) == brute_words(rows)
 
 
 def brute_bytes(rows, window=50):
