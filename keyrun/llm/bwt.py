@@ -441,8 +441,8 @@ def _copies(blocks: DataFrame) -> DataFrame:
                                               "doc": pa.array([NULL_ID if i is None else i for i in r["ids"]], pa.int64()), "digest": pa.array(out, pa.binary())})
 
     marks = scratch.store(blocks.mapInArrow(digests, "block long, place long, doc long, digest binary"), "digests")
-    low = scratch.store(marks.groupBy("digest").agg(F.min("doc").alias("low"), F.max("doc").alias("high")).where("low < high"), "copies")
-    skip = marks.join(low, "digest").where("doc > low").groupBy("block").agg(F.sort_array(F.collect_list("place")).alias("skip"))
+    low = scratch.store(marks.groupBy("digest").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.count("*").alias("n")).where("low < high"), "copies")
+    skip = scratch.join_hot(marks, low, "digest").where("doc > low").groupBy("block").agg(F.sort_array(F.collect_list("place")).alias("skip"))
     return skip
 
 

@@ -6,8 +6,8 @@ merge-joined with the runs of all earlier batches, range by range: hashes that a
 document has too are candidates, in the batch's blocks and in the historical ones.  Only
 blocks with candidates are read again.  Candidates are verified by a cryptographic digest of the
 words: each block reduces its windows to (digest, smallest document), and the minimum over
-blocks decides which windows a smaller document has.  When more than ``FAN_IN`` runs have
-gathered, the join that reads them anyway merges them into one.  A manifest names all tables,
+blocks decides which windows a smaller document has.  When more runs have gathered than stay
+side by side, the join that reads them anyway merges them into one.  A manifest names all tables,
 so an index can be opened again.
 
 Hashes are cut to a width that follows the number of windows: a false match costs
@@ -37,8 +37,8 @@ from .bpe import trimmed
 
 WINDOW = 13
 DIGEST = 12
-FAN_IN = 2  # runs kept side by side
-BATCHES = 4
+FAN_IN = 4  # runs kept side by side
+BATCHES = 3
 MERGED = 8  # blocks merged into one row a range before the first exchange
 COARSE = 2048  # ranges reached in one exchange; more take two
 CHUNK = 4 << 20  # hashes held while coarse ranges are cut finer
@@ -111,6 +111,7 @@ def _ranges(values: np.ndarray, n: int, bits: int, which: range | None = None) -
 
 
 RUN = "part int, run binary, owner binary, twice binary, blocks array<long>"
+JOINED = RUN + ", block long, hits binary, kind int"
 RUN_ARROW = pa.schema([("part", pa.int32()), ("run", pa.binary()), ("owner", pa.binary()), ("twice", pa.binary()), ("blocks", pa.list_(pa.int64()))])
 
 
@@ -211,13 +212,12 @@ def ranges_of(parts: int, coarse: int = COARSE) -> int:
 
 
 def merge_join(fresh: DataFrame, history: list[DataFrame], parts: int, compact: bool) -> DataFrame:
-    """Per range the new run joined with the historical ones.  Rows with a ``part``: the run to
-    store (all of them merged, if ``compact``); with a ``block``: its hashes that another document has."""
+    """Per range the new run joined with the historical ones.  Rows of kind 0: the run to store (all
+    of them merged, if ``compact``); of kind 1: a block's hashes that another document has."""
     rows = fresh.withColumn("old", F.lit(False))
     for h in history:
         rows = rows.unionByName(h.withColumn("old", F.lit(True)))
-    shape = RUN + ", block long, hits binary"
-    arrow = pa.schema([*RUN_ARROW, ("block", pa.int64()), ("hits", pa.binary())])
+    arrow = pa.schema([*RUN_ARROW, ("block", pa.int64()), ("hits", pa.binary()), ("kind", pa.int32())])
 
     @trimmed
     def run(batches):
@@ -244,15 +244,15 @@ def merge_join(fresh: DataFrame, history: list[DataFrame], parts: int, compact:
                 for k, b in enumerate(names):
                     own = hit[order[cuts[k]:cuts[k + 1]]]
                     if len(own):
-                        yield pa.RecordBatch.from_pylist([{"block": b, "hits": put_sorted(own)}], schema=arrow)
+                        yield pa.RecordBatch.from_pylist([{"block": b, "hits": put_sorted(own), "kind": 1}], schema=arrow)
         else:
             mine = None
         keep = _merged([*old, *([mine] if mine else [])]) if compact else mine
         if keep:
             h, owner, _, blocks = keep
-            yield pa.RecordBatch.from_pylist([{"part": part, "run": put_sorted(h), "owner": put(owner), "twice": put_sorted(h[:0]), "blocks": blocks}], schema=arrow)
+            yield pa.RecordBatch.from_pylist([{"part": part, "run": put_sorted(h), "owner": put(owner), "twice": put_sorted(h[:0]), "blocks": blocks, "kind": 0}], schema=arrow)
 
-    return rows.repartitionById(parts, F.col("part")).mapInArrow(run, shape)
+    return rows.repartitionById(parts, F.col("part")).mapInArrow(run, JOINED)
 
 
 def _common(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -438,12 +438,12 @@ class FingerprintIndex:
     def add_blocks(self, new: DataFrame, texts: bool = False, last: bool = False) -> DataFrame:
         """Results of one batch.  ``last``: no batch follows, so nothing is merged for later ones."""
         spark, parts = self.spark, self.parts
-        history = [spark.read.schema(RUN).parquet(p) for p in self.runs]
+        history = [spark.read.schema(JOINED).parquet(p).where("kind = 0").select(*RUN_ARROW.names) for p in self.runs]
         compact = len(history) + 1 > self.fan_in and not last
-        joined = scratch.store(merge_join(build_runs(new, self.window, self.bits, parts, self.coarse), history, parts, compact), "joined")
-        run = scratch.store(joined.where("part is not null").select("part", "run", "owner", "twice", "blocks"), "run")
-        hits = scratch.store(joined.where("block is not null").select("block", "hits"), "hits")
-        scratch.drop(joined)
+        joined = scratch.store(merge_join(build_runs(new, self.window, self.bits, parts, self.coarse), history, parts, compact), "run", "kind")
+        hits = joined.where("kind = 1").select("block", "hits")
+        gone, kept = (self.runs, []) if compact else ([], self.runs)
+        scratch.release(spark)
         asked = ask(new, hits, True, self.window, self.bits, parts)
         if self.blocks:
             old = new.limit(0)
@@ -451,17 +451,18 @@ class FingerprintIndex:
                 old = old.unionByName(spark.read.schema(new.schema).parquet(p))
             asked = asked.unionByName(ask(old, hits, False, self.window, self.bits, parts))
         asked = scratch.store(asked, "asked")
-        scratch.drop(hits)
         answers = scratch.store(answer(asked, parts), "answers")
-        if compact:
-            gone, self.runs = self.runs, [run.keyrun_path]
-        else:
-            gone, self.runs = [], [*self.runs, run.keyrun_path]
+        scratch.release(spark)
+        out = scratch.store(resolve(new, asked, answers, self.window, parts, texts), "result")
+        for path in (asked.keyrun_path, answers.keyrun_path, f"{joined.keyrun_path}/kind=1"):
+            scratch.drop_path(spark, path)
+        self.runs = [*kept, joined.keyrun_path]
         self.blocks.append(new.keyrun_path)
         self._save()
         for p in gone:  # merged, and no longer named by the manifest
             scratch.drop_path(spark, p)
-        return resolve(new, asked, answers, self.window, parts, texts)
+        scratch.release(spark)
+        return out
 
 
 def hash_bits(n_windows: int) -> int:
@@ -477,14 +478,13 @@ def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False, batches: i
     blocks = scratch.store(pack_blocks(docs, sorted(set(edges))), "blocks", "batch")
     size = blocks.agg(F.coalesce(F.sum("n_bytes"), F.lit(0)).alias("n")).first()["n"]
     parts = max(scratch.shuffle_parts(spark), size // (32 << 20))
-    index = FingerprintIndex(spark, window=window, bits=hash_bits(size // 2 + 1), parts=parts)
+    index = FingerprintIndex(spark, window=window, bits=hash_bits(size // 2 + 1), parts=parts, fan_in=1)
     numbers = sorted(r["batch"] for r in blocks.select("batch").distinct().collect())  # at most ``batches``
     out = None
     for k in numbers:
         mine = scratch.part(blocks, "batch", k)
         got = index.add_blocks(mine, texts, last=k == numbers[-1])
         out = got if out is None else out.unionByName(got)
-        scratch.release(spark)
     if out is None:
         names = "text string, was string" if texts else "kept_sha256 string"
         return spark.createDataFrame([], f"doc_id long, n_words long, n_removed long, {names}")

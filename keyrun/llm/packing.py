@@ -6,7 +6,7 @@ histogram of piece lengths, whose size is bounded by the sequence length and not
 by the corpus.  For each bin pattern a bitset subset-sum over the available
 lengths finds the fullest feasible combination; the pattern is used as often as
 the counts allow and removed.  Pieces find their place by their rank within
-their length, so no task sees all rows and none is dealt by a hot length alone.
+their length and a salt, so no task sees all rows; a piece as long as a sequence fills one by itself.
 
 Defined results: a null text is empty (one piece, the end id alone); null or
 repeated ``doc_id`` rows are packed as rows of their own (same pieces repeated);
@@ -29,6 +29,7 @@ from . import scratch
 from .bpe import _slices, trimmed
 
 SALTS = 256
+FULL = 1 << 40  # sequence ids of full pieces start here
 # Texts of these characters only split alike in both tokenizer libraries; any other text goes to the slower one.
 PLAIN = re.compile("[^\t\n\r -~¡-¬®-ɏ–—‘-„…€]").search
 
@@ -156,8 +157,10 @@ def places(patterns: list[tuple[dict[int, int], int]]) -> dict[int, list[tuple[i
 
 def pack_documents(docs: DataFrame, path: str, end_id: int = 2, limit: int = 1024, with_ids: bool = True) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32, sequence_id, offset[, ids]) for every piece."""
-    table = scratch.store(tokenized(docs, path, end_id, limit, with_ids), "pieces")
-    salted = table.withColumn("salt", F.pmod(F.xxhash64("doc_id", "start"), F.lit(SALTS)).cast("int"))
+    table = scratch.store(tokenized(docs, path, end_id, limit, with_ids).withColumn("row", F.monotonically_increasing_id()), "pieces")
+    # A full piece is a sequence by itself and needs no rank: most rows of long texts, at any number of tasks.
+    full = table.where(F.col("length") == limit).withColumns({"sequence_id": F.col("row") + F.lit(FULL), "offset": F.lit(0).cast("long")}).drop("row")
+    salted = table.where(F.col("length") < limit).drop("row").withColumn("salt", F.pmod(F.xxhash64("doc_id", "start"), F.lit(SALTS)).cast("int"))
     cells = salted.groupBy("length", "salt").count().orderBy("length", "salt").collect()  # at most limit * SALTS rows
     counts: dict[int, int] = {}
     offsets = []
@@ -181,8 +184,8 @@ def pack_documents(docs: DataFrame, path: str, end_id: int = 2, limit: int = 102
             yield from rows.to_batches()
 
     ranked = salted.withColumn("rank", F.row_number().over(Window.partitionBy("length", "salt").orderBy("doc_id", "start", "ids_crc32")))
-    schema = ", ".join(f"{n} {t}" for n, t in table.dtypes) + ", sequence_id long, offset long"
-    return ranked.mapInArrow(assign, schema)
+    schema = ", ".join(f"{n} {t}" for n, t in table.dtypes if n != "row") + ", sequence_id long, offset long"
+    return ranked.mapInArrow(assign, schema).unionByName(full)
 
 
 def sequences(packed: DataFrame) -> DataFrame:

@@ -14,6 +14,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
 
@@ -75,3 +76,18 @@ def release(spark: SparkSession) -> None:
 
 def shuffle_parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def join_hot(big: DataFrame, small: DataFrame, key: str, n: str = "n", share: int = 1000, least: int = 10_000) -> DataFrame:
+    """Inner join on ``key``, of which ``small`` has one row each with the number ``n`` of rows in ``big``.
+
+    Keys that hold more than one row in ``share`` of ``big`` (so at most ``share`` keys) are
+    joined where their rows lie, by broadcast; only the others are exchanged by key.
+    """
+    seen = small.agg(F.sum(n).alias("all"), F.max(n).alias("most")).first()
+    limit = max(least, (seen["all"] or 0) // share)
+    if (seen["most"] or 0) <= limit:
+        return big.join(small.drop(n), key)
+    hot = F.broadcast(small.where(F.col(n) > limit).drop(n))
+    rest = big.join(F.broadcast(hot.select(key)), key, "left_anti")
+    return big.join(hot, key).unionByName(rest.join(small.where(F.col(n) <= limit).drop(n), key))

@@ -275,11 +275,11 @@ def components(links: DataFrame, name: str = "cc") -> DataFrame:
     mark = None
     while True:
         both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = scratch.store(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), name)
-        large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        low = scratch.store(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count_if(F.col("v") > F.col("u")).alias("n")), name)
+        large = scratch.join_hot(both.where("v > u"), low, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         large = scratch.store(flat(large, F.col("u"), F.col("v")), name)
-        least = scratch.store(large.groupBy("u").agg(F.min("v").alias("m")), name)
-        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
+        least = scratch.store(large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")), name)
+        small = scratch.join_hot(large, least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
         new = scratch.store(flat(small, F.col("u"), F.col("v")), name)
         for old in (edges, low, large, least):
             scratch.drop(old)
@@ -296,13 +296,13 @@ def components(links: DataFrame, name: str = "cc") -> DataFrame:
 def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 3) -> DataFrame:
     """(doc_id, fingerprint, component_id) for every row of ``docs``."""
     marked = scratch.store(fingerprints(docs, shingle), "fp")
-    distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "fps")
+    distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low"), F.count("*").alias("rows")), "fps")
     tree = components(link_fingerprints(distinct, radius))
-    joined = distinct.join(tree, distinct["fp"] == tree["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+    joined = distinct.join(tree, distinct["fp"] == tree["node"], "left").select("fp", "low", "rows", F.coalesce("root", "fp").alias("root"))
     joined = scratch.store(joined, "roots")
-    least = scratch.store(joined.groupBy("root").agg(F.min("low").alias("component_id")), "least")
-    table = scratch.store(joined.join(least, "root").select("fp", "component_id"), "named")
-    return marked.join(table, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    least = scratch.store(joined.groupBy("root").agg(F.min("low").alias("component_id"), F.count("*").alias("n")), "least")
+    table = scratch.store(scratch.join_hot(joined, least, "root").select("fp", "component_id", F.col("rows").alias("n")), "named")
+    return scratch.join_hot(marked, table, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
 # ---- near copies by shingle similarity -------------------------------------
@@ -566,7 +566,7 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: i
     first; then all their pairs that these do not connect.  Null ``doc_id`` rows
     take no part."""
     marked = scratch.store(wide_fingerprints(docs.where(docs["doc_id"].isNotNull()), shingle), "wide")
-    distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low")), "wides")
+    distinct = scratch.store(marked.groupBy("fp").agg(F.min("doc_id").alias("low"), F.count("*").alias("n")), "wides")
     plan = table_plan(distinct.count())
     keyed = distinct.select("low", "fp").mapInArrow(_keys(*plan), "key long, id long, fp binary")
     found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id")
@@ -578,7 +578,7 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: i
         left = scratch.store(open_pairs(distinct, opened, links, plan, bucket), "left")
         links = links.unionByName(scratch.store(similar_pairs(docs, left, shingle, least), "similar"))
     tree = components(links)
-    joined = marked.join(distinct, "fp").select("doc_id", "low")
+    joined = scratch.join_hot(marked, distinct, "fp").select("doc_id", "low")
     roots = joined.join(tree, joined["low"] == tree["node"], "left").select("doc_id", F.coalesce("root", "low").alias("root"))
     return roots.where("doc_id <> root").distinct()
 

@@ -337,7 +337,7 @@ def test_fingerprint_index(spark, docs):
 def test_fingerprint_index_is_incremental(spark):
     rows = sorted((i, t) for i, t, *_ in corpus(4, 90) if i is not None)
     want, got, runs = brute_words(rows), Counter(), []
-    index = fingerprint_index.FingerprintIndex(spark, parts=4)
+    index = fingerprint_index.FingerprintIndex(spark, parts=4, fan_in=2)
     for k in range(0, len(rows), 20):
         s, e = k, k + 20
         while 0 < s < len(rows) and rows[s][0] == rows[s - 1][0]:
