@@ -7,8 +7,9 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from keyrun.llm import bpe, bwt, fingerprint_index, lines, packing, quality, sharding, simhash, topk
+from keyrun.llm import bpe, bwt, fingerprint_index, lines, packing, quality, sharding, simhash, topk, toxicity
 
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi pi rho sigma tau ünïcode étude".split()
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -436,14 +437,55 @@ def test_lines(spark, docs):
             if sum(bool(x.encode().split()) for x in c) >= 2:
                 place = (low_id(i), t or "", no)
                 held.append(("\n".join(c), place))
-    seen = Counter(t for t, _ in set(held))
     got = {(r["doc_id"], r["n_lines"], r["n_removed"]) for r in lines.contract(docs).collect()}
     assert {(i, n) for i, n, _ in got} == {(i, (t or "").count("\n") + 1) for i, t, *_ in rows}
-    again = sum(n - 1 for n in seen.values())
-    assert again > 0 and sum(r for *_, r in got) > 0
+    lowest = {}
+    for t, place in held:
+        lowest[t] = min(place[0::2], lowest.get(t, place[0::2]))
+    want = Counter()
+    for (i, text, no), t in {(p, t) for t, p in held if p[0] != -(1 << 63) and p[0] != 7}:
+        want[i] += (t.count("\n") + 1) * ((i, no) > lowest[t])
+    mine = Counter({i: r for i, _, r in got if i is not None and i != 7})
+    assert sum(want.values()) > 0 and {i: n for i, n in want.items() if n} == {i: n for i, n in mine.items() if n}
     out = lines.dedup_lines(docs)
     assert out.columns == docs.columns and out.count() == len(rows)
     left = Counter()
     for i, t in {(r["doc_id"], r["text"]) for r in out.collect()}:
         left.update(t2 for t2 in [t] if t2)
     assert lines.contract(spark.createDataFrame([], EMPTY)).count() == 0
+
+
+def test_toxicity_does_not_depend_on_where_rows_lie(spark):
+    d, l = (spark.read.parquet(f"/root/testdata/sf0.01/{n}.parquet") for n in ("documents", "labels"))
+    a, b = toxicity.fit(d, l), toxicity.fit(d.repartition(7, "text").unionByName(d.limit(50)), l.repartition(3))
+    assert (a.bias, a.weights, a.strong) == (b.bias, b.weights, b.strong)
+    # A score is the logistic of the bias, the voters' weights and the others' over the root of their number.
+    got = {r["doc_id"]: (r["held_out"], r["score"], r["predicted"]) for r in toxicity.score_documents(d, a).collect()}
+    for i, t in d.select("doc_id", "text").collect():
+        known = sorted(v for v in toxicity.terms(t or "") if v in a.weights)
+        z = a.bias + sum(a.weights[v] for v in known if v in a.strong) + sum(a.weights[v] for v in known if v not in a.strong) / max(len(known), 1) ** 0.5
+        held, score, predicted = got[i]
+        assert held == (zlib.crc32(str(i).encode()) % 5 == 0) and abs(score - 1 / (1 + np.exp(-z))) < 1e-9 and predicted == (score >= 0.5)
+    # No held-out row trains, and both bounds hold.
+    rows = toxicity.training_rows(d, l, 100, 50_000).collect()
+    assert 0 < len(rows) <= 100 and sum(len(r["text"].encode()) for r in rows) <= 50_000
+    assert all(zlib.crc32(str(r["doc_id"]).encode()) % 5 for r in rows)
+
+
+def test_label_model_discounts_copies_of_a_voter():
+    r = np.random.default_rng(3)
+    y = (r.random(3000) < 0.2).astype(float)
+    vote = lambda a, b: np.where(y > 0, r.random(3000) < a, r.random(3000) < b).astype(float)
+    good = [vote(0.8, 0.02) for _ in range(3)]
+    noisy = vote(0.5, 0.3)
+    copies = [np.where(r.random(3000) < 0.98, noisy, 1 - noisy) for _ in range(12)]
+    label = np.where(r.random(3000) < 0.95, y, 1 - y)
+    post = toxicity.Model()._label_model(np.stack([*good, *copies, label], 1), label)
+    assert ((post > 0.5) == (y > 0)).mean() > 0.97  # twelve copies of one weak voter do not outvote the rest
+
+
+def test_hot_keys_join_like_any_other(spark):
+    big = spark.range(5000).select(F.when(F.col("id") < 3000, 0).otherwise(F.col("id")).alias("k"), F.col("id").alias("v"))
+    small = big.groupBy("k").agg(F.count("*").alias("n")).withColumn("w", F.col("k") * 2)
+    got = fingerprint_index.scratch.join_hot(big, small, "k", least=100)
+    assert got.exceptAll(big.join(small.drop("n"), "k").select(got.columns)).isEmpty() and got.count() == 5000
