@@ -91,6 +91,8 @@ def _level(h: DataFrame, known: list[list[tuple]], offsets: list[tuple], weight:
 
 def _borders(h: DataFrame, buckets: int) -> CellMap:
     """``h`` has the hex key ``_h``.  Reads that column only, once a level."""
+    if buckets <= 1:
+        return CellMap([0], [h.count()])
     known: list[list[tuple]] = []
     prefix, at_of, offsets = {0: ""}, {0: 0}, [(0, 0)]
     weight, fresh, collected = None, 1, 0

@@ -375,3 +375,27 @@ def test_streaming(spark, tmp_path):
     pairs = streaming.interval_pairs(streaming.read_events(spark, SF), streaming.read_events(spark, SF), "user_id", "1 hour", "30 minutes").writeStream.format("memory").queryName("p").trigger(availableNow=True).start()
     pairs.awaitTermination()
     assert all(x["ts_b"] > x["ts_a"] for x in spark.table("p").limit(50).collect())
+
+
+def test_late_rows_and_static_joins(spark, tmp_path):
+    e = spark.read.parquet(f"{SF}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    ends = e.agg(F.min("ts").alias("a"), F.max("ts").alias("b")).first()
+    late = streaming.late_rows(e, ends["b"]).first()["late"]
+    assert late == e.where(F.col("ts") < F.lit(ends["b"])).count() > 0
+    users = e.select("user_id").distinct().withColumn("even", F.col("user_id") % 2 == 0)
+    q = streaming.enrich(streaming.read_events(spark, SF), users, "user_id").writeStream.format("memory").queryName("j").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert spark.table("j").count() == e.count()
+    # A second file whose rows are older than the watermark the first one set: they are dropped from the windows.
+    plain = spark.read.parquet(f"{SF}/events.parquet")
+    src = f"{tmp_path}/src"
+    plain.coalesce(1).write.parquet(src)
+    s = lambda: streaming.windowed(spark.readStream.schema(streaming.EVENTS).parquet(src).withColumn("ts", F.col("ts").cast("timestamp")), "sliding", "2 days", "1 day", "1 hour")
+    run = lambda: s().writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/cp").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    run()
+    before = spark.read.parquet(f"{tmp_path}/out").agg(F.sum("n")).first()[0]
+    plain.limit(40).coalesce(1).write.mode("append").parquet(src)
+    run()
+    twin = streaming.windowed(e, "sliding", "2 days", "1 day")
+    rows = spark.read.parquet(f"{tmp_path}/out")
+    assert before > 0 and rows.select(twin.columns).exceptAll(twin).isEmpty()
