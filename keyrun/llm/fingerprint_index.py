@@ -436,13 +436,17 @@ class FingerprintIndex:
         return self.add_blocks(scratch.store(pack_blocks(docs), "blocks"), texts, last)
 
     def add_blocks(self, new: DataFrame, texts: bool = False, last: bool = False) -> DataFrame:
-        """Results of one batch.  ``last``: no batch follows, so nothing is merged for later ones."""
+        """Results of one batch.  ``last``: no batch follows, so its run is not kept and the index ends empty."""
         spark, parts = self.spark, self.parts
         history = [spark.read.schema(JOINED).parquet(p).where("kind = 0").select(*RUN_ARROW.names) for p in self.runs]
         compact = len(history) + 1 > self.fan_in and not last
         joined = scratch.store(merge_join(build_runs(new, self.window, self.bits, parts, self.coarse), history, parts, compact), "run", "kind")
         hits = joined.where("kind = 1").select("block", "hits")
         gone, kept = (self.runs, []) if compact else ([], self.runs)
+        if last:  # nothing is joined with these any more
+            gone, kept = [], []
+            for p in [*self.runs, f"{joined.keyrun_path}/kind=0"]:
+                scratch.drop_path(spark, p)
         scratch.release(spark)
         asked = ask(new, hits, True, self.window, self.bits, parts)
         if self.blocks:
@@ -451,11 +455,15 @@ class FingerprintIndex:
                 old = old.unionByName(spark.read.schema(new.schema).parquet(p))
             asked = asked.unionByName(ask(old, hits, False, self.window, self.bits, parts))
         asked = scratch.store(asked, "asked")
+        scratch.release(spark)
         answers = scratch.store(answer(asked, parts), "answers")
         scratch.release(spark)
         out = scratch.store(resolve(new, asked, answers, self.window, parts, texts), "result")
         for path in (asked.keyrun_path, answers.keyrun_path, f"{joined.keyrun_path}/kind=1"):
             scratch.drop_path(spark, path)
+        if last:
+            self.runs, self.blocks = [], []
+            return out
         self.runs = [*kept, joined.keyrun_path]
         self.blocks.append(new.keyrun_path)
         self._save()
@@ -473,18 +481,20 @@ def hash_bits(n_windows: int) -> int:
 def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False, batches: int = BATCHES) -> DataFrame:
     """Batches of rising ids through an index whose hash width and ranges are fitted to the whole."""
     spark = docs.sparkSession
+    scratch.release(spark)
     ids = docs.select(docs["doc_id"].cast("long").alias("id"))
-    edges = ids.agg(F.percentile_approx("id", [k / batches for k in range(1, batches)], 1000)).first()[0] or []
-    blocks = scratch.store(pack_blocks(docs, sorted(set(edges))), "blocks", "batch")
-    size = blocks.agg(F.coalesce(F.sum("n_bytes"), F.lit(0)).alias("n")).first()["n"]
-    parts = max(scratch.shuffle_parts(spark), size // (32 << 20))
-    index = FingerprintIndex(spark, window=window, bits=hash_bits(size // 2 + 1), parts=parts, fan_in=1)
-    numbers = sorted(r["batch"] for r in blocks.select("batch").distinct().collect())  # at most ``batches``
+    edges = ids.agg(F.percentile_approx("id", [k / batches for k in range(1, batches)], 1000)).first()[0] if batches > 1 else None
     out = None
-    for k in numbers:
-        mine = scratch.part(blocks, "batch", k)
-        got = index.add_blocks(mine, texts, last=k == numbers[-1])
-        out = got if out is None else out.unionByName(got)
+    with scratch.temporary(spark) as keep:
+        blocks = scratch.store(pack_blocks(docs, sorted(set(edges or []))), "blocks", "batch")
+        size = blocks.agg(F.coalesce(F.sum("n_bytes"), F.lit(0)).alias("n")).first()["n"]
+        parts = max(scratch.shuffle_parts(spark), size // (32 << 20))
+        index = FingerprintIndex(spark, window=window, bits=hash_bits(size // 2 + 1), parts=parts, fan_in=1)
+        numbers = sorted(r["batch"] for r in blocks.select("batch").distinct().collect())  # at most ``batches``
+        for k in numbers:
+            got = keep(index.add_blocks(scratch.part(blocks, "batch", k), texts, last=k == numbers[-1]))
+            out = got if out is None else out.unionByName(got)
+        scratch.drop_path(spark, index.path)
     if out is None:
         names = "text string, was string" if texts else "kept_sha256 string"
         return spark.createDataFrame([], f"doc_id long, n_words long, n_removed long, {names}")

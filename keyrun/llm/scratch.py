@@ -12,6 +12,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -36,10 +37,34 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{root(spark)}/keyrun-{name}-{uuid.uuid4().hex}"
 
 
+_OPEN: list[list[str]] = []
+
+
+@contextmanager
+def temporary(spark: SparkSession):
+    """Tables stored inside are deleted at the end, but for those passed to the function it gives."""
+    _OPEN.append([])
+
+    def keep(df: DataFrame) -> DataFrame:
+        _OPEN[-1].remove(df.keyrun_path)
+        if len(_OPEN) > 1:
+            _OPEN[-2].append(df.keyrun_path)
+        return df
+
+    try:
+        yield keep
+    finally:
+        for path in _OPEN.pop():
+            drop_path(spark, path)
+        release(spark)
+
+
 def store(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
     """Write ``df`` to a fresh scratch table, in folders by a column if asked, and return a reader of it."""
     path = new_path(df.sparkSession, name)
     out = df.write.option("compression", "zstd")
+    if _OPEN:
+        _OPEN[-1].append(path)
     (out.partitionBy(by) if by else out).parquet(path)
     return _reader(df.sparkSession, df.schema, path)
 

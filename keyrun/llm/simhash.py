@@ -585,6 +585,7 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: i
 
 def one_of_each(docs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFrame:
     """``docs`` without the documents that a smaller one of their group stands for."""
-    gone = scratch.store(near_copies(docs, shingle, least), "gone")
+    with scratch.temporary(docs.sparkSession) as keep:
+        gone = keep(scratch.store(near_copies(docs, shingle, least), "gone"))
     whole = docs.select(docs["doc_id"].alias("_id"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
     return whole.join(gone, whole["_id"] == gone["doc_id"], "left_anti").select("_row.*")
