@@ -24,7 +24,6 @@ from __future__ import annotations
 
 import math
 import re
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -46,12 +45,15 @@ PREFIX = (4, 5, 6, 7)
 EPOCHS = 120
 
 
+def word_terms(word: str) -> list[str]:
+    return ["w:" + word, *("p:" + word[:k] for k in PREFIX if len(word) > k)]
+
+
 def terms(text: str) -> set[str]:
     """Whole words (``w:``) and word beginnings (``p:``) of a text."""
     out: set[str] = set()
     for w in set(WORD(text.lower())):
-        out.add("w:" + w)
-        out.update("p:" + w[:k] for k in PREFIX if len(w) > k)
+        out.update(word_terms(w))
     return out
 
 
@@ -72,14 +74,7 @@ class Model:
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
             self.strong = set(self.weights)
             return self
-        seen: Counter = Counter()
-        for t in texts:
-            seen.update(terms(t))
-        seeds = {"w:" + w for w in SEEDS}
-        self.names = sorted(v for v, n in seen.items() if n >= self.min_docs or v in seeds)
-        del seen
-        index = {v: i for i, v in enumerate(self.names)}
-        rows = [np.array(sorted(index[v] for v in terms(t) if v in index), np.int32) for t in texts]
+        rows = self._index(texts)
         shapes = np.array([[bool(p.search(t)) for p in PATTERNS.values()] for t in texts], float)
         shift, held = 0.0, (np.arange(len(y)) if keys is None else np.array(keys, np.int64)) % 4 == 0
         if len(y) >= 400 and 0 < y[~held].sum() < (~held).sum():
@@ -96,6 +91,28 @@ class Model:
         del self.names
         return self
 
+    def _index(self, texts: list[str]) -> list[np.ndarray]:
+        """Sorted term numbers of each text; ``names`` holds the terms that enough texts have, and the seeds."""
+        number: dict[str, int] = {}
+        of_word: dict[str, tuple[int, ...]] = {}
+        rows = []
+        for t in texts:
+            found: set[int] = set()
+            for w in set(WORD(t.lower())):
+                hit = of_word.get(w)
+                if hit is None:
+                    hit = of_word[w] = tuple(number.setdefault(v, len(number)) for v in word_terms(w))
+                found.update(hit)
+            rows.append(np.fromiter(found, np.int32, len(found)))
+        del of_word
+        count = np.bincount(np.concatenate(rows), minlength=len(number))
+        seeds = {"w:" + w for w in SEEDS}
+        self.names = sorted(v for v, i in number.items() if count[i] >= self.min_docs or v in seeds)
+        place = np.full(len(number), -1, np.int32)
+        place[[number[v] for v in self.names]] = np.arange(len(self.names))
+        moved = (place[r] for r in rows)
+        return [np.sort(r[r >= 0]) for r in moved]
+
     def _fit(self, rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
         """(which terms vote, weight of each term, bias)"""
         flat = np.concatenate(rows)
@@ -110,7 +127,9 @@ class Model:
         votes[owner[fired], column[flat[fired]]] = 1
         strong = np.zeros(len(self.names), bool)
         strong[toxic] = True
-        w, bias = self._train(flat, owner, strong, self._label_model(np.hstack([votes, shapes, y[:, None]]), y))
+        soft = self._label_model(np.hstack([votes, shapes, y[:, None]]), y)
+        del votes, column, fired
+        w, bias = self._train(flat, owner, strong, soft)
         return strong, w, bias
 
     def _choose_voters(self, hit: np.ndarray, n: np.ndarray, prior: float) -> tuple[np.ndarray, np.ndarray]:
@@ -165,12 +184,24 @@ class Model:
         """Logistic regression on presence of terms; voters weigh in whole, other terms by the root of their number."""
         n, m = len(soft), len(strong)
         size = np.maximum(np.bincount(owner, minlength=n), 1)
-        value = np.where(strong[flat], 3.0, (1 / np.sqrt(size))[owner])
+        weight = 1 / np.sqrt(size)
+        voting = strong[flat]
+        vf, vo, of, oo = flat[voting], owner[voting], flat[~voting].astype(np.intp), owner[~voting]
+        order = np.argsort(of, kind="stable")
+        by_term = oo[order]
+        present, begin = np.unique(of[order], return_index=True)
+        del order
+        texts, first = np.unique(oo, return_index=True)  # rows lie together
         w, b, gw, gb = np.zeros(m), -2.0, np.full(m, 1e-6), 1e-6
         for _ in range(EPOCHS):
-            z = np.bincount(owner, w[flat] * value, n) + b
+            z = 3.0 * np.bincount(vo, w[vf], n) + b
+            if len(of):
+                z[texts] += weight[texts] * np.add.reduceat(w[of], first)
             err = 1 / (1 + np.exp(-z)) - soft
-            g = np.bincount(flat, err[owner] * value, m) / n + 1e-5 * w
+            g = 3.0 * np.bincount(vf, err[vo], m)
+            if len(of):
+                g[present] += np.add.reduceat((err * weight)[by_term], begin)
+            g = g / n + 1e-5 * w
             gw += g * g
             gb += err.mean() ** 2
             w -= 0.5 * g / np.sqrt(gw)
@@ -229,8 +260,7 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
                 for w in set(WORD(t.lower())):
                     hit = cache.get(w)
                     if hit is None:
-                        names = ["w:" + w, *("p:" + w[:k] for k in PREFIX if len(w) > k)]
-                        hit = cache[w] = tuple(v for v in names if v in keep)
+                        hit = cache[w] = tuple(v for v in word_terms(w) if v in keep)
                         if len(cache) > 500_000:
                             cache.clear()
                     if hit:
