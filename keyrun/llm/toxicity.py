@@ -57,6 +57,22 @@ def terms(text: str) -> set[str]:
     return out
 
 
+def _begins(count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(numbers that occur, where the slice of each begins) in an array sorted by number."""
+    found = np.flatnonzero(count)
+    return found, (np.cumsum(count) - count)[found]
+
+
+def _slice_sums(value: np.ndarray, index: np.ndarray, begin: np.ndarray, step: int = 1 << 18) -> np.ndarray:
+    """Sums of ``value[index]`` over the slices from each of ``begin`` to the next, some ``step`` items at a time."""
+    out = np.zeros(len(begin))
+    cuts = np.unique(np.append(np.searchsorted(begin, np.arange(0, len(index), step)), len(begin)))
+    for lo, hi in zip(cuts[:-1], cuts[1:]):
+        a, e = begin[lo], begin[hi] if hi < len(begin) else len(index)
+        out[lo:hi] = np.add.reduceat(value[index[a:e]], begin[lo:hi] - a)
+    return out
+
+
 class Model:
     """Voter choice, label model and classifier; small and picklable."""
 
@@ -74,8 +90,8 @@ class Model:
             self.weights = {"w:" + s: 6.0 for s in SEEDS}
             self.strong = set(self.weights)
             return self
-        rows = self._index(texts)
         shapes = np.array([[bool(p.search(t)) for p in PATTERNS.values()] for t in texts], float)
+        rows = self._index(texts)
         shift, held = 0.0, (np.arange(len(y)) if keys is None else np.array(keys, np.int64)) % 4 == 0
         if len(y) >= 400 and 0 < y[~held].sum() < (~held).sum():
             strong, w, bias = self._fit([r for r, h in zip(rows, held) if not h], shapes[~held], y[~held])
@@ -116,19 +132,23 @@ class Model:
     def _fit(self, rows: list[np.ndarray], shapes: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
         """(which terms vote, weight of each term, bias)"""
         flat = np.concatenate(rows)
-        owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        hit, all_ = (np.bincount(flat, x, len(self.names)) for x in (y[owner], np.ones(len(flat))))
+        size = np.array([len(r) for r in rows])
+        owner = np.repeat(np.arange(len(rows), dtype=np.int32), size)
+        all_ = np.bincount(flat, minlength=len(self.names))
+        hit = np.bincount(flat[np.repeat(y > 0, size)], minlength=len(self.names))
         toxic, clean = self._choose_voters(hit, all_, y.mean())
-        column = np.full(len(self.names), -1)
+        column = np.full(len(self.names), -1, np.int16)
         column[toxic] = np.arange(len(toxic))
         column[clean] = len(toxic) + np.arange(len(clean))
-        votes = np.zeros((len(rows), len(toxic) + len(clean)))
-        fired = column[flat] >= 0
-        votes[owner[fired], column[flat[fired]]] = 1
+        votes = np.zeros((len(rows), len(toxic) + len(clean) + shapes.shape[1] + 1))
+        for i, r in enumerate(rows):
+            at = column[r]
+            votes[i, at[at >= 0]] = 1
+        votes[:, -1 - shapes.shape[1]:] = np.column_stack([shapes, y])
         strong = np.zeros(len(self.names), bool)
         strong[toxic] = True
-        soft = self._label_model(np.hstack([votes, shapes, y[:, None]]), y)
-        del votes, column, fired
+        soft = self._label_model(votes, y)
+        del votes
         w, bias = self._train(flat, owner, strong, soft)
         return strong, w, bias
 
@@ -164,15 +184,17 @@ class Model:
             a = (votes.T @ post + 0.5) / (post.sum() + 1)
             b = (votes.T @ (1 - post) + 0.05) / ((1 - post).sum() + 0.1)
             if step % 8 == 2:
-                rest = votes - post[:, None] * a - (1 - post)[:, None] * b
-                sd = np.sqrt((rest * rest).mean(0)) + 1e-9
+                rest = np.outer(post, b - a)
+                rest += votes
+                rest -= b
+                sd = np.sqrt(np.einsum("ij,ij->j", rest, rest) / n) + 1e-9
                 tie = np.clip((rest.T @ rest) / n / np.outer(sd, sd), 0, 1)
                 tie[tie < 0.1] = 0
                 np.fill_diagonal(tie, 0)
                 share = 1 / (1 + tie.sum(1))
             fired = np.log(a / b) * share
             quiet = np.log((1 - a) / (1 - b)) * share
-            logit = np.log(prior / (1 - prior)) + votes @ fired + (1 - votes) @ quiet
+            logit = np.log(prior / (1 - prior)) + votes @ (fired - quiet) + quiet.sum()
             new = 1 / (1 + np.exp(-np.clip(logit, -30, 30)))
             done = np.abs(new - post).max() < 1e-4 and step > 10
             post = new
@@ -186,21 +208,19 @@ class Model:
         size = np.maximum(np.bincount(owner, minlength=n), 1)
         weight = 1 / np.sqrt(size)
         voting = strong[flat]
-        vf, vo, of, oo = flat[voting], owner[voting], flat[~voting].astype(np.intp), owner[~voting]
-        order = np.argsort(of, kind="stable")
-        by_term = oo[order]
-        present, begin = np.unique(of[order], return_index=True)
-        del order
-        texts, first = np.unique(oo, return_index=True)  # rows lie together
+        vf, vo, of, oo = flat[voting], owner[voting], flat[~voting], owner[~voting]
+        del voting
+        texts, first = _begins(np.bincount(oo, minlength=n))  # rows lie together
+        present, begin = _begins(np.bincount(of, minlength=m))
+        by_term = oo[np.argsort(of, kind="stable")]
+        del oo
         w, b, gw, gb = np.zeros(m), -2.0, np.full(m, 1e-6), 1e-6
         for _ in range(EPOCHS):
             z = 3.0 * np.bincount(vo, w[vf], n) + b
-            if len(of):
-                z[texts] += weight[texts] * np.add.reduceat(w[of], first)
+            z[texts] += weight[texts] * _slice_sums(w, of, first)
             err = 1 / (1 + np.exp(-z)) - soft
             g = 3.0 * np.bincount(vf, err[vo], m)
-            if len(of):
-                g[present] += np.add.reduceat((err * weight)[by_term], begin)
+            g[present] += _slice_sums(err * weight, by_term, begin)
             g = g / n + 1e-5 * w
             gw += g * g
             gb += err.mean() ** 2
@@ -241,7 +261,9 @@ def training_rows(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN
 def fit(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, max_bytes: int = MAX_BYTES) -> Model:
     """Fit on labelled rows outside the held-out fold; the bounds say how much reaches the driver."""
     got = training_rows(docs, labels, max_train, max_bytes).toArrow().sort_by([("h", "ascending"), ("doc_id", "ascending"), ("m", "ascending")])
-    return Model().fit(got["text"].to_pylist(), got["y"].to_pylist(), got["h"].to_pylist())
+    texts, labels_, keys = (got[c].to_pylist() for c in ("text", "y", "h"))
+    del got
+    return Model().fit(texts, labels_, keys)
 
 
 def score_documents(docs: DataFrame, model: Model) -> DataFrame:
