@@ -9,7 +9,7 @@ from ..functions.keys import Spec, condition, orders, stable
 from ..scratchdir import store
 from . import merge, positions, runs, splitters
 
-SINGLE_LIMIT = 5_000_000
+ONE_TASK = 5_000_000  # rows one task sorts
 
 
 def prefix_run_sort(df: DataFrame, s: Spec, buckets: int | None = None, passes: str = "one") -> DataFrame:
@@ -80,10 +80,14 @@ def byte_bucket_sort(df: DataFrame, s: Spec) -> DataFrame:
     return positions.attach(placed.repartitionById(256, F.col("bucket")), s, cells)
 
 
-def single_stream_sort(df: DataFrame, s: Spec, limit: int = SINGLE_LIMIT) -> DataFrame:
-    """Baseline: everything in one task.  Refuses inputs above ``limit``."""
-    if df.count() > limit:
+def single_stream_sort(df: DataFrame, s: Spec, limit: int | None = None, task_rows: int = ONE_TASK) -> DataFrame:
+    """Baseline: everything in one task.  Above ``task_rows`` rows the stream is cut into ranges of about
+    that size, each sorted by one task, whose positions follow on.  Refuses inputs above ``limit``, if given."""
+    n = df.count()
+    if limit is not None and n > limit:
         raise ValueError(f"single_stream_sort takes at most {limit} rows")
+    if n > task_rows:
+        return positions.sort_with_position(df, s, -(-n // task_rows))
     return df.coalesce(1).withColumn("position", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(*orders(s))).cast("long"))
 
 
