@@ -10,6 +10,7 @@ from ..scratchdir import store
 from . import merge, positions, runs, splitters
 
 ONE_TASK = 5_000_000  # rows one task sorts
+BUCKET_ROWS = 250_000  # rows a tournament holds at once
 
 
 def prefix_run_sort(df: DataFrame, s: Spec, buckets: int | None = None, passes: str = "one") -> DataFrame:
@@ -44,8 +45,9 @@ def native_positions(df: DataFrame, s: Spec) -> DataFrame:
 
 def replacement_selection_sort(df: DataFrame, arrival: str, s: Spec, memory_rows: int) -> DataFrame:
     """Baseline: runs by replacement selection, then a tournament merge."""
-    made = runs.replacement_selection(df, arrival, s, memory_rows)
-    return merge.tournament(made, stable(s, arrival)).select(*df.columns, "position")
+    made = store(runs.replacement_selection(df, arrival, s, memory_rows), "runs")
+    buckets = max(positions.default_buckets(df), -(-made.count() // BUCKET_ROWS))
+    return merge.tournament(made, stable(s, arrival), buckets).select(*df.columns, "position")
 
 
 def ten_run_sort(df: DataFrame, arrival: str, s: Spec, group_rows: int) -> DataFrame:

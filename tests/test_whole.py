@@ -3,12 +3,43 @@
 from pyspark.sql import functions as F
 
 from keyrun.functions import keys
+from keyrun.functions.keys import Key
+from keyrun.operators import runs, sorts
 from keyrun.plans import queries_methods
 
 from .test_catalog import SF
 
+CENTS = [Key("o_totalprice", scale=2), Key("o_orderkey")]
+
 
 def test_descents_across_slices_count(spark, monkeypatch):
     within = F.lpad(F.hex(F.round(F.pmod("l_extendedprice", F.lit(1000.0)) * 100).cast("long")), 8, "0")
     monkeypatch.setattr(keys, "condition", lambda df, s: df.withColumn("ckey", F.unhex(within)))  # falls back at every 1000
     assert queries_methods.udf_condition_double(spark, SF).first()["wrong"] > 0
+
+
+def test_several_streams_and_tasks_give_the_whole_sort(spark):
+    """Above a stream's rows arrival is cut, not refused: the same positions, no more runs than allowed."""
+    df = spark.read.parquet(f"{SF}/orders.parquet").select("o_orderkey", "o_totalprice")
+    n = df.count()
+    down = df.withColumn("o_totalprice", F.lit(1e6) - F.col("o_orderkey"))  # every run is as short as can be
+    for rows in (df, down):
+        made = runs.replacement_selection(rows, "o_orderkey", CENTS[:1], 70, stream_rows=300)
+        got = runs.invariants(made, CENTS[:1], 70).first()
+        assert tuple(got) == (n, 0, True) and made.drop("run_id", "pos_in_run").exceptAll(rows).isEmpty()
+        assert made.groupBy("run_id").agg((F.max("o_orderkey") - F.min("o_orderkey")).alias("w")).where("w >= 280").isEmpty()  # 4 memories a stream
+    want = sorts.prefix_run_sort(df, CENTS).select("o_orderkey", "position")
+    assert sorts.single_stream_sort(df, CENTS, task_rows=n // 3).select("o_orderkey", "position").exceptAll(want).isEmpty()
+    small, one = (runs.selection_lines(df, "o_orderkey", CENTS[:1], 70, 32, stream_rows=k).orderBy("layout").collect() for k in (300, n))
+    assert [r["n_rows"] for r in small] == [n, n] and small[0]["run_digest"] == small[1]["run_digest"] != one[0]["run_digest"]
+    assert one[0]["n_runs"] < small[0]["n_runs"] <= -(-n // 70)
+
+
+def test_larger_inputs_are_not_refused(spark, monkeypatch):
+    from pyspark.sql import DataFrame
+
+    count = DataFrame.count
+    monkeypatch.setattr(DataFrame, "count", lambda df: max(count(df), 6_000_000))
+    df = spark.read.parquet(f"{SF}/orders.parquet").select("o_orderkey", "o_totalprice")
+    assert len(sorts.single_stream_sort(df, CENTS).collect()) == len(df.collect())
+    assert len(runs.replacement_selection(df, "o_orderkey", CENTS[:1], 1000).collect()) == len(df.collect())
