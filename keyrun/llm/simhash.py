@@ -311,10 +311,26 @@ WIDE = 4  # 64-bit words of a wide fingerprint
 LOOSE = 64  # of 256 bits: similarity 0.8 differs in about 39, sd 6
 SEED = 20_240_607
 LOW31 = (1 << 31) - 1
+PARITY = 16  # 64-bit words of a parity bitmap
+
+
+def parity_bitmap(hashes: np.ndarray) -> bytes:
+    """Parities of how many of some distinct hashes fall on each bit, and their number.
+
+    Bits that differ between two bitmaps are at most the hashes that only one set has."""
+    odd = np.bincount((hashes >> np.uint64(32)).astype(np.int64) % (64 * PARITY), minlength=64 * PARITY) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes() + len(hashes).to_bytes(8, "little")
+
+
+def may_be_similar(a: np.ndarray, b: np.ndarray, least: float) -> np.ndarray:
+    """False only where two sets, given by rows of ``parity_bitmap`` words, have a Jaccard similarity below ``least``."""
+    size, other = a[:, PARITY].astype(np.int64), b[:, PARITY].astype(np.int64)
+    apart = np.maximum(np.bitwise_count(a[:, :PARITY] ^ b[:, :PARITY]).sum(1, dtype=np.int64), np.abs(size - other))
+    return apart * (1 + least) <= (size + other) * (1 - least + 1e-9)
 
 
 def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
-    """(doc_id, fp): 256-bit SimHash of the distinct shingles as 32 bytes."""
+    """(doc_id, fp, parity): 256-bit SimHash of the distinct shingles as 32 bytes, and their parity bitmap."""
     from .blocks import mix
 
     @trimmed
@@ -323,9 +339,9 @@ def wide_fingerprints(docs: DataFrame, shingle: int) -> DataFrame:
             h = [np.unique(shingle_hashes(t, shingle)) for t in texts]
             words = [majority([mix(x + np.uint64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) for x in h]) for k in range(WIDE)]
             fp = np.ascontiguousarray(np.stack(words, 1)).astype("<u8")
-            yield pa.RecordBatch.from_arrays([ids, pa.array([r.tobytes() for r in fp], pa.binary())], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([ids, pa.array([r.tobytes() for r in fp], pa.binary()), pa.array([parity_bitmap(x) for x in h], pa.binary())], ["doc_id", "fp", "parity"])
 
-    return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, "doc_id long, fp binary")
+    return docs.select(docs["doc_id"].cast("long"), docs["text"]).mapInArrow(run, "doc_id long, fp binary, parity binary")
 
 
 def table_plan(n: int, miss: float = 0.01, differ: float = 0.1515) -> tuple[int, int]:
@@ -392,14 +408,14 @@ def _first_links(fp: np.ndarray, room: int = 8):
     return i, j, whole
 
 
-def _words(column) -> np.ndarray:
-    return np.frombuffer(b"".join(column.to_pylist()), "<u8").reshape(-1, WIDE)
+def _words(column, width: int = WIDE) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), "<u8").reshape(-1, width)
 
 
 def _wide_pairs(bucket: int):
     """Candidate pairs (a, b) within the loose radius: all of a bucket where they
     are few.  A crowded bucket, or one of more than ``bucket`` rows, gives first
-    links only and a row (key, size, open) that leaves it to ``open_pairs``."""
+    links only and a row (key, id, open) for each of its rows, which leaves it to ``open_pairs``."""
 
     def run(batches):
         tail, seen = None, 0  # rows not yet done; rows of their first bucket that went before them
@@ -437,28 +453,28 @@ def _wide_pairs(bucket: int):
                     own = slice(s, min(s + bucket, e))
                     i, j, all_of_it = _first_links(fp[own])
                     pairs.append((ids[own][i], ids[own][j]))
-                    whole &= all_of_it
+                    if not (whole and all_of_it):
+                        opened.append((key[own], ids[own]))
                     before += own.stop - s
                     s = own.stop
                 if not ended:
                     keep, passed = s, before
-                elif not whole:
-                    opened.append((key[starts[g]], before))
             tail, seen = (key[keep:], ids[keep:], fp[keep:]), passed
             if pairs:
                 a, b = (np.concatenate(x) for x in zip(*pairs))
                 both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
                 yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1]), pa.array(np.zeros(len(both), bool))], ["a", "b", "open"])
             if opened:
-                a, b = np.array(opened, np.int64).T
+                a, b = (np.concatenate(x) for x in zip(*opened))
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.ones(len(a), bool))], ["a", "b", "open"])
 
     return run
 
 
-def _tile_pairs(width: int, tables: int):
+def _tile_pairs(width: int, tables: int, least: float):
     """All pairs of a tile within the loose radius whose documents have different
-    roots.  A pair comes up only in the first table where its keys agree."""
+    roots and whose parity bitmaps do not rule the similarity out.  A pair comes up
+    only in the first table where its keys agree."""
     bits = np.zeros((tables, 64 * WIDE), bool)
     for t, c in enumerate(_columns(width, tables)):
         bits[t, c] = True
@@ -468,14 +484,14 @@ def _tile_pairs(width: int, tables: int):
         tail = None
         for batch in chain(batches, [None]):
             if batch is not None:
-                cols = [np.asarray(batch.column(k)) for k in range(4)] + [batch.column(4).to_numpy(zero_copy_only=False), _words(batch.column(5))]
+                cols = [np.asarray(batch.column(k)) for k in range(4)] + [batch.column(4).to_numpy(zero_copy_only=False), _words(batch.column(5)), _words(batch.column(6), PARITY + 1)]
                 if tail is not None:
                     cols = [np.concatenate(x) for x in zip(tail, cols)]
             elif tail is not None:
                 cols = tail
             else:
                 return
-            key, tile, ids, root, right, fp = cols
+            key, tile, ids, root, right, fp, parity = cols
             if not len(key):
                 continue
             cut = np.flatnonzero((key[1:] != key[:-1]) | (tile[1:] != tile[:-1])) + 1
@@ -493,28 +509,31 @@ def _tile_pairs(width: int, tables: int):
                         new = (differ & masks[t]).any(1)
                         if not new.all():
                             i, j, differ = i[new], j[new], differ[new]
-                    if len(i):
-                        a, b = ids[i], ids[j]
+                    for k in range(0, len(i), 1 << 16):
+                        x0, y0 = i[k:k + (1 << 16)], j[k:k + (1 << 16)]
+                        ok = may_be_similar(parity[x0], parity[y0], least)
+                        a, b = ids[x0[ok]], ids[y0[ok]]
                         yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
             tail = [c[edges[-1]:] for c in cols]
 
     return run
 
 
-def open_pairs(distinct: DataFrame, opened: DataFrame, links: DataFrame, plan: tuple[int, int], bucket: int) -> DataFrame:
-    """(a, b): every pair of the ``opened`` buckets (key, size) within the loose
-    radius that verified ``links`` do not connect already.  A bucket is cut into
-    pieces of about ``bucket`` rows and each two of them meet in a tile of its own."""
+def open_pairs(marked: DataFrame, distinct: DataFrame, opened: DataFrame, links: DataFrame, plan: tuple[int, int], bucket: int, least: float) -> DataFrame:
+    """(a, b): every pair of the buckets whose rows ``opened`` (key, id) lists that is within the
+    loose radius, may have similarity ``least`` and is not connected already by verified ``links``.
+    A bucket is cut into pieces of about ``bucket`` rows and each two of them meet in a tile of its own."""
     tree = components(links)
-    rows = distinct.join(tree, distinct["low"] == tree["node"], "left").select(F.col("low").alias("id"), "fp", F.coalesce("root", "low").alias("root"))
-    keyed = rows.mapInArrow(_keys(*plan), "key long, id long, fp binary, root long").join(opened, "key")
+    rows = distinct.join(marked.select(F.col("doc_id").alias("low"), "fp", "parity"), ["low", "fp"]).join(opened.select(F.col("id").alias("low")).distinct(), "low", "left_semi")
+    rows = rows.join(tree, rows["low"] == tree["node"], "left").select(F.col("low").alias("id"), "fp", "parity", F.coalesce("root", "low").alias("root"))
+    sizes = scratch.store(opened.groupBy("key").agg(F.count("*").alias("n")), "sizes").withColumn("size", F.col("n"))
     pieces = F.ceil(F.col("size") / bucket)
-    mine = keyed.select("key", "id", "fp", "root", "size", F.pmod(F.xxhash64("id"), pieces).alias("piece"))
-    tiled = mine.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), pieces - 1))).select(
+    mine = scratch.join_hot(opened, sizes, "key").select("key", "id", "size", F.pmod(F.xxhash64("id"), pieces).alias("piece"))
+    tiled = mine.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), pieces - 1))).join(rows, "id").select(
         "key", (F.shiftleft(F.least("piece", "other"), 31) + F.greatest("piece", "other")).alias("tile"), "id", "root",
-        (F.col("piece") > F.col("other")).alias("right"), "fp")
+        (F.col("piece") > F.col("other")).alias("right"), "fp", "parity")
     return (tiled.repartition(scratch.shuffle_parts(distinct.sparkSession), "key", "tile").sortWithinPartitions("key", "tile")
-            .mapInArrow(_tile_pairs(*plan), "a long, b long"))
+            .mapInArrow(_tile_pairs(*plan, least), "a long, b long"))
 
 
 def _wide_lanes(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
@@ -573,9 +592,9 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: i
     found = scratch.store(found.mapInArrow(_wide_pairs(bucket), "a long, b long, open boolean"), "found")
     pairs = scratch.store(found.where("not open").select("a", "b").distinct(), "pairs")
     links = scratch.store(similar_pairs(docs, pairs, shingle, least), "similar")
-    opened = found.where("open").select(F.col("a").alias("key"), F.col("b").alias("size"))
+    opened = found.where("open").select(F.col("a").alias("key"), F.col("b").alias("id"))
     if not opened.isEmpty():
-        left = scratch.store(open_pairs(distinct, opened, links, plan, bucket), "left")
+        left = scratch.store(open_pairs(marked, distinct, opened, links, plan, bucket, least), "left")
         links = links.unionByName(scratch.store(similar_pairs(docs, left, shingle, least), "similar"))
     tree = components(links)
     joined = scratch.join_hot(marked, distinct, "fp").select("doc_id", "low")

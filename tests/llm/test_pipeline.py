@@ -3,11 +3,12 @@
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
 
-from keyrun.llm import fingerprint_index, quality, simhash, toxicity  # noqa: E402
+from keyrun.llm import fingerprint_index, quality, scratch, simhash, toxicity  # noqa: E402
 
 from .test_operators import SCHEMA, WORDS, corpus, low_id, words  # noqa: E402
 
@@ -135,6 +136,46 @@ def test_distant_ids_of_a_large_bucket_meet(spark):
     assert set(got) <= set(want) and len(got) >= 0.98 * len(want)
 
 
+def test_crowded_texts_that_cannot_be_similar_are_not_paired(spark, monkeypatch):
+    r = random.Random(4)
+    base = [r.choice(VOCAB) for _ in range(200)]
+    rows = []
+    for i in range(400):  # within the loose radius of most others, similarity about 0.6
+        u = list(base)
+        for _ in range(5):
+            u[r.randrange(len(u))] = r.choice(VOCAB)
+        rows.append((i, " ".join(u), "en", "s", 0))
+    stored = {}
+    real = scratch.store
+
+    def store(df, name, by=None):
+        out = real(df, name, by)
+        stored[name] = stored.get(name, 0) + out.count()
+        return out
+
+    monkeypatch.setattr(scratch, "store", store)
+    want = linked(rows)
+    got = {x["doc_id"]: x["root"] for x in simhash.near_copies(spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert "left" in stored and stored["left"] <= 5 * len(rows)  # of 79800 pairs
+    assert set(got) <= set(want) and len(got) >= 0.98 * len(want)
+
+
+def test_parity_bitmaps_rule_out_no_similar_pair():
+    r = np.random.default_rng(6)
+    ruled = 0
+    for n in (0, 1, 2, 5, 9, 40, 300, 3000):
+        for gone in (0, 1, n // 20, n // 9, n // 8, n // 3):
+            for more in (0, n // 9, n // 4, n // 3):
+                h = r.integers(0, 1 << 63, n + more, np.uint64)
+                x, y = h[:n], h[min(gone, n):]
+                both = len(np.intersect1d(x, y))
+                a, b = (np.frombuffer(simhash.parity_bitmap(z), "<u8")[None] for z in (x, y))
+                ok = bool(simhash.may_be_similar(a, b, 0.8)[0])
+                assert ok or both < 0.8 * (len(x) + len(y) - both)
+                ruled += not ok
+    assert ruled > 50
+
+
 def test_rows_without_passages(spark):
     rows = corpus()
     df = spark.createDataFrame(rows, SCHEMA)
