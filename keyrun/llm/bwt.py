@@ -4,7 +4,7 @@ Every window of 50 bytes belongs to the smallest 26-gram hash inside it (its
 anchor), so equal windows have equal anchors and can only meet in the partition
 of that anchor.  Texts pass as packed blocks; sorted runs of anchor hashes are
 joined first and only windows whose anchor occurs in two documents go on.  Per
-partition their surrounding strings are cut into shards.  Each shard gets its
+partition, hash range by hash range, their surrounding strings are cut into shards.  Each shard gets its
 transform, over grams of four (or two) bytes, from a suffix sort of that shard alone.  Two
 transforms are merged by refining their interleave: each round sorts one gram
 deeper by a stable distribution of the merged transform, and block borders
@@ -38,6 +38,9 @@ WINDOW = 50
 GRAM = 26
 SPAN = WINDOW - GRAM + 1
 SHARD = 1 << 20
+RANGE_BYTES = 4 << 20  # of the corpus for each hash range, which one transform covers
+GATHERED = 8  # blocks whose strings share a row a part, and how many bytes of strings at most
+GATHERED_BYTES = 48 << 20
 
 
 # ---- anchors ---------------------------------------------------------------
@@ -306,13 +309,55 @@ def _grouped(batches):
             gathered.append(r["data"])
 
 
-def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread: int) -> DataFrame:
-    """Per block and anchor partition: distinct strings around windows with a repeated anchor, and where they lie."""
+CANDIDATES = "part int, texts binary, lens binary, low binary, range binary, blocks array<long>, counts array<long>, start binary, which binary, doc binary"
+
+
+class _Gathered:
+    """Distinct strings of one part from several blocks, and where they lie."""
+
+    def __init__(self):
+        self.names: dict[bytes, int] = {}
+        self.low, self.range = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.blocks, self.start, self.which, self.doc = [], [], [], []
+
+    def add(self, block: int, raw: bytes, start: np.ndarray, count: np.ndarray, doc: np.ndarray, of: np.ndarray) -> int:
+        """Takes a block's strings; ``of``: their hash ranges.  Returns the bytes of strings that are new."""
+        names, had = self.names, len(self.names)
+        ends = start + count + WINDOW - 1
+        which = np.array([names.setdefault(raw[s:e], len(names)) for s, e in zip(start.tolist(), ends.tolist())])
+        grow = len(names) - had
+        self.low = np.concatenate([self.low, np.full(grow, np.iinfo(np.int64).max)])
+        self.range = np.concatenate([self.range, np.zeros(grow, np.int64)])
+        np.minimum.at(self.low, which, doc)
+        self.range[which] = of
+        self.blocks.append(block), self.start.append(start), self.which.append(which), self.doc.append(doc)
+        first = np.unique(which, return_index=True)[1]
+        return int((ends - start)[first[which[first] >= had]].sum())
+
+    def row(self, part: int) -> tuple:
+        import zstandard
+
+        texts = list(self.names)
+        return (part, zstandard.ZstdCompressor(1).compress(b"".join(texts)), put(np.array([len(t) for t in texts])), put(self.low.view(np.uint64)), put(self.range),
+                self.blocks, [len(x) for x in self.start], put(np.concatenate(self.start)), put(np.concatenate(self.which)), put(np.concatenate(self.doc).view(np.uint64)))
+
+
+def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread: int, fold: int = 1) -> DataFrame:
+    """Per ``GATHERED`` blocks and part, which is ``fold`` of ``spread`` hash ranges: distinct strings around
+    windows with a repeated anchor, and where they lie."""
 
     @trimmed
     def run(batches):
-        import zstandard
+        held: dict[int, _Gathered] = {}
+
+        def rows():
+            cols = list(zip(*[held[k].row(k) for k in sorted(held)]))
+            kinds = [pa.int32(), *[pa.binary()] * 4, *[pa.list_(pa.int64())] * 2, *[pa.binary()] * 3]
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)],
+                                              ["part", "texts", "lens", "low", "range", "blocks", "counts", "start", "which", "doc"])
 
+        of, size = 0, 0
         for r, blobs in _grouped(batches):
             if not blobs:
                 continue
@@ -328,68 +373,104 @@ def candidates(blocks: DataFrame, hits: DataFrame, bits: int, parts: int, spread
             head = np.flatnonzero(np.concatenate([[True], (owner[1:] != owner[:-1]) | (window[1:] != window[:-1] + 1)]))
             start, count = window[head], np.diff(np.append(head, len(window)))
             doc = b.ids[b.doc_of(start)]
-            part = (mix(b.gram[owner[head]]) % np.uint64(spread)).astype(np.int64)
+            within = (mix(b.gram[owner[head]]) % np.uint64(spread)).astype(np.int64)
+            part = within // fold
             order = np.argsort(part, kind="stable")
-            cuts = np.searchsorted(part[order], np.arange(spread + 1))
-            raw, rows = b.raw.tobytes(), []
-            for k in range(spread):
-                own = order[cuts[k]:cuts[k + 1]]
-                if not len(own):
-                    continue
-                names: dict[bytes, int] = {}
-                which = [names.setdefault(raw[s:s + n + WINDOW - 1], len(names)) for s, n in zip(start[own].tolist(), count[own].tolist())]
-                low = np.full(len(names), np.iinfo(np.int64).max)
-                np.minimum.at(low, which, doc[own])
-                texts = list(names)
-                rows.append((k, r["block"], zstandard.ZstdCompressor(1).compress(b"".join(texts)), put(np.array([len(t) for t in texts])), put(low.view(np.uint64)),
-                             put(start[own]), put(np.array(which))))
-            cols = list(zip(*rows))
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int64()), *[pa.array(c, pa.binary()) for c in cols[2:]]],
-                                             ["part", "block", "texts", "lens", "low", "start", "which"])
-
-    return _beside(blocks, [(1, hits.select("block", F.col("hits").alias("data")))], parts).mapInArrow(
-        run, "part int, block long, texts binary, lens binary, low binary, start binary, which binary")
-
-
-def solve(found: DataFrame, spread: int) -> DataFrame:
-    """(block, data): per block the windows' starts and smallest documents."""
+            cuts = np.flatnonzero(np.diff(part[order], prepend=-1, append=-1))
+            raw = b.raw.tobytes()
+            del b, window, owner, go, h, at
+            for s, e in zip(cuts.tolist(), cuts[1:].tolist()):
+                own = order[s:e]
+                size += held.setdefault(int(part[own[0]]), _Gathered()).add(r["block"], raw, start[own], count[own], doc[own], within[own])
+            of += 1
+            if of == GATHERED or size >= GATHERED_BYTES:
+                yield rows()
+                of, size = 0, 0
+        if held:
+            yield rows()
 
-    @trimmed
-    def run(batches):
+    return _beside(blocks, [(1, hits.select("block", F.col("hits").alias("data")))], parts).mapInArrow(run, CANDIDATES)
+
+
+class _Found:
+    """One row of ``candidates`` while its part is solved, by hash range."""
+
+    def __init__(self, r: dict):
         import zstandard
 
-        rows = list(_rows(batches))
-        if not rows:
+        self.raw = zstandard.ZstdDecompressor().decompress(r["texts"])
+        end = np.cumsum(get(r["lens"]).astype(np.int64))
+        self.begin, self.end = np.concatenate([[0], end[:-1]]), end
+        self.low, self.range = get(r["low"]).view(np.int64), get(r["range"]).astype(np.int64)
+        self.blocks, counts = r["blocks"], r["counts"]
+        self.start, self.which, self.doc = get(r["start"]).astype(np.int64), get(r["which"]).astype(np.int64), get(r["doc"]).view(np.int64)
+        self.of = np.repeat(np.arange(len(counts)), counts)
+        self.names, self.places = np.argsort(self.range, kind="stable"), np.argsort(self.range[self.which], kind="stable")
+        self.name_range, self.place_range = self.range[self.names], self.range[self.which][self.places]
+        self.out: list[tuple] = []
+
+    def texts(self, k: int, names: dict[bytes, int], low: list[int]) -> tuple[np.ndarray, np.ndarray]:
+        """Adds the strings of range ``k`` to ``names``; gives them and their numbers there."""
+        own = self.names[np.searchsorted(self.name_range, k):np.searchsorted(self.name_range, k, "right")]
+        to = []
+        for s, e, d in zip(self.begin[own].tolist(), self.end[own].tolist(), self.low[own].tolist()):
+            i = names.setdefault(self.raw[s:e], len(names))
+            if i == len(low):
+                low.append(d)
+            elif d < low[i]:
+                low[i] = d
+            to.append(i)
+        return own, np.array(to, np.int64)
+
+    def settle(self, k: int, own: np.ndarray, to: np.ndarray, n: np.ndarray, first: np.ndarray, flat: np.ndarray) -> None:
+        """Notes runs of windows that a smaller document has."""
+        at = self.places[np.searchsorted(self.place_range, k):np.searchsorted(self.place_range, k, "right")]
+        if not len(at):
             return
-        names: dict[bytes, int] = {}
-        low: list[int] = []
-        mine = []
-        for r in rows:
-            raw, at, own = zstandard.ZstdDecompressor().decompress(r["texts"]), 0, []
-            for n, d in zip(get(r["lens"]).tolist(), get(r["low"]).view(np.int64).tolist()):
-                k = names.setdefault(raw[at:at + n], len(names))
-                at += n
-                if k == len(low):
-                    low.append(d)
-                elif d < low[k]:
-                    low[k] = d
-                own.append(k)
-            mine.append(own)
-        least = smallest(list(names), np.array(low, np.int64))
-        for r, own in zip(rows, mine):
-            start, which = get(r["start"]).astype(np.int64), get(r["which"]).astype(np.int64)
-            per = [least[k] for k in own]
-            n = np.array([len(p) for p in per])
-            flat, first = np.concatenate(per), np.concatenate([[0], np.cumsum(n)])
-            count = n[which]
-            step = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
-            window = np.repeat(start, count) + step
-            value = flat[np.repeat(first[which], count) + step]
-            order = np.argsort(window)
-            blob = put_sorted(window[order].astype(np.uint64))
-            yield pa.RecordBatch.from_pydict({"block": pa.array([r["block"]], pa.int64()), "data": pa.array([len(blob).to_bytes(8, "little") + blob + put(value[order].view(np.uint64))], pa.binary())})
-
-    return found.repartitionById(spread, F.col("part")).mapInArrow(run, "block long, data binary")
+        name = to[np.searchsorted(own, self.which[at])]  # ``own`` rises within a range
+        count = n[name]
+        step = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
+        gone = flat[np.repeat(first[name], count) + step] < np.repeat(self.doc[at], count)
+        before = np.concatenate([[False], gone[:-1]]) & (step > 0)
+        after = np.concatenate([gone[1:] & (step[1:] > 0), [False]])
+        head, tail = np.flatnonzero(gone & ~before), np.flatnonzero(gone & ~after)
+        place = at[np.searchsorted(np.cumsum(count), head, "right")]
+        self.out.append((self.of[place], self.start[place] + step[head], tail - head + 1))
+
+    def answers(self) -> tuple[list, list]:
+        of, start, length = (np.concatenate(x) for x in zip(*self.out))
+        order = np.lexsort((start, of))
+        cuts = np.searchsorted(of[order], np.arange(len(self.blocks) + 1)).tolist()
+        blocks, data = [], []
+        for b, s, e in zip(self.blocks, cuts, cuts[1:]):
+            if e > s:
+                blob = put_sorted(start[order[s:e]].astype(np.uint64))
+                blocks.append(b), data.append(len(blob).to_bytes(8, "little") + blob + put(length[order[s:e]]))
+        return blocks, data
+
+
+def solve(found: DataFrame, parts: int) -> DataFrame:
+    """(block, data): per block runs of windows that a smaller document has, as starts and lengths."""
+
+    @trimmed
+    def run(batches):
+        rows = [_Found(r) for r in _rows(batches)]
+        for k in np.unique(np.concatenate([f.range for f in rows])).tolist() if rows else ():
+            names: dict[bytes, int] = {}
+            low: list[int] = []
+            mine = [f.texts(k, names, low) for f in rows]
+            least = smallest(list(names), np.array(low, np.int64))
+            n = np.fromiter(map(len, least), np.int64, len(least))
+            flat, first = np.concatenate(least), np.cumsum(n) - n
+            del names, low, least
+            for f, (own, to) in zip(rows, mine):
+                f.settle(k, own, to, n, first, flat)
+        for f in rows:
+            blocks, data = f.answers()
+            if blocks:
+                yield pa.RecordBatch.from_arrays([pa.array(blocks, pa.int64()), pa.array(data, pa.binary())], ["block", "data"])
+
+    return found.repartitionById(parts, F.col("part")).mapInArrow(run, "block long, data binary")
 
 
 def resolve(blocks: DataFrame, answers: DataFrame, parts: int, texts: bool) -> DataFrame:
@@ -400,10 +481,9 @@ def resolve(blocks: DataFrame, answers: DataFrame, parts: int, texts: bool) -> D
             edge = np.zeros(len(b.raw) + 1, np.int32)
             for x in blobs:
                 n = int.from_bytes(x[:8], "little")
-                window, low = get_sorted(x[8:8 + n]).astype(np.int64), get(x[8 + n:]).view(np.int64)
-                window = window[low < b.ids[b.doc_of(window)]]
-                np.add.at(edge, window, 1)
-                np.add.at(edge, window + WINDOW, -1)
+                start, length = get_sorted(x[8:8 + n]).astype(np.int64), get(x[8 + n:]).astype(np.int64)
+                np.add.at(edge, start, 1)
+                np.add.at(edge, start + length - 1 + WINDOW, -1)
             gone = np.cumsum(edge[:-1]) > 0
             for k in r["skip"] or ():
                 if b.lens[k] >= WINDOW:
@@ -452,13 +532,14 @@ def dedup(docs: DataFrame, texts: bool = False) -> DataFrame:
     plain = scratch.store(pack_blocks(docs), "blocks")
     size = plain.selectExpr("coalesce(sum(n_bytes), 0) as n").first()["n"]
     parts = max(scratch.shuffle_parts(spark), size // (32 << 20))
-    spread = max(parts, size // (4 << 20))
+    fold = -(-max(parts, size // RANGE_BYTES) // parts)
+    spread = fold * parts
     bits = hash_bits(size // 8 + 1)
     blocks = scratch.store(plain.join(_copies(plain), "block", "left"), "blocks")
     scratch.drop(plain)
     runs = build_runs(blocks, bits, parts)
     hits = scratch.store(merge_join(runs, parts), "hits")
-    answers = scratch.store(solve(candidates(blocks, hits, bits, parts, spread), spread), "answers")
+    answers = scratch.store(solve(candidates(blocks, hits, bits, parts, spread, fold), parts), "answers")
     return resolve(blocks, answers, parts, texts)
 
 
