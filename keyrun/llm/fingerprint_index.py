@@ -435,8 +435,8 @@ class FingerprintIndex:
     def add(self, docs: DataFrame, texts: bool = False, last: bool = False) -> DataFrame:
         return self.add_blocks(scratch.store(pack_blocks(docs), "blocks"), texts, last)
 
-    def add_blocks(self, new: DataFrame, texts: bool = False, last: bool = False) -> DataFrame:
-        """Results of one batch.  ``last``: no batch follows, so its run is not kept and the index ends empty."""
+    def add_blocks(self, new: DataFrame, texts: bool = False, last: bool = False, changed: bool = False) -> DataFrame:
+        """Results of one batch, or of its ``changed`` documents only.  ``last``: no batch follows, so its run is not kept and the index ends empty."""
         spark, parts = self.spark, self.parts
         history = [spark.read.schema(JOINED).parquet(p).where("kind = 0").select(*RUN_ARROW.names) for p in self.runs]
         compact = len(history) + 1 > self.fan_in and not last
@@ -458,7 +458,8 @@ class FingerprintIndex:
         scratch.release(spark)
         answers = scratch.store(answer(asked, parts), "answers")
         scratch.release(spark)
-        out = scratch.store(resolve(new, asked, answers, self.window, parts, texts), "result")
+        out = resolve(new, asked, answers, self.window, parts, texts)
+        out = scratch.store(out.where("n_removed > 0") if changed else out, "result")
         for path in (asked.keyrun_path, answers.keyrun_path, f"{joined.keyrun_path}/kind=1"):
             scratch.drop_path(spark, path)
         if last:
@@ -478,8 +479,9 @@ def hash_bits(n_windows: int) -> int:
     return min(64, max(40, int(n_windows).bit_length() + 13))
 
 
-def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False, batches: int = BATCHES) -> DataFrame:
-    """Batches of rising ids through an index whose hash width and ranges are fitted to the whole."""
+def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False, batches: int = BATCHES, changed: bool = False) -> DataFrame:
+    """Batches of rising ids through an index whose hash width and ranges are fitted to the whole;
+    ``changed``: results of documents that lose words only."""
     spark = docs.sparkSession
     scratch.release(spark)
     ids = docs.select(docs["doc_id"].cast("long").alias("id"))
@@ -492,7 +494,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, texts: bool = False, batches: i
         index = FingerprintIndex(spark, window=window, bits=hash_bits(size // 2 + 1), parts=parts, fan_in=1)
         numbers = sorted(r["batch"] for r in blocks.select("batch").distinct().collect())  # at most ``batches``
         for k in numbers:
-            got = keep(index.add_blocks(scratch.part(blocks, "batch", k), texts, last=k == numbers[-1]))
+            got = keep(index.add_blocks(scratch.part(blocks, "batch", k), texts, k == numbers[-1], changed))
             out = got if out is None else out.unionByName(got)
         scratch.drop_path(spark, index.path)
     if out is None:
@@ -506,8 +508,9 @@ def dedup_rows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
     A result finds its row by ``doc_id`` and the digest of the text it came from.
     """
-    changed = dedup(docs, window, texts=True).where("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("was").alias("_was"), F.col("text").alias("_text"))
-    changed = scratch.store(changed, "changed").dropDuplicates(["_id", "_was"])
+    with scratch.temporary(docs.sparkSession) as keep:
+        changed = dedup(docs, window, texts=True, changed=True).select(F.col("doc_id").alias("_id"), F.col("was").alias("_was"), F.col("text").alias("_text"))
+        changed = keep(scratch.store(changed, "changed")).dropDuplicates(["_id", "_was"])
     whole = docs.select(docs["doc_id"].alias("_doc"), F.md5(docs["text"]).alias("_md5"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
     both = whole.join(changed, (F.col("_doc") == F.col("_id")) & (F.col("_md5") == F.col("_was")), "left")
     return both.select(*[F.coalesce("_text", F.col("_row")[c]).alias(c) if c == "text" else F.col("_row")[c].alias(c) for c in docs.columns])

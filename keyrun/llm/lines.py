@@ -83,7 +83,8 @@ def _kept(chunks: str = "_chunks") -> Column:
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """``docs`` with repeated chunks taken out of ``text``; rows without any are unchanged."""
-    whole = docs.select(docs["doc_id"].alias("doc_id"), docs["text"].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("_row"))
+    # The text is not in _row: it would be stored and exchanged twice.
+    whole = docs.select(docs["doc_id"].alias("doc_id"), docs["text"].alias("text"), F.struct(*[docs[c] for c in docs.columns if c != "text"]).alias("_row"))
     out = marked(_identified(whole))
     text = F.when(F.size("_drop") > 0, _kept()).otherwise(F.col("text"))
     return out.select(*[text.alias(c) if c == "text" else F.col("_row")[c].alias(c) for c in docs.columns])

@@ -312,6 +312,7 @@ LOOSE = 64  # of 256 bits: similarity 0.8 differs in about 39, sd 6
 SEED = 20_240_607
 LOW31 = (1 << 31) - 1
 PARITY = 16  # 64-bit words of a parity bitmap
+ROOM = 3  # pairs a row of a bucket that gives all of them; beyond, a row has two first links and one row that leaves it open
 
 
 def parity_bitmap(hashes: np.ndarray) -> bytes:
@@ -357,6 +358,27 @@ def _columns(width: int, tables: int) -> list[np.ndarray]:
     return [r.choice(64 * WIDE, width, replace=False) for _ in range(tables)]
 
 
+def _masks(width: int, tables: int) -> np.ndarray:
+    """The key bits of each table as a row of fingerprint words."""
+    bits = np.zeros((tables, 64 * WIDE), bool)
+    for t, c in enumerate(_columns(width, tables)):
+        bits[t, c] = True
+    return np.packbits(bits, axis=1, bitorder="little").view("<u8")
+
+
+def _first_met(a: np.ndarray, b: np.ndarray, key: np.ndarray, masks: np.ndarray) -> np.ndarray:
+    """Which pairs of fingerprints that share ``key`` have equal keys in no table before it."""
+    at = np.arange(len(a))
+    differ, table = a ^ b, key >> 40
+    for t in range(int(table.max(initial=0))):
+        new = (table <= t) | (differ & masks[t]).any(1)
+        if not new.all():
+            at, differ, table = at[new], differ[new], table[new]
+    out = np.zeros(len(a), bool)
+    out[at] = True
+    return out
+
+
 def _keys(width: int, tables: int):
     """Every row (id, fp, ...) once a table, after its key there."""
     columns = _columns(width, tables)
@@ -382,7 +404,7 @@ def _distances(a: np.ndarray, b: np.ndarray, tile: int = 512):
         yield s, d
 
 
-def _first_links(fp: np.ndarray, room: int = 8):
+def _first_links(fp: np.ndarray, room: int = ROOM):
     """(i, j, whole): all index pairs within the loose radius where they are at
     most ``room`` a row, else each row with its nearest other row and with the
     row closest to the bucket's majority bits."""
@@ -412,10 +434,13 @@ def _words(column, width: int = WIDE) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), "<u8").reshape(-1, width)
 
 
-def _wide_pairs(bucket: int):
+def _wide_pairs(bucket: int, plan: tuple[int, int]):
     """Candidate pairs (a, b) within the loose radius: all of a bucket where they
     are few.  A crowded bucket, or one of more than ``bucket`` rows, gives first
-    links only and a row (key, id, open) for each of its rows, which leaves it to ``open_pairs``."""
+    links only and a row (key, id, open) for each of its rows, which leaves it to ``open_pairs``.
+    A pair comes up only in the first table where its keys agree: there it is among
+    all pairs of its bucket, or the bucket is open.  A row thus gives ``ROOM`` rows a table at most."""
+    masks = _masks(*plan)
 
     def run(batches):
         tail, seen = None, 0  # rows not yet done; rows of their first bucket that went before them
@@ -444,7 +469,16 @@ def _wide_pairs(bucket: int):
                 if not len(i):
                     break
                 near = i[_wide_lanes(fp[i], fp[i + d], LOOSE)]
-                pairs.append((ids[near], ids[near + d]))
+                pairs.append((near, near + d))
+            if pairs:
+                i, j = (np.concatenate(x) for x in zip(*pairs))
+                crowd = np.bincount(group[i], minlength=len(size)) > ROOM * size
+                pairs = [(i[~crowd[group[i]]], j[~crowd[group[i]]])]
+                for g in np.flatnonzero(crowd):
+                    own = slice(int(starts[g]), int(ends[g]))
+                    i, j, _ = _first_links(fp[own])
+                    pairs.append((own.start + i, own.start + j))
+                    opened.append((key[own], ids[own]))
             for g in np.flatnonzero(~small):
                 s, e, before = int(starts[g]), int(ends[g]), 0 if g else seen
                 ended = batch is None or g < len(size) - 1
@@ -452,21 +486,23 @@ def _wide_pairs(bucket: int):
                 while e - s > bucket or ended and s < e:  # memory stays bounded
                     own = slice(s, min(s + bucket, e))
                     i, j, all_of_it = _first_links(fp[own])
-                    pairs.append((ids[own][i], ids[own][j]))
+                    pairs.append((s + i, s + j))
                     if not (whole and all_of_it):
                         opened.append((key[own], ids[own]))
                     before += own.stop - s
                     s = own.stop
                 if not ended:
                     keep, passed = s, before
-            tail, seen = (key[keep:], ids[keep:], fp[keep:]), passed
             if pairs:
-                a, b = (np.concatenate(x) for x in zip(*pairs))
+                i, j = (np.concatenate(x) for x in zip(*pairs))
+                new = _first_met(fp[i], fp[j], key[i], masks)
+                a, b = ids[i[new]], ids[j[new]]
                 both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
                 yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1]), pa.array(np.zeros(len(both), bool))], ["a", "b", "open"])
             if opened:
                 a, b = (np.concatenate(x) for x in zip(*opened))
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.ones(len(a), bool))], ["a", "b", "open"])
+            tail, seen = (key[keep:], ids[keep:], fp[keep:]), passed
 
     return run
 
@@ -475,10 +511,7 @@ def _tile_pairs(width: int, tables: int, least: float):
     """All pairs of a tile within the loose radius whose documents have different
     roots and whose parity bitmaps do not rule the similarity out.  A pair comes up
     only in the first table where its keys agree."""
-    bits = np.zeros((tables, 64 * WIDE), bool)
-    for t, c in enumerate(_columns(width, tables)):
-        bits[t, c] = True
-    masks = np.packbits(bits, axis=1, bitorder="little").view("<u8")
+    masks = _masks(width, tables)
 
     def run(batches):
         tail = None
@@ -504,11 +537,8 @@ def _tile_pairs(width: int, tables: int, least: float):
                     i, j = x[at + i], y[j]
                     if y is x:
                         i, j = i[i < j], j[i < j]
-                    differ = fp[i] ^ fp[j]
-                    for t in range(int(key[s] >> 40)):
-                        new = (differ & masks[t]).any(1)
-                        if not new.all():
-                            i, j, differ = i[new], j[new], differ[new]
+                    new = _first_met(fp[i], fp[j], key[i], masks)
+                    i, j = i[new], j[new]
                     for k in range(0, len(i), 1 << 16):
                         x0, y0 = i[k:k + (1 << 16)], j[k:k + (1 << 16)]
                         ok = may_be_similar(parity[x0], parity[y0], least)
@@ -589,8 +619,8 @@ def near_copies(docs: DataFrame, shingle: int = 5, least: float = 0.8, bucket: i
     plan = table_plan(distinct.count())
     keyed = distinct.select("low", "fp").mapInArrow(_keys(*plan), "key long, id long, fp binary")
     found = keyed.repartition(scratch.shuffle_parts(docs.sparkSession), "key").sortWithinPartitions("key", "id")
-    found = scratch.store(found.mapInArrow(_wide_pairs(bucket), "a long, b long, open boolean"), "found")
-    pairs = scratch.store(found.where("not open").select("a", "b").distinct(), "pairs")
+    found = scratch.store(found.mapInArrow(_wide_pairs(bucket, plan), "a long, b long, open boolean"), "found")
+    pairs = found.where("not open").select("a", "b")
     links = scratch.store(similar_pairs(docs, pairs, shingle, least), "similar")
     opened = found.where("open").select(F.col("a").alias("key"), F.col("b").alias("id"))
     if not opened.isEmpty():

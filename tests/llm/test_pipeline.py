@@ -4,11 +4,12 @@ import random
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
 
-from keyrun.llm import fingerprint_index, quality, scratch, simhash, toxicity  # noqa: E402
+from keyrun.llm import fingerprint_index, lines, quality, scratch, simhash, toxicity  # noqa: E402
 
 from .test_operators import SCHEMA, WORDS, corpus, low_id, words  # noqa: E402
 
@@ -160,6 +161,58 @@ def test_crowded_texts_that_cannot_be_similar_are_not_paired(spark, monkeypatch)
     assert set(got) <= set(want) and len(got) >= 0.98 * len(want)
 
 
+def test_pairs_of_a_group_come_up_once_and_bounded_by_its_rows():
+    r = np.random.default_rng(9)
+    plan = simhash.table_plan(20_000)
+    base = r.integers(0, 1 << 63, simhash.WIDE, np.uint64)
+    fp = np.repeat(base[None], 300, 0)
+    for row in fp:  # most pairs lie within the loose radius
+        for b in r.choice(64 * simhash.WIDE, 26, replace=False).tolist():
+            row[b // 64] ^= np.uint64(1 << b % 64)
+    key, ids, rows = [], [], []
+    for got in simhash._keys(*plan)([pa.RecordBatch.from_arrays([pa.array(range(len(fp))), pa.array([x.tobytes() for x in fp])], ["id", "fp"])]):
+        key.append(np.asarray(got.column(0)))
+        ids.append(np.asarray(got.column(1)))
+    key, ids = np.concatenate(key), np.concatenate(ids)
+    order = np.lexsort((ids, key))
+    key, ids = key[order], ids[order]
+    batches = [pa.RecordBatch.from_arrays([pa.array(key[k:k + 500]), pa.array(ids[k:k + 500]), pa.array([fp[i].tobytes() for i in ids[k:k + 500]])], ["key", "id", "fp"]) for k in range(0, len(key), 500)]
+    for got in simhash._wide_pairs(simhash.BUCKET, plan)(iter(batches)):
+        rows += got.to_pylist()
+    pairs = [(x["a"], x["b"]) for x in rows if not x["open"]]
+    opened = {(x["a"], x["b"]) for x in rows if x["open"]}
+    assert len(pairs) == len(set(pairs)) and len(rows) <= simhash.ROOM * len(key)
+    table = {t: dict(zip(ids[key >> 40 == t].tolist(), key[key >> 40 == t].tolist())) for t in range(plan[1])}
+    close, met = 0, set(pairs)
+    for a in range(len(fp)):
+        for b in range(a + 1, len(fp)):
+            first = next((t for t in range(plan[1]) if table[t][a] == table[t][b]), None)
+            if first is not None and int(np.bitwise_count(fp[a] ^ fp[b]).sum()) <= simhash.LOOSE:
+                close += 1  # a candidate, or both rows are open where they first meet
+                assert (a, b) in met or {(table[first][a], a), (table[first][a], b)} <= opened
+    assert close > 5000 and opened
+
+
+def test_stages_keep_no_text_twice(spark, monkeypatch):
+    df = spark.createDataFrame(corpus(), SCHEMA)
+    stored, gone = {}, []
+    real, real_drop = scratch.store, scratch.drop_path
+
+    def store(df, name, by=None):
+        out = real(df, name, by)
+        stored.setdefault(name, []).append(out)
+        return out
+
+    monkeypatch.setattr(scratch, "store", store)
+    monkeypatch.setattr(scratch, "drop_path", lambda spark, path: (gone.append(path), real_drop(spark, path)))
+    lines.dedup_lines(df).count()
+    assert str(stored["found"][0].schema).count("'text'") == 1
+    out = fingerprint_index.dedup_rows(df)
+    assert all(x.keyrun_path in gone for x in stored["result"]) and stored["changed"][-1].keyrun_path not in gone
+    want = fingerprint_index.dedup(df, texts=True).where("n_removed > 0")
+    assert 0 < want.count() == stored["changed"][-1].count() < df.count() == out.count()
+
+
 def test_parity_bitmaps_rule_out_no_similar_pair():
     r = np.random.default_rng(6)
     ruled = 0
